@@ -1,0 +1,4 @@
+"""Registered queries over the given tables, and their SQL."""
+
+QUERIES: dict = {}
+ORACLES: dict = {}
