@@ -1,8 +1,9 @@
 """The registered query of each operator of this subpackage, and DuckDB SQL where SQL can express it."""
 
-from graphsieve.llm import line_dedup, packing
+from graphsieve.llm import line_dedup, packing, token_counts
 
 QUERIES = {
+    "op2_token_counts": token_counts.op2_token_counts,
     "op7_best_fit_packing": packing.op7_best_fit_packing,
     "op9_line_dedup": line_dedup.op9_line_dedup,
 }
