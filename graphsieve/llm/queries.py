@@ -1,14 +1,16 @@
 """The registered query of each operator of this subpackage, and DuckDB SQL where SQL can express it."""
 
-from graphsieve.llm import language_id, line_dedup, media, packing, token_counts
+from graphsieve.llm import language_id, line_dedup, media, packing, quality, token_counts
 
 QUERIES = {
     "op2_token_counts": token_counts.op2_token_counts,
+    "op3_quality_rules": quality.op3_quality_rules,
     "op5_media_sniffing": media.op5_media_sniffing,
     "op7_best_fit_packing": packing.op7_best_fit_packing,
     "op9_line_dedup": line_dedup.op9_line_dedup,
     "op10_language_id": language_id.op10_language_id,
 }
 ORACLES = {
+    "op3_quality_rules": quality.SQL,
     "op9_line_dedup": line_dedup.SQL,
 }
