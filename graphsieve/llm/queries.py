@@ -1,8 +1,9 @@
 """The registered query of each operator of this subpackage, and DuckDB SQL where SQL can express it."""
 
-from graphsieve.llm import jaccard_join, language_id, line_dedup, lm_score, media, packing, quality, token_counts
+from graphsieve.llm import jaccard_join, language_id, line_dedup, lm_score, media, packing, quality, sentencepiece_dropout, token_counts
 
 QUERIES = {
+    "op1_sentencepiece_dropout": sentencepiece_dropout.op1_sentencepiece_dropout,
     "op2_token_counts": token_counts.op2_token_counts,
     "op3_quality_rules": quality.op3_quality_rules,
     "op4_lm_scoring": lm_score.op4_lm_scoring,
