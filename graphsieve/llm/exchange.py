@@ -56,7 +56,7 @@ def by_part(parts: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.n
     return order, place, np.searchsorted(parts[order], np.arange(width + 1))
 
 
-def blocks_of(docs: DataFrame, make: Callable[[], Callable[[list[pa.RecordBatch]], tuple[list[tuple[int, bytes]], bytes]]]) -> DataFrame:
+def blocks_of(docs: DataFrame, make: Callable[[], Callable[[list[pa.RecordBatch]], tuple[list[tuple[int, bytes]], bytes]]], block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """A stored table: for each block a row with its body (part null) and a row with the keys for each part that it asks."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -68,13 +68,15 @@ def blocks_of(docs: DataFrame, make: Callable[[], Callable[[list[pa.RecordBatch]
             name = f"{task}-{n}"
             return rows(FIELDS, [[name] * (len(chunks) + 1), [None, *(p for p, _ in chunks)], [None, *(k for _, k in chunks)], [body, *[None] * len(chunks)]])
 
-        for b in batches:
-            if b.num_rows:
+        for whole in batches:
+            each = max(1, int(whole.num_rows * block_bytes / max(1, whole.nbytes)))
+            for a in range(0, whole.num_rows, each):
+                b = whole.slice(a, each)
                 held.append(b)
                 size += b.nbytes
-            if size >= BLOCK_BYTES:
-                yield flush()
-                held, size, n = [], 0, n + 1
+                if size >= block_bytes:
+                    yield flush()
+                    held, size, n = [], 0, n + 1
         if held:
             yield flush()
 

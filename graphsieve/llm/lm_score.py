@@ -36,6 +36,8 @@ LEAST_PAIR = 2
 #: A context seen n times gives the pair estimate the weight n / (n + CONTEXT), at most TRUST.
 CONTEXT, TRUST = 400.0, 0.9
 PAIR_BITS = 40
+#: A block's words and pairs are held as numbers in several arrays at once.
+BLOCK_BYTES = 8 << 20
 
 
 def scramble(z: np.ndarray) -> np.ndarray:
@@ -81,15 +83,16 @@ def fill(keys: np.ndarray, levels: np.ndarray) -> np.ndarray:
 
 
 class Filter:
-    """The segments of one broadcast group, end to end; part numbers not held find nothing."""
+    """Segments of one kind in a broadcast group, end to end; part numbers not held find nothing."""
 
-    def __init__(self, segments: dict[int, bytes], width: int):
+    def __init__(self, table: list[tuple[str, int, int]], data: bytes, kind: str, width: int):
         self.start, self.size = np.zeros(width, np.int64), np.zeros(width, np.uint64)
         at = 0
-        for p in sorted(segments):
-            self.start[p], self.size[p] = at * 8, len(segments[p]) * 8
-            at += len(segments[p])
-        self.bits = np.frombuffer(b"".join(segments[p] for p in sorted(segments)), np.uint8)
+        for k, part, n in table:
+            if k == kind:
+                self.start[part], self.size[part] = at * 8, n * 8
+            at += n
+        self.bits = np.frombuffer(data, np.uint8)
 
     def levels(self, parts: np.ndarray, keys: np.ndarray) -> np.ndarray:
         """Levels found, by repeated membership probes."""
@@ -139,14 +142,18 @@ def word_blocks(docs: DataFrame, width: int) -> DataFrame:
 
         return block
 
-    return blocks_of(docs, make)
+    return blocks_of(docs, make, BLOCK_BYTES)
 
 
-def contexts(tokens: np.ndarray, ends: np.ndarray, end_place: int) -> np.ndarray:
-    """The word before each token; the end mark before a text's first."""
+def end_place(h: np.ndarray) -> int:
+    return int(np.flatnonzero(h == np.uint64(END))[0])
+
+
+def contexts(tokens: np.ndarray, ends: np.ndarray, start: int) -> np.ndarray:
+    """The word before each token; the end mark, at place start, before a text's first."""
     before = np.empty_like(tokens)
     before[1:] = tokens[:-1]
-    before[ends[:-1]] = end_place
+    before[ends[:-1]] = start
     return before
 
 
@@ -159,7 +166,7 @@ def pair_chunks(blocks: DataFrame, width: int) -> DataFrame:
             for body in b.column("body").to_pylist():
                 _, _, _, learned, ends, tokens, h = inflate(body)
                 mine = np.repeat(learned, np.diff(ends))
-                before = contexts(tokens, ends, int(np.flatnonzero(h == np.uint64(END))[0]))[mine]
+                before = contexts(tokens, ends, end_place(h))[mine]
                 # pairs by places first: as many hashes as there are distinct pairs
                 pairs, counts = np.unique(before.astype(np.uint64) * np.uint64(len(h)) + tokens[mine], return_counts=True)
                 parts, keys = pair_key(pair_hash(h[(pairs // np.uint64(len(h))).astype(np.int64)], h[(pairs % np.uint64(len(h))).astype(np.int64)]), width)
@@ -207,48 +214,41 @@ def pair_segments(blocks: DataFrame, width: int) -> DataFrame:
     return stored(pair_chunks(blocks, width).groupBy("part").applyInPandas(run, "part int, answer binary"))
 
 
-def probe_passes(bodies: DataFrame, words: DataFrame, pairs: DataFrame, width: int, bound: int) -> DataFrame:
-    """bodies with `found`: the levels of each block's words and of its distinct pairs, over groups of segments below the bound."""
-    spark = bodies.sparkSession
-    kinds = words.select(F.lit("w").alias("kind"), "part", "answer").unionByName(pairs.select(F.lit("p").alias("kind"), "part", "answer"))
-    sizes = [(r["kind"], r["part"], r["n"]) for r in kinds.select("kind", "part", F.octet_length("answer").alias("n")).orderBy("kind", "part").collect()]
+def found_levels(body: list[np.ndarray], words: Filter, pairs: Filter, width: int, before: bytes | None) -> list[np.ndarray]:
+    """Levels of a block's words and of its distinct pairs; before: what earlier groups of segments gave."""
+    _, _, _, _, ends, tokens, h = body
+    size = np.uint64(len(h))
+    distinct = np.unique(contexts(tokens, ends, end_place(h)).astype(np.uint64) * size + tokens)
+    parts, keys = pair_key(pair_hash(h[(distinct // size).astype(np.int64)], h[(distinct % size).astype(np.int64)]), width)
+    lev = [words.levels((h % np.uint64(width)).astype(np.int64), h), pairs.levels(parts, keys)]
+    return lev if before is None else [np.maximum(x, y) for x, y in zip(lev, inflate(before), strict=True)]
+
+
+def segment_groups(sizes: list[tuple[str, int, int]], bound: int) -> list[list[tuple[str, int, int]]]:
     groups: list[list] = [[]]
-    held = 0
     for kind, part, n in sizes:
-        if held + n > bound and groups[-1]:
+        if groups[-1] and sum(x[2] for x in groups[-1]) + n > bound:
             groups.append([])
-            held = 0
-        groups[-1].append((kind, part))
-        held += n
-    fields = pa.schema([("block", pa.string()), ("body", pa.large_binary()), ("answers", pa.list_(pa.large_binary())), ("found", pa.large_binary())])
-    out = bodies.withColumn("found", F.lit(None).cast("binary"))
-    for n, group in enumerate(groups):
-        mine = kinds.join(F.broadcast(spark.createDataFrame(group or [("w", -1)], "kind string, part int")), ["kind", "part"])
-        load: dict[str, dict[int, bytes]] = {"w": {}, "p": {}}
-        for r in mine.toLocalIterator():
-            load[r["kind"]][r["part"]] = bytes(r["answer"])
-        shared = spark.sparkContext.broadcast(load)
-
-        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            words_, pairs_ = Filter(shared.value["w"], width), Filter(shared.value["p"], width)
-            for b in batches:
-                for i in range(b.num_rows):
-                    body, found = b.column("body")[i].as_py(), b.column("found")[i].as_py()
-                    _, _, _, _, ends, tokens, h = inflate(body)
-                    before = contexts(tokens, ends, int(np.flatnonzero(h == np.uint64(END))[0]))
-                    distinct = np.unique(before.astype(np.uint64) * np.uint64(len(h)) + tokens)
-                    parts, keys = pair_key(pair_hash(h[(distinct // np.uint64(len(h))).astype(np.int64)], h[(distinct % np.uint64(len(h))).astype(np.int64)]), width)
-                    lev = [words_.levels((h % np.uint64(width)).astype(np.int64), h), pairs_.levels(parts, keys)]
-                    if found is not None:
-                        lev = [np.maximum(x, y) for x, y in zip(lev, inflate(found), strict=True)]
-                    yield rows(fields, [[b.column("block")[i].as_py()], [body], [b.column("answers")[i].as_py()], [deflate(*lev)]])
-
-        ready(spark)
-        out = out.mapInArrow(run, "block string, body binary, answers array<binary>, found binary")
-        if n < len(groups) - 1:
-            out = stored(out)
-            shared.destroy()
-    return out
+        groups[-1].append((kind, part, n))
+    return groups
+
+
+def text_scores(body: list[np.ndarray], answers: list[bytes], lev: list[np.ndarray], n: int, v: int) -> list[list]:
+    """Columns for the texts of a block: base score from exact counts, score from the filter's levels."""
+    doc, known, held, _, ends, tokens, h = body
+    counts = np.concatenate([inflate(a)[0] for a in answers]).astype(np.float64)
+    total = lambda x: np.add.reduceat(x, ends[:-1])
+    base = total(np.log10((counts + 1) / (n + v + 1))[tokens])
+    seen_words = total((counts > 0)[tokens].astype(np.int64))
+    word = value(lev[0].astype(np.float64), WORD_BASE)
+    before = contexts(tokens, ends, end_place(h))
+    distinct, back = np.unique(before.astype(np.uint64) * np.uint64(len(h)) + tokens, return_inverse=True)
+    first, second = (distinct // np.uint64(len(h))).astype(np.int64), (distinct % np.uint64(len(h))).astype(np.int64)
+    context = word[first]
+    pair = np.minimum(value(lev[1].astype(np.float64), PAIR_BASE), context)
+    trust = np.minimum(context / (context + CONTEXT), TRUST)
+    model = np.log10(trust * (pair / np.maximum(context, 1)) + (1 - trust) * (word[second] + 1) / (n + v + 1))
+    return [[d if k else None for d, k in zip(doc.tolist(), known.tolist(), strict=True)], held.tolist(), np.diff(ends).tolist(), seen_words.tolist(), [n] * len(doc), base.tolist(), total(model[back]).tolist()]
 
 
 def lm_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_broadcast_bytes: int = 256 << 20) -> DataFrame:
@@ -263,35 +263,37 @@ def lm_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", m
     words, pairs = word_parts(blocks), pair_segments(blocks, width)
     total = words.agg(F.sum("tokens").alias("n"), F.sum("types").alias("v")).first()
     n, v = total["n"] or 0, total["v"] or 0
-    bodies = with_answers(blocks, words.filter("kind = 'answer'").select("block", "part", "answer"))
-    found = probe_passes(bodies, words.filter("kind = 'segment'"), pairs, width, max_broadcast_bytes)
+    out = with_answers(blocks, words.filter("kind = 'answer'").select("block", "part", "answer")).withColumn("found", F.lit(None).cast("binary"))
+    segments = words.filter("kind = 'segment'").select(F.lit("w").alias("kind"), "part", "answer").unionByName(pairs.select(F.lit("p").alias("kind"), "part", "answer"))
+    groups = segment_groups([tuple(r) for r in segments.select("kind", "part", F.octet_length("answer")).orderBy("kind", "part").collect()], max_broadcast_bytes)
+    carried = pa.schema([("block", pa.string()), ("body", pa.large_binary()), ("answers", pa.list_(pa.large_binary())), ("found", pa.large_binary())])
     fields = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
 
-    def make():
-        def step(b: pa.RecordBatch) -> list:
-            out: list[list] = [[] for _ in range(7)]
-            for body, answers, lev in zip(b.column("body").to_pylist(), b.column("answers").to_pylist(), b.column("found").to_pylist(), strict=True):
-                doc, known, held, _, ends, tokens, h = inflate(body)
-                counts = np.concatenate([inflate(a)[0] for a in answers]).astype(np.float64)
-                word_q, pair_q = inflate(lev)
-                base = np.log10((counts + 1) / (n + v + 1))[tokens]
-                word = value(word_q.astype(np.float64), WORD_BASE)
-                before = contexts(tokens, ends, int(np.flatnonzero(h == np.uint64(END))[0]))
-                keys = before.astype(np.uint64) * np.uint64(len(h)) + tokens
-                context = word[before]
-                pair = np.minimum(value(pair_q.astype(np.float64), PAIR_BASE)[np.searchsorted(np.unique(keys), keys)], context)
-                trust = np.minimum(context / (context + CONTEXT), TRUST)
-                seen = np.where(context > 0, pair / np.maximum(context, 1), 0)
-                model = np.log10(trust * seen + (1 - trust) * (word[tokens] + 1) / (n + v + 1))
-                total = lambda x: np.add.reduceat(x, ends[:-1]) if len(x) else x
-                cols = [[d if k else None for d, k in zip(doc.tolist(), known.tolist(), strict=True)], held.tolist(), np.diff(ends).tolist(), total((counts > 0)[tokens].astype(np.int64)).tolist(), [n] * len(doc), total(base).tolist(), total(model).tolist()]
-                for o, c in zip(out, cols, strict=True):
-                    o += c
-            return out
-
-        return step
-
-    return per_batch(found, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double", fields, make)
+    def passed(table: list, shared, last: bool):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            words_, pairs_ = (Filter(table, shared.value, k, width) for k in "wp")
+            for b in batches:
+                for i in range(b.num_rows):
+                    block, blob, answers, before = (b.column(c)[i].as_py() for c in ("block", "body", "answers", "found"))
+                    body = inflate(blob)
+                    lev = found_levels(body, words_, pairs_, width, before)
+                    yield rows(fields, text_scores(body, answers, lev, n, v)) if last else rows(carried, [[block], [blob], [answers], [deflate(*lev)]])
+
+        return run
+
+    ready(docs.sparkSession)
+    for group in groups[:-1]:
+        shared = load_group(segments, group)
+        out = stored(out.mapInArrow(passed(group, shared, False), "block string, body binary, answers array<binary>, found binary"))
+        shared.destroy()
+    return out.mapInArrow(passed(groups[-1], load_group(segments, groups[-1]), True), "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+
+
+def load_group(segments: DataFrame, group: list[tuple[str, int, int]]):
+    """The group's segments in its order, broadcast as one string."""
+    spark = segments.sparkSession
+    named = spark.createDataFrame([(k, p) for k, p, _ in group] or [("w", -1)], "kind string, part int")
+    return spark.sparkContext.broadcast(b"".join(bytes(r["answer"]) for r in segments.join(F.broadcast(named), ["kind", "part"]).orderBy("kind", "part").toLocalIterator()))
 
 
 def op4_lm_scoring(spark, sf_dir: str) -> DataFrame:
