@@ -29,6 +29,7 @@ STEPS = 3
 LIMIT, CONSISTENCY = 25.745, 2.48
 LEAST_ROWS = 100
 BINS_PER_E = 64
+BROADCAST_GROUPS = 100_000
 
 
 def words_of(text: Column) -> Column:
@@ -138,9 +139,9 @@ def log_bin(x: Column) -> Column:
     return F.floor(F.log1p(x * 16) * BINS_PER_E).cast("int")
 
 
-def grouped(df: DataFrame, params: DataFrame) -> DataFrame:
-    """Rows with their group's parameters; the group side is one row for each group, and Spark joins by broadcast only where it is small."""
-    return df.join(params, "g")
+def by_group(df: DataFrame, side: DataFrame, on: str, groups: int, how: str = "inner") -> DataFrame:
+    """Rows with what `side` has for their group, one row each: broadcast while the groups are few, so that rows of a large group stay where they are; beyond that a join that Spark may split."""
+    return df.join(F.broadcast(side) if groups <= BROADCAST_GROUPS else side, on, how)
 
 
 def start(vectors: DataFrame) -> DataFrame:
@@ -157,9 +158,9 @@ def start(vectors: DataFrame) -> DataFrame:
     return middle.groupBy("g").agg(*centre, *spread).withColumns({f"l{i}{j}": F.lit(0.0) for i in range(D) for j in range(i)}).select("g", *PARAMS)
 
 
-def concentrate(vectors: DataFrame, params: DataFrame) -> DataFrame:
+def concentrate(vectors: DataFrame, params: DataFrame, groups: int) -> DataFrame:
     """One step: parameters from the rows of each group that are nearest by the parameters given."""
-    binned = distance(grouped(vectors, params)).withColumn("_b", log_bin(F.col("d2")))
+    binned = distance(by_group(vectors, params, "g", groups)).withColumn("_b", log_bin(F.col("d2")))
     per_bin = binned.groupBy("g", "_b").agg(*sums())
     order = Window.partitionBy("g").orderBy("_b")
     half = per_bin.withColumns({"_to": F.sum("n").over(order), "_all": F.sum("n").over(Window.partitionBy("g"))})
@@ -169,10 +170,10 @@ def concentrate(vectors: DataFrame, params: DataFrame) -> DataFrame:
     return factor(near.groupBy("g").agg(*total).select("g", *moments()), ["g"])
 
 
-def robust_estimates(vectors: DataFrame) -> DataFrame:
+def robust_estimates(vectors: DataFrame, groups: int) -> DataFrame:
     params = start(vectors)
     for _ in range(STEPS):
-        params = stored(concentrate(vectors, params))
+        params = stored(concentrate(vectors, params, groups))
     return params
 
 
@@ -187,13 +188,14 @@ def quality_verdicts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     group = F.xxhash64(*(F.coalesce(F.col(c).cast("string"), F.lit("\x00")) for c in group_cols))
     stats = stored(base_statistics(docs.withColumn("_g", group), id_col, text_col, keep=("_g",)))
     good = stats.filter(~F.col("base_failed"))
-    sizes = good.groupBy("_g").agg(F.count(F.lit(1)).alias("rows")).withColumn("g", F.when(F.col("rows") >= LEAST_ROWS, F.col("_g")).otherwise(F.lit(0)))
+    sizes = stored(good.groupBy("_g").agg(F.count(F.lit(1)).alias("rows")).select("_g", F.when(F.col("rows") >= LEAST_ROWS, F.col("_g")).otherwise(F.lit(0)).alias("g")))
+    groups = sizes.count()
     # rows of small groups count in group 0, which holds every row's vector beside
     own = good.select("_g", *(c.alias(n) for n, c in vector().items()))
-    vectors = own.join(sizes.filter("g <> 0").select("_g", "g"), "_g").select("g", *STATS).unionByName(own.select(F.lit(0).cast("long").alias("g"), *STATS))
-    params = robust_estimates(vectors)
-    judged = stats.withColumns(vector()).join(sizes.select("_g", "g"), "_g", "left").withColumn("g", F.coalesce("g", F.lit(0).cast("long")))
-    judged = distance(judged.join(params, "g", "left"))
+    vectors = by_group(own, sizes.filter("g <> 0"), "_g", groups).select("g", *STATS).unionByName(own.select(F.lit(0).cast("long").alias("g"), *STATS))
+    params = robust_estimates(vectors, groups)
+    judged = by_group(stats.withColumns(vector()), sizes, "_g", groups, "left").withColumn("g", F.coalesce("g", F.lit(0).cast("long")))
+    judged = distance(by_group(judged, params, "g", groups, "left"))
     verdict = ~F.col("base_failed") & (F.coalesce(F.col("d2") / CONSISTENCY, F.lit(0.0)) <= limit)
     return judged.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (F.col("d2") / CONSISTENCY).alias("distance2"), verdict.alias("kept"))
 
