@@ -1,19 +1,64 @@
-"""A corpus pipeline of five stages over documents; each stage's rows are written as Parquet and read by the next."""
+"""A corpus pipeline of five stages over documents; each stage's rows are written as Parquet and read by the next.
+
+language_id    documents whose language is rejected go
+quality_rules  documents that fail the base rules or are outliers of their language and source go
+line_dedup     repeated lines go, but for one document that holds them
+near_dup       of each group of near duplicates (five words, similarity 0.8) the least id stays
+packing        what is left is packed into sequences of 1024 tokens
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from graphsieve.llm.common import stored
+from graphsieve.llm.jaccard_join import jaccard_components
+from graphsieve.llm.language_id import learned, predict_language
+from graphsieve.llm.line_dedup import dedup_lines
 from graphsieve.llm.packing import pack_documents
+from graphsieve.llm.quality import quality_verdicts
+
+COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
+#: Removed ids up to this many are broadcast; with more, documents are joined to them.
+BROADCAST_IDS = 2_000_000
+
+
+def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    docs = docs.select(*COLUMNS)
+    return predict_language(docs, learned(docs)).filter(~F.col("rejected")).select(*COLUMNS)
+
+
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return quality_verdicts(docs.select(*COLUMNS), keep=("text", "lang", "source", "n_chars")).filter("kept").select(*COLUMNS)
+
+
+def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return dedup_lines(docs.select(*COLUMNS)).withColumn("n_chars", F.char_length("text").cast("long")).select(*COLUMNS)
+
+
+def near_dup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows that share an id count as one document, and one of them stays; rows without an id stay unless linked with one that has an id."""
+    found = stored(jaccard_components(docs, words=5, percent=80))
+    gone = found.filter((F.col("doc_id") != F.col("component_id"))).select("doc_id").distinct()
+    few = gone.count() <= BROADCAST_IDS
+    left = docs.select(*COLUMNS).join(F.broadcast(gone) if few else gone, "doc_id", "left_anti")
+    if not found.filter("doc_id is not null").groupBy("doc_id").count().filter("count > 1").isEmpty():
+        left = left.filter("doc_id is not null").dropDuplicates(["doc_id"]).unionByName(left.filter("doc_id is null"))
+    return left
+
+
+def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return pack_documents(docs)
+
 
-STAGES = []
+STAGES = [("language_id", language_id), ("quality_rules", quality_rules), ("line_dedup", line_dedup), ("near_dup", near_dup), ("packing", packing)]
+#: Language, quality and token ids can't be told in SQL; a test holds every stage against a brute-force version.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for n, (_, stage) in enumerate(STAGES, 1):
-        docs = stage(spark, docs, sf_dir)
-        docs = stored(docs) if n < len(STAGES) else docs
-    return docs
+    for _, stage in STAGES[:-1]:
+        docs = stored(stage(spark, docs, sf_dir))
+    return STAGES[-1][1](spark, docs, sf_dir)

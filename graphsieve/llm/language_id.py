@@ -16,8 +16,9 @@ import xxhash
 import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import BooleanType, DoubleType, StringType, StructField, StructType
 
-from graphsieve.llm.common import ids, per_batch, texts
+from graphsieve.llm.common import ids, per_batch, ready, replaced, texts
 
 PIECE, FRAME, FINE = 600, 600, 120
 #: Keeps a-z and every byte of a non-ASCII character.
@@ -101,26 +102,28 @@ class Classifier:
         return self.langs[size.index(low[0])], 1 / sum(weights), (low[1] - low[0]) / low[1] if len(low) > 1 and low[1] else 1.0
 
 
-def predict_language(docs: DataFrame, content: dict[str, bytes], id_col: str = "doc_id", text_col: str = "text", narrow: float = 0.02, reject_below: float = 0.002) -> DataFrame:
-    """docs' id as doc_id, lang_pred, score, margin, rejected.
+ADDED = [StructField("lang_pred", StringType()), StructField("score", DoubleType()), StructField("margin", DoubleType()), StructField("rejected", BooleanType())]
+
+
+def predict_language(docs: DataFrame, content: dict[str, bytes], text_col: str = "text", narrow: float = 0.02, reject_below: float = 0.002) -> DataFrame:
+    """docs with lang_pred, score, margin, rejected; columns of docs named like these are replaced, all others stay.
 
     lang_pred is 'und' where the text is null or has no letter, or nothing was learned; such rows are rejected, and
     those whose relative margin between the two smallest encodings is below reject_below.  Equal texts get equal
-    results; a tie goes to the language first in order of name.  Other columns of docs are not read.
+    results; a tie goes to the language first in order of name.  An empty table gives an empty table.
     """
+    base = docs.select(*replaced(docs, {f.name for f in ADDED}))
     shared = docs.sparkSession.sparkContext.broadcast(content)
-    fields = pa.schema([("doc_id", pa.int64()), ("lang_pred", pa.string()), ("score", pa.float64()), ("margin", pa.float64()), ("rejected", pa.bool_())])
 
-    def make():
+    def run(batches):
         c = Classifier(shared.value)
-
-        def step(b: pa.RecordBatch) -> list:
+        for b in batches:
             found = [c.predict(t.decode(), narrow) for t in texts(b, text_col)]
-            return [b.column(0), [f[0] or "und" for f in found], [f[1] for f in found], [f[2] for f in found], [f[0] is None or f[2] < reject_below for f in found]]
-
-        return step
+            new = [pa.array([f[0] or "und" for f in found], pa.string()), pa.array([f[1] for f in found], pa.float64()), pa.array([f[2] for f in found], pa.float64()), pa.array([f[0] is None or f[2] < reject_below for f in found], pa.bool_())]
+            yield pa.RecordBatch.from_arrays([*b.columns, *new], names=[*b.schema.names, *(f.name for f in ADDED)])
 
-    return per_batch(docs.select(F.col(id_col).cast("long").alias("doc_id"), text_col), "doc_id long, lang_pred string, score double, margin double, rejected boolean", fields, make)
+    ready(docs.sparkSession)
+    return base.mapInArrow(run, StructType([*base.schema.fields, *ADDED]))
 
 
 def fold(id_col: str, folds: int):
@@ -134,5 +137,5 @@ def learned(docs: DataFrame) -> dict[str, bytes]:
 
 def op10_language_id(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "lang")
-    found = predict_language(docs, learned(docs))
+    found = predict_language(docs.select("doc_id", "text"), learned(docs))
     return found.select("doc_id", F.coalesce(fold("doc_id", 4) == 2, F.lit(False)).alias("held_out"), "lang_pred", "score", "margin", "rejected")

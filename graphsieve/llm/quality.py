@@ -177,16 +177,17 @@ def robust_estimates(vectors: DataFrame, groups: int) -> DataFrame:
     return params
 
 
-def quality_verdicts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", group_cols: tuple[str, ...] = ("lang", "source"), limit: float = LIMIT) -> DataFrame:
-    """doc_id, the base statistics, base_failed, distance2 and kept for each row of docs.
+def quality_verdicts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", group_cols: tuple[str, ...] = ("lang", "source"), limit: float = LIMIT, keep: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, the base statistics, base_failed, distance2 and kept for each row of docs, and its columns in `keep`.
 
     kept is false where base_failed; else the method's verdict: the squared robust distance, divided by the
     consistency factor, is at most limit.  Estimates come from rows that pass the base rules.  Null text has no
     words and fails; null languages and sources form groups of their own; equal rows are judged alike.  An empty
-    table gives an empty table.  Other columns of docs are not read, nor do their names matter.
+    table gives an empty table.  Other columns of docs are not read, nor do their names matter; those in `keep` must
+    not be named like the results.
     """
     group = F.xxhash64(*(F.coalesce(F.col(c).cast("string"), F.lit("\x00")) for c in group_cols))
-    stats = stored(base_statistics(docs.withColumn("_g", group), id_col, text_col, keep=("_g",)))
+    stats = stored(base_statistics(docs.withColumn("_g", group), id_col, text_col, keep=("_g", *keep)))
     good = stats.filter(~F.col("base_failed"))
     sizes = stored(good.groupBy("_g").agg(F.count(F.lit(1)).alias("rows")).select("_g", F.when(F.col("rows") >= LEAST_ROWS, F.col("_g")).otherwise(F.lit(0)).alias("g")))
     groups = sizes.count()
@@ -197,7 +198,7 @@ def quality_verdicts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     judged = by_group(stats.withColumns(vector()), sizes, "_g", groups, "left").withColumn("g", F.coalesce("g", F.lit(0).cast("long")))
     judged = distance(by_group(judged, params, "g", groups, "left"))
     verdict = ~F.col("base_failed") & (F.coalesce(F.col("d2") / CONSISTENCY, F.lit(0.0)) <= limit)
-    return judged.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (F.col("d2") / CONSISTENCY).alias("distance2"), verdict.alias("kept"))
+    return judged.select("doc_id", *keep, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (F.col("d2") / CONSISTENCY).alias("distance2"), verdict.alias("kept"))
 
 
 def op3_quality_rules(spark, sf_dir: str) -> DataFrame:
