@@ -65,9 +65,15 @@ def value(levels: np.ndarray, base: float) -> np.ndarray:
     return np.where(levels > 0, (low + np.maximum(high, low)) / 2, 0.0)
 
 
-def bit_places(keys: np.ndarray, lev: np.ndarray, size: np.ndarray | int, probe: int) -> np.ndarray:
-    a = scramble(keys + lev.astype(np.uint64) * np.uint64(0xD1B54A32D192ED03))
-    return (a + np.uint64(probe) * (scramble(a) | np.uint64(1))) % np.asarray(size, np.uint64)
+def walk(keys: np.ndarray, level: int) -> tuple[np.ndarray, np.ndarray]:
+    """Where the probes of keys at a level start, and their steps."""
+    a = scramble(keys + np.uint64(level * 0xD1B54A32D192ED03 & (2**64 - 1)))
+    return a, scramble(a ^ np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
+
+
+def bit_places(start: np.ndarray, step: np.ndarray, size: np.ndarray | np.uint64, probe: int) -> np.ndarray:
+    """A place below size, which is below 2**32, for each key."""
+    return (((start + np.uint64(probe) * step) >> np.uint64(32)) * size >> np.uint64(32)).astype(np.int64)
 
 
 def fill(keys: np.ndarray, levels: np.ndarray) -> np.ndarray:
@@ -76,9 +82,9 @@ def fill(keys: np.ndarray, levels: np.ndarray) -> np.ndarray:
     size += -size % 8
     bits = np.zeros(size, bool)
     for q in range(1, int(levels.max(initial=0)) + 1):
-        mine = keys[levels >= q]
+        start, step = walk(keys[levels >= q], q)
         for i in range(PROBES):
-            bits[bit_places(mine, np.full(len(mine), q), size, i).astype(np.int64)] = True
+            bits[bit_places(start, step, np.uint64(size), i)] = True
     return np.packbits(bits)
 
 
@@ -101,13 +107,12 @@ class Filter:
         q = 0
         while len(open_) and q < 255:
             q += 1
-            p, k = parts[open_], keys[open_]
-            inside = np.ones(len(open_), bool)
+            begin, size = self.start[parts[open_]], self.size[parts[open_]]
+            start, step = walk(keys[open_], q)
             for i in range(PROBES):
-                left = np.flatnonzero(inside)
-                at = self.start[p[left]] + bit_places(k[left], np.full(len(left), q), self.size[p[left]], i).astype(np.int64)
-                inside[left] = (self.bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1 > 0
-            open_ = open_[inside]
+                at = begin + bit_places(start, step, size, i)
+                inside = (self.bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1 > 0
+                open_, begin, size, start, step = open_[inside], begin[inside], size[inside], start[inside], step[inside]
             out[open_] = q
         return out
 
@@ -214,11 +219,15 @@ def pair_segments(blocks: DataFrame, width: int) -> DataFrame:
     return stored(pair_chunks(blocks, width).groupBy("part").applyInPandas(run, "part int, answer binary"))
 
 
-def found_levels(body: list[np.ndarray], words: Filter, pairs: Filter, width: int, before: bytes | None) -> list[np.ndarray]:
-    """Levels of a block's words and of its distinct pairs; before: what earlier groups of segments gave."""
+def block_pairs(body: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """A block's distinct pairs as numbers, and which of them each token ends."""
     _, _, _, _, ends, tokens, h = body
+    return np.unique(contexts(tokens, ends, end_place(h)).astype(np.uint64) * np.uint64(len(h)) + tokens, return_inverse=True)
+
+
+def found_levels(h: np.ndarray, distinct: np.ndarray, words: Filter, pairs: Filter, width: int, before: bytes | None) -> list[np.ndarray]:
+    """Levels of a block's words and of its distinct pairs; before: what earlier groups of segments gave."""
     size = np.uint64(len(h))
-    distinct = np.unique(contexts(tokens, ends, end_place(h)).astype(np.uint64) * size + tokens)
     parts, keys = pair_key(pair_hash(h[(distinct // size).astype(np.int64)], h[(distinct % size).astype(np.int64)]), width)
     lev = [words.levels((h % np.uint64(width)).astype(np.int64), h), pairs.levels(parts, keys)]
     return lev if before is None else [np.maximum(x, y) for x, y in zip(lev, inflate(before), strict=True)]
@@ -233,7 +242,7 @@ def segment_groups(sizes: list[tuple[str, int, int]], bound: int) -> list[list[t
     return groups
 
 
-def text_scores(body: list[np.ndarray], answers: list[bytes], lev: list[np.ndarray], n: int, v: int) -> list[list]:
+def text_scores(body: list[np.ndarray], distinct: np.ndarray, back: np.ndarray, answers: list[bytes], lev: list[np.ndarray], n: int, v: int) -> list[list]:
     """Columns for the texts of a block: base score from exact counts, score from the filter's levels."""
     doc, known, held, _, ends, tokens, h = body
     counts = np.concatenate([inflate(a)[0] for a in answers]).astype(np.float64)
@@ -241,8 +250,6 @@ def text_scores(body: list[np.ndarray], answers: list[bytes], lev: list[np.ndarr
     base = total(np.log10((counts + 1) / (n + v + 1))[tokens])
     seen_words = total((counts > 0)[tokens].astype(np.int64))
     word = value(lev[0].astype(np.float64), WORD_BASE)
-    before = contexts(tokens, ends, end_place(h))
-    distinct, back = np.unique(before.astype(np.uint64) * np.uint64(len(h)) + tokens, return_inverse=True)
     first, second = (distinct // np.uint64(len(h))).astype(np.int64), (distinct % np.uint64(len(h))).astype(np.int64)
     context = word[first]
     pair = np.minimum(value(lev[1].astype(np.float64), PAIR_BASE), context)
@@ -251,7 +258,7 @@ def text_scores(body: list[np.ndarray], answers: list[bytes], lev: list[np.ndarr
     return [[d if k else None for d, k in zip(doc.tolist(), known.tolist(), strict=True)], held.tolist(), np.diff(ends).tolist(), seen_words.tolist(), [n] * len(doc), base.tolist(), total(model[back]).tolist()]
 
 
-def lm_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_broadcast_bytes: int = 256 << 20) -> DataFrame:
+def lm_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_broadcast_bytes: int = 128 << 20) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for each row of docs.
 
     Rows whose crc32 of the id as text leaves HELD modulo FOLDS are held out; a null id is neither held out nor
@@ -276,8 +283,9 @@ def lm_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", m
                 for i in range(b.num_rows):
                     block, blob, answers, before = (b.column(c)[i].as_py() for c in ("block", "body", "answers", "found"))
                     body = inflate(blob)
-                    lev = found_levels(body, words_, pairs_, width, before)
-                    yield rows(fields, text_scores(body, answers, lev, n, v)) if last else rows(carried, [[block], [blob], [answers], [deflate(*lev)]])
+                    distinct, back = block_pairs(body)
+                    lev = found_levels(body[-1], distinct, words_, pairs_, width, before)
+                    yield rows(fields, text_scores(body, distinct, back, answers, lev, n, v)) if last else rows(carried, [[block], [blob], [answers], [deflate(*lev)]])
 
         return run
 
