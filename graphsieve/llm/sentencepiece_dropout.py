@@ -4,7 +4,8 @@ The model's pieces and scores are read once; merging is done here.  Adjacent sym
 are candidates on an agenda, best score first and leftmost among equals.  A candidate taken from the agenda is
 skipped when a hash keyed by seed, variant, word and the candidate's place falls below the dropout rate, and is not
 offered again.  No piece holds a word mark after another character, so words are merged apart, and a word's result for
-a variant is computed once; each occurrence of a word draws its variant by a hash keyed by seed and document.  Every
+a variant is computed once; each document draws its variant by a hash keyed by the seed.  The words of a batch that are
+not known yet are merged side by side: a row for each word, a round for each candidate taken from the agendas.  Every
 byte of a text stays in its pieces, so all segmentations of a text decode to it.
 """
 
@@ -26,12 +27,15 @@ from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, S
 from graphsieve.llm.common import ids, ready, texts
 
 MARK = "▁"  # what stands for a space in pieces
-WORDS = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+").findall
+#: No piece holds a line break; it goes as a byte and parts words too.
+BREAKS = "\n"
+WORDS = re.compile(f"{MARK}*[^{MARK}{BREAKS}]+|{MARK}+|[{BREAKS}]+").findall
 MASK = 2**64 - 1
-CACHE = 1_000_000
-#: Words of up to this many characters keep their agenda in a list, longer ones in a heap.
+CACHE = 600_000
+#: Words of up to this many characters are merged side by side, longer ones alone with a heap.
 SHORT = 24
-LEAST = float("-inf")
+NONE = 2**31 - 1
+BATCH_BYTES = 4 << 20
 
 
 class Pieces:
@@ -52,7 +56,12 @@ class Pieces:
             elif not (m.is_control(i) or m.is_unknown(i) or m.is_unused(i)):
                 self.score[p], self.id[p] = m.get_score(i), i
                 self.raw[i] = p.replace(MARK, " ").encode()
-        inside = [p for p in self.id if MARK in p.lstrip(MARK)]
+        self.char = {p: i for p, i in self.id.items() if len(p) == 1}
+        # what joins to what: for each piece every cut of it into two pieces
+        rank = {p: r for r, p in enumerate(sorted(self.id, key=lambda p: (-self.score[p], self.id[p])))}
+        cuts = sorted((self.id[p[:c]] << 16 | self.id[p[c:]], rank[p], i) for p, i in self.id.items() for c in range(1, len(p)) if p[:c] in self.id and p[c:] in self.id)
+        self.pair, self.pair_rank, self.pair_id = (np.array(c, np.int64) for c in zip(*cuts, strict=True))
+        inside = [p for p in self.id if MARK in p.lstrip(MARK) or set(p) & set(BREAKS)]
         if inside:
             raise ValueError(f"words cannot be merged apart: {inside[:3]}")
 
@@ -66,14 +75,17 @@ class DropoutEncoder:
         self.kept: list[dict[str, bytes]] = [{} for _ in range(self.variants)]
         self.mark = np.array([pieces.byte[b] for b in MARK.encode()], np.uint16).tobytes()
 
+    def key(self, variant: int) -> int:
+        return (self.seed * 0x9E3779B1 + variant) & MASK
+
     def skipped(self, key: int, i: int, j: int, k: int) -> bool:
         """Whether the candidate that would join the symbols [i, j) and [j, k) is left out."""
         return (((key ^ (i * 0x9E3779B97F4A7C15 + j * 0xC2B2AE3D27D4EB4F + k * 0x165667B19E3779F9)) * 0xD6E8FEB86659FD93) & MASK) >> 32 < self.cut
 
     def word(self, word: str, variant: int) -> bytes:
         """Ids of one word as 16-bit numbers."""
-        key = xxhash.xxh3_64_intdigest(word, seed=(self.seed * 0x9E3779B1 + variant) & MASK) if self.cut else 0
-        bounds = self.short(word, key) if len(word) <= SHORT else self.long(word, key)
+        key = xxhash.xxh3_64_intdigest(word, seed=self.key(variant)) if self.cut else 0
+        bounds = self.long(word, key)
         out, of = array("H"), self.p.id
         for i, k in zip(bounds, bounds[1:], strict=False):
             got = of.get(word[i:k])
@@ -83,25 +95,70 @@ class DropoutEncoder:
                 out.append(got)
         return out.tobytes()
 
-    def short(self, word: str, key: int) -> list[int]:
-        """Where symbols begin, and the end.  The agenda is a list with an entry for each pair of neighbours."""
-        score, cut, n = self.p.score.get, self.cut, len(word)
-        at = list(range(n + 1))
-        agenda = [score(word[i : i + 2], LEAST) for i in range(n - 1)]
-        while agenda:
-            best = max(agenda)
-            if best == LEAST:
-                break
-            g = agenda.index(best)
-            if cut and self.skipped(key, at[g], at[g + 1], at[g + 2]):
-                agenda[g] = LEAST
+    def joins(self, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Rank and id of the piece that each pair of pieces makes; NONE where it makes none, or one is missing (below 0)."""
+        p = self.p
+        key = np.where((left >= 0) & (right >= 0), left << 16 | right, -1)
+        at = np.minimum(np.searchsorted(p.pair, key), len(p.pair) - 1)
+        hit = p.pair[at] == key
+        return np.where(hit, p.pair_rank[at], NONE), np.where(hit, p.pair_id[at], -1)
+
+    def together(self, words: list[str], variant: int) -> list[bytes]:
+        """Ids of words of equal length, all of whose characters are pieces."""
+        n, count = len(words[0]), len(words)
+        key = np.fromiter((xxhash.xxh3_64_intdigest(w, seed=self.key(variant)) for w in words), np.uint64, count) if self.cut else None
+        char = self.p.char
+        sym = np.array([[char[c] for c in w] for w in words], np.int64).reshape(count, n)
+        sym = np.concatenate([sym, np.full((count, 2), -1)], axis=1)  # room for what lies behind the end
+        at = np.tile(np.arange(n + 3), (count, 1))  # where symbols begin, and the end
+        rank, made = self.joins(sym[:, :-1], sym[:, 1:])
+        size, cols, live = np.full(count, n), np.arange(n + 2), np.arange(count)
+        while len(live):
+            g = rank[live].argmin(axis=1)
+            going = rank[live, g] < NONE
+            live, g = live[going], g[going]
+            if self.cut and len(live):
+                i, j, k = (at[live, g + x].astype(np.uint64) for x in range(3))
+                h = (key[live] ^ (i * np.uint64(0x9E3779B97F4A7C15) + j * np.uint64(0xC2B2AE3D27D4EB4F) + k * np.uint64(0x165667B19E3779F9))) * np.uint64(0xD6E8FEB86659FD93)
+                drop = (h >> np.uint64(32)) < np.uint64(self.cut)
+                rank[live[drop], g[drop]] = NONE
+                rows, g = live[~drop], g[~drop]
+            else:
+                rows = live
+            if not len(rows):
                 continue
-            del at[g + 1], agenda[g]
-            if g:
-                agenda[g - 1] = score(word[at[g - 1] : at[g + 1]], LEAST)
-            if g < len(agenda):
-                agenda[g] = score(word[at[g] : at[g + 2]], LEAST)
-        return at
+            new, r = made[rows, g], np.arange(len(rows))
+            # everything behind the pair moves up by one
+            from_ = np.minimum(cols + (cols > g[:, None]), n + 1)
+            moved = sym[rows][r[:, None], from_]
+            moved[r, g] = new
+            moved[:, -1] = -1
+            starts = at[rows][r[:, None], np.minimum(np.arange(n + 3) + (np.arange(n + 3) > g[:, None]), n + 2)]
+            behind = np.minimum(cols[:-1] + (cols[:-1] > g[:, None]), n)
+            ranks, mades = rank[rows][r[:, None], behind], made[rows][r[:, None], behind]
+            ranks[:, -1], mades[:, -1] = NONE, -1
+            ranks[r, g], mades[r, g] = self.joins(new, moved[r, g + 1])
+            b = g > 0
+            ranks[r[b], g[b] - 1], mades[r[b], g[b] - 1] = self.joins(moved[r[b], g[b] - 1], new[b])
+            sym[rows], at[rows], rank[rows], made[rows] = moved, starts, ranks, mades
+            size[rows] -= 1
+        out = sym.astype(np.uint16)
+        return [out[i, :c].tobytes() for i, c in enumerate(size.tolist())]
+
+    def learn(self, words: set[str], variant: int) -> None:
+        """Results of words not known yet."""
+        kept = self.kept[variant]
+        fit: dict[int, list[str]] = {}
+        chars = self.p.char.keys()
+        for w in words:
+            if len(w) <= SHORT and chars >= set(w):
+                fit.setdefault(len(w), []).append(w)
+            else:
+                kept[w] = self.word(w, variant)
+        for some in fit.values():
+            for a in range(0, len(some), 20_000):
+                part = some[a : a + 20_000]
+                kept.update(zip(part, self.together(part, variant), strict=True))
 
     def long(self, word: str, key: int) -> list[int]:
         """The same with a heap."""
@@ -125,38 +182,31 @@ class DropoutEncoder:
                 heapq.heappush(agenda, (-s, b, i, k))
         return [i for i in range(n) if end[i]] + [n]
 
-    def draws(self, doc: int | None, n: int) -> list[int]:
-        """The variant of each of a document's n words."""
-        z = np.arange(n, dtype=np.uint64) + np.uint64(xxhash.xxh3_64_intdigest(str(doc).encode(), seed=self.seed & MASK))
-        z = (z ^ (z >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
-        z = (z ^ (z >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
-        return ((z >> np.uint64(33)) % np.uint64(self.variants)).tolist()
-
-    def segment(self, text: str, doc: int | None) -> bytes:
-        words = WORDS(text)
-        if self.variants == 1:
-            one = self.kept[0]
-            return b"".join([one.get(w) or self.keep(w, 0) for w in words])
-        kept = self.kept
-        return b"".join([kept[v].get(w) or self.keep(w, v) for w, v in zip(words, self.draws(doc, len(words)), strict=True)])
-
-    def keep(self, word: str, variant: int) -> bytes:
-        got = self.word(word, variant)
-        if len(word) <= 64:
-            if len(self.kept[variant]) > CACHE // self.variants:
-                self.kept[variant].clear()
-            self.kept[variant][word] = got
-        return got
+    def variant_of(self, doc: int | None) -> int:
+        return xxhash.xxh3_64_intdigest(str(doc), seed=self.seed & MASK) % self.variants
+
+    def encode_batch(self, texts_: list[str], docs: list) -> list[np.ndarray]:
+        """Ids of texts; each is taken as it is, with a space put before it.  The word mark itself, if a text holds it, goes as bytes."""
+        variants = [self.variant_of(d) for d in docs]
+        cut = [[WORDS(part.replace(" ", MARK)) for part in (" " + t).split(MARK)] if t else [] for t in texts_]
+        wanted: list[set[str]] = [set() for _ in range(self.variants)]
+        for v, parts in zip(variants, cut, strict=True):
+            for p in parts:
+                wanted[v].update(p)
+        for v, words in enumerate(wanted):
+            new = words - self.kept[v].keys()
+            if len(self.kept[v]) + len(new) > CACHE // self.variants and self.kept[v]:
+                self.kept[v].clear()
+                new = words
+            self.learn(new, v)
+        out = []
+        for v, parts in zip(variants, cut, strict=True):
+            get = self.kept[v].__getitem__
+            out.append(np.frombuffer(self.mark.join(b"".join(map(get, p)) for p in parts), np.uint16))
+        return out
 
     def encode(self, text: str, doc: int | None = None) -> np.ndarray:
-        """Ids; the text is taken as it is, with a space put before it.  The word mark itself, if a text holds it, goes as bytes."""
-        if not text:
-            return np.zeros(0, np.uint16)
-        first, *more = (" " + text).split(MARK)
-        parts = [self.segment(first.replace(" ", MARK), doc)]
-        for p in more:
-            parts += [self.mark, self.segment(p.replace(" ", MARK), doc)]
-        return np.frombuffer(b"".join(parts), np.uint16)
+        return self.encode_batch([text], [doc])[0]
 
 
 @lru_cache(maxsize=4)
@@ -170,6 +220,13 @@ def encoder_of(path: str | None, dropout: float, seed: int, variants: int) -> Dr
     return DropoutEncoder(pieces_of(path), dropout, seed, variants)
 
 
+def cut_batch(b: pa.RecordBatch):
+    """Slices of about BATCH_BYTES."""
+    each = max(1, int(b.num_rows * BATCH_BYTES / max(1, b.nbytes)))
+    for a in range(0, b.num_rows, each):
+        yield b.slice(a, each)
+
+
 def decode(pieces: Pieces, got: list[int]) -> str:
     raw = b"".join(map(pieces.raw.__getitem__, got))
     return raw[1:].decode("utf-8", "replace") if raw[:1] == b" " else raw.decode("utf-8", "replace")
@@ -185,8 +242,8 @@ def encode_pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
     def run(batches):
         enc = encoder_of(model_path, dropout, seed, variants)
-        for b in batches:
-            got = [enc.encode(t.decode(), d) for d, t in zip(ids(b, id_col), texts(b, text_col), strict=True)]
+        for b in (x for whole in batches for x in cut_batch(whole)):
+            got = enc.encode_batch([t.decode() for t in texts(b, text_col)], ids(b, id_col))
             ends = np.concatenate([[0], np.cumsum([len(g) for g in got])]).astype(np.int32)
             flat = np.concatenate([np.zeros(0, np.uint16), *got]).astype(np.int32)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))], names=[id_col, text_col, "pieces"])
@@ -200,9 +257,10 @@ def decode_pieces(encoded: DataFrame, pieces_col: str = "pieces", model_path: st
 
     def run(batches):
         p = pieces_of(model_path)
-        for b in batches:
-            col = b.column(b.schema.get_field_index(pieces_col))
-            out = [decode(p, x) if x else "" for x in col.to_pylist()]
+        for b in (x for whole in batches for x in cut_batch(whole)):
+            col = b.column(b.schema.get_field_index(pieces_col)).fill_null([])
+            flat, ends = col.flatten().to_numpy(zero_copy_only=False), np.concatenate([[0], np.cumsum(col.value_lengths().to_numpy(zero_copy_only=False))])
+            out = [decode(p, flat[a:z].tolist()) for a, z in zip(ends[:-1], ends[1:], strict=True)]
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(out, pa.string())], names=[*b.schema.names, "decoded"])
 
     ready(encoded.sparkSession)
