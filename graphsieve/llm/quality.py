@@ -30,6 +30,8 @@ LIMIT, CONSISTENCY = 25.745, 2.48
 LEAST_ROWS = 100
 BINS_PER_E = 64
 BROADCAST_GROUPS = 100_000
+#: Width of the bins that the start is taken from.
+COARSE = 256
 
 
 def words_of(text: Column) -> Column:
@@ -145,8 +147,8 @@ def by_group(df: DataFrame, side: DataFrame, on: str, groups: int, how: str = "i
 
 
 def start(vectors: DataFrame) -> DataFrame:
-    """Median and spread of each statistic and group from histograms of the statistics, as a diagonal estimate."""
-    long = vectors.select("g", F.posexplode(F.array(*STATS)).alias("s", "x"))
+    """Median and spread of each statistic and group from coarse histograms of the statistics, as a diagonal estimate."""
+    long = vectors.select("g", F.posexplode(F.array(*(F.floor(F.col(s) / COARSE) * COARSE for s in STATS))).alias("s", "x"))
     counted = long.groupBy("g", "s", "x").agg(F.count(F.lit(1)).alias("n"))
     order = Window.partitionBy("g", "s").orderBy("x")
     ranked = counted.withColumns({"to": F.sum("n").over(order), "all": F.sum("n").over(Window.partitionBy("g", "s"))})
@@ -234,7 +236,7 @@ def oracle() -> str:
     ]
     parts = []
     for i, s in enumerate(STATS):
-        q = [f"quantile_disc({s}, {x})" for x in (0.25, 0.5, 0.75)]
+        q = [f"quantile_disc(CAST(floor({s} / {float(COARSE)}) * {COARSE} AS BIGINT), {x})" for x in (0.25, 0.5, 0.75)]
         parts += [f"{q[1]} / {float(SCALE)} AS u{i}", f"sqrt(pow(({q[2]} - {q[0]}) / {1.349 * SCALE}, 2) + {FLOORS[i]}) AS l{i}{i}"]
     parts += [f"0.0 AS l{i}{j}" for i, j in tri if i != j]
     ctes.append(f"p0 AS (SELECT g, {', '.join(parts)} FROM v GROUP BY g)")
