@@ -8,9 +8,13 @@ from pyspark.sql.streaming import StreamingQuery
 
 
 def event_stream(spark: SparkSession, path: str, late: str = "10 minutes", files_per_trigger: int = 1) -> DataFrame:
-    """Events with a watermark; times without a zone are read in the session's zone."""
+    """Events with a watermark; times without a zone are read in the session's zone.  path: a folder of files, or one file."""
     schema = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
-    raw = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
+    raw = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger)
+    folder, _, name = spark.read.schema(schema).parquet(path).inputFiles()[0].rpartition("/")
+    if name == path.rstrip("/").rpartition("/")[2]:  # a stream reads folders: the file's, and of it this file
+        raw, path = raw.option("pathGlobFilter", name), folder
+    raw = raw.parquet(path)
     return raw.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late)
 
 

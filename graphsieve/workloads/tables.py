@@ -5,12 +5,12 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from graphsieve.functions.conditions import attr, kw, path
-from graphsieve.functions.scratch import settle
-from graphsieve.operators.combine import within_chain, normalised
+from graphsieve.functions.scratch import new_path
+from graphsieve.operators.combine import normalised, within_chain
 from graphsieve.operators.flow import SeededFlow, global_flow, max_normalised
 from graphsieve.operators.local import IRScore
 from graphsieve.plans.chain import chain, keep, rank
-from graphsieve.streaming.ingest import counts_at, event_stream, incremental_counts
+from graphsieve.streaming.ingest import counts_at, deduplicated, event_stream, incremental_counts, run_to_memory, tumbling_edges
 from graphsieve.workloads.common import dialogue_graph, DIGITS, document_graph, listing, session_graph, vector_graph, web_graph
 
 
@@ -69,15 +69,25 @@ def doc_quality(spark, d):
 
 def incremental(spark, d):
     """User-kind edge counts from a stream, after all batches."""
-    base = settle(spark.range(1)).inputFiles()[0].rpartition("/")[0]  # a fresh folder in the shared scratch space
-    root = base[5:] if base.startswith("file:") else base
-    # the stream reads a folder: the table's single file or folder
-    path_ = f"{d}/events.parquet"
-    q = incremental_counts(event_stream(spark, path_), f"{root}/edges", f"{root}/progress")
-    q.awaitTermination()
+    root = new_path(spark)
+    incremental_counts(event_stream(spark, f"{d}/events.parquet"), f"{root}/edges", f"{root}/progress").awaitTermination()
     return counts_at(spark, f"{root}/edges")
 
 
+def streamed_hours(spark, d):
+    """Hourly counts by user and kind from a stream with a watermark, as they stand when the input has ended."""
+    root = new_path(spark)
+    out = run_to_memory(tumbling_edges(event_stream(spark, f"{d}/events.parquet", "1 day")), f"hours_{root[-8:]}", f"{root}/progress", "complete")
+    return out.groupBy("event_type").agg(F.count(F.lit(1)).alias("cells"), F.sum("mult").alias("events"))
+
+
+def streamed_unique(spark, d):
+    """Events of a stream without repeated ids."""
+    root = new_path(spark)
+    out = run_to_memory(deduplicated(event_stream(spark, f"{d}/events.parquet", "1 day")), f"unique_{root[-8:]}", f"{root}/progress")
+    return out.groupBy("event_type").agg(F.count(F.lit(1)).alias("events"))
+
+
 def windows(spark, d):
     """Tumbling hours of events by kind."""
     e = spark.read.parquet(f"{d}/events.parquet")
@@ -122,6 +132,8 @@ QUERIES = {
     "session_flow_by_multiplicity": session_rank,
     "dialogue_mean_scores": mean_scores,
     "stream_incremental_edges": incremental,
+    "stream_tumbling_hours": streamed_hours,
+    "stream_deduplicated": streamed_unique,
     "events_tumbling_hours": windows,
     "events_user_sessions": user_sessions,
 }
@@ -137,6 +149,8 @@ ORACLES = {
     "graph_sessions_summary": "SELECT 'User' AS kind, count(DISTINCT user_id) AS n FROM events UNION ALL SELECT 'EventKind', count(DISTINCT event_type) FROM events UNION ALL SELECT k, (SELECT count(*) FROM (SELECT DISTINCT user_id, event_type FROM events)) FROM (SELECT unnest(['does', 'done_by']) AS k)",
     "graph_dialogues_summary": "WITH t AS (SELECT DISTINCT conv_id, turn FROM conversations) SELECT 'Conversation' AS kind, count(DISTINCT conv_id) AS n FROM t UNION ALL SELECT k, (SELECT count(*) FROM t) FROM (SELECT unnest(['Turn', 'has_turn', 'in']) AS k) UNION ALL SELECT 'next_turn', (SELECT count(*) FROM t a JOIN t b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1)",
     "stream_incremental_edges": "SELECT user_id, event_type, count(*) AS mult FROM events GROUP BY 1, 2",
+    "stream_tumbling_hours": "SELECT event_type, count(*) AS cells, CAST(sum(n) AS BIGINT) AS events FROM (SELECT event_type, user_id, date_trunc('hour', ts) AS h, count(*) AS n FROM events GROUP BY ALL) GROUP BY 1",
+    "stream_deduplicated": "SELECT event_type, count(DISTINCT event_id) AS events FROM events GROUP BY 1",
     "events_tumbling_hours": "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H') AS hour, event_type, count(*) AS n FROM events GROUP BY 1, 2",
     "events_user_sessions": "SELECT user_id, CAST(sum(new) AS BIGINT) AS sessions, count(*) AS events FROM (SELECT user_id, CASE WHEN coalesce(ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) > INTERVAL 30 MINUTE, TRUE) THEN 1 ELSE 0 END AS new FROM events) GROUP BY 1",
 }
