@@ -169,7 +169,7 @@ class Attribute:
     value: object
 
     def holds(self, c: Column) -> Column:
-        """The comparison; a null value satisfies none of them."""
+        """The comparison, for use in a filter: a null value satisfies none of them, and nothing hides it from the scan."""
         v = self.value
         tests = {
             "=": lambda: c == v,
@@ -183,7 +183,7 @@ class Attribute:
             "~": lambda: c.like(like_of(v)),
             "!~": lambda: ~c.like(like_of(v)),
         }
-        return F.coalesce(tests[self.sign](), F.lit(False))
+        return tests[self.sign]()
 
 
 def like_of(wild: str) -> str:
