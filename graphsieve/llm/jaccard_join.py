@@ -61,23 +61,23 @@ class Threshold:
         return 100 * common >= self.t * (a + b - common)
 
 
+class WordHashes(dict):
+    def __missing__(self, word: bytes) -> int:
+        h = self[word] = xxhash.xxh3_64_intdigest(word)
+        return h
+
+
 class Shingler:
     """Sorted distinct shingle hashes of texts; word hashes are kept while a batch lasts."""
 
     def __init__(self, words: int):
-        self.k, self.known = words, {}
+        self.k, self.known = words, WordHashes()
 
     def of(self, text: bytes) -> np.ndarray:
         w = text.translate(LOWER).split()
         if not w:
             return np.zeros(0, np.uint64)
-        known = self.known
-        h = np.empty(len(w), np.uint64)
-        for i, x in enumerate(w):
-            v = known.get(x)
-            if v is None:
-                v = known[x] = xxhash.xxh3_64_intdigest(x)
-            h[i] = v
+        h = np.fromiter(map(self.known.__getitem__, w), np.uint64, len(w))
         n = len(h) - self.k + 1
         if n < 1:
             return mix(np.array([xxhash.xxh3_64_intdigest(h.tobytes(), seed=len(h))], np.uint64))
@@ -88,7 +88,7 @@ class Shingler:
 
     def fresh(self) -> None:
         if len(self.known) > 500_000:
-            self.known = {}
+            self.known = WordHashes()
 
 
 def signature(s: np.ndarray) -> int:
@@ -105,12 +105,18 @@ def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def keyed(h: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
     """A shingle's part and what it is known by there; equal keys of different shingles only cost time."""
-    return (h % np.uint64(width)).astype(np.int64), (h // np.uint64(width)) & np.uint64((1 << KEY_BITS) - 1)
+    low = np.uint64(64 - KEY_BITS)
+    return ((h & np.uint64((1 << (64 - KEY_BITS)) - 1)) % np.uint64(width)).astype(np.uint16 if width <= 1 << 16 else np.int64), h >> low
+
+
+def named(h: np.ndarray, width: int) -> np.ndarray:
+    parts, keys = keyed(h, width)
+    return keys * np.uint64(width) + parts
 
 
 def chunked(parts: np.ndarray, columns: list[np.ndarray], width: int) -> list[tuple[int, bytes]]:
-    """One compressed chunk for each part; columns[0] rises within it and is kept as steps."""
-    order = np.lexsort((columns[0], parts))
+    """One compressed chunk for each part; columns[0] must rise, and is kept as steps."""
+    order = np.argsort(parts, kind="stable")
     columns, edges = [c[order] for c in columns], np.searchsorted(parts[order], np.arange(width + 1))
     return [(p, deflate(np.diff(columns[0][a:z], prepend=np.uint64(0)), *(c[a:z] for c in columns[1:]))) for p, (a, z) in enumerate(zip(edges[:-1], edges[1:], strict=True)) if z > a]
 
@@ -192,18 +198,33 @@ def indexed(docs: DataFrame, k: int, limit: Threshold, width: int, table) -> Dat
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingles, (names, classes) = Shingler(k), table.value
         seen: set[int] = set()
+
+        def classes_of(sets: list[np.ndarray]) -> list[np.ndarray]:
+            """The frequency class of each element, looked up for a batch at once."""
+            if not sets:
+                return []
+            name = named(np.concatenate(sets), width)
+            cls = np.zeros(len(name), np.uint8)
+            if len(names):
+                at = np.minimum(np.searchsorted(names, name), len(names) - 1)
+                hit = names[at] == name
+                cls[hit] = classes[at[hit]]
+            return np.split(cls, np.cumsum([len(s) for s in sets])[:-1])
+
         entries: list[list[np.ndarray]] = []
         size = 0
 
         def flush() -> pa.RecordBatch:
             h, sig, n, pos = (np.concatenate([e[i] for e in entries]) for i in range(4))
+            up = np.argsort(h)
+            h, sig, n, pos = h[up], sig[up], n[up], pos[up]
             parts, keys = keyed(h, width)
             got = chunked(parts, [keys, sig, n, pos], width)
             none = [None] * len(got)
             return rows(fields, [none, none, none, [p for p, _ in got], [c for _, c in got]])
 
         for b in cut(batches):
-            sizes, sigs = [], []
+            sizes, sigs, kept = [], [], []
             for t in texts(b):
                 s = shingles.of(t)
                 g = signature(s) if len(s) else None
@@ -212,14 +233,10 @@ def indexed(docs: DataFrame, k: int, limit: Threshold, width: int, table) -> Dat
                 if g is None or g in seen:
                     continue
                 seen.add(g)
-                name = ((s // np.uint64(width)) & np.uint64((1 << KEY_BITS) - 1)) * np.uint64(width) + s % np.uint64(width)
-                cls = np.zeros(len(s), np.uint8)
-                if len(names):
-                    at = np.minimum(np.searchsorted(names, name), len(names) - 1)
-                    hit = names[at] == name
-                    cls[hit] = classes[at[hit]]
-                # ties of class and name (different shingles of one name) fall by hash, as in every other set
-                prefix = np.lexsort((s, name, cls))[: limit.prefix(len(s))]
+                kept.append((s, g))
+            for (s, g), cls in zip(kept, classes_of([s for s, _ in kept]), strict=True):
+                # s rises, so a stable sort by class gives (class, hash)
+                prefix = np.argsort(cls, kind="stable")[: limit.prefix(len(s))] if cls.any() else np.arange(limit.prefix(len(s)))
                 p = len(prefix)
                 entries.append([s[prefix], np.full(p, g, np.int64), np.full(p, len(s), np.uint32), np.arange(p, dtype=np.uint32)])
                 size += p
