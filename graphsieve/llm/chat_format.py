@@ -1,10 +1,10 @@
 """Chat formatting: roles of transcript lines by a hidden Markov model, then canonical turns.
 
-A transcript is lines in order.  Each line shows a speaker marker or none and a few features of its text; the roles
-behind them follow a Markov chain.  Counts of roles, transitions and features over all labelled lines give the model.
-Viterbi recovers the roles.  A transcript may hold a third of all lines, so it is cut into chunks of bounded length:
-a chunk alone gives the best score of every pair of entry and exit role (a small max-plus matrix); the matrices of a
-transcript, combined in order, fix the roles at the chunks' edges; each chunk is then decoded between its edges.  The
+A transcript is lines in order.  Each line shows a speaker marker or none and a few features of its text; behind them
+a state, a role and whether its turn begins or goes on, follows a Markov chain.  Counts of states, transitions and
+features over all labelled lines give the model.  Viterbi recovers the states.  A transcript may hold a third of all lines, so it is cut into chunks of bounded length:
+a chunk alone gives the best score of every pair of entry and exit state (a small max-plus matrix); the matrices of a
+transcript, combined in order, fix the states at the chunks' edges; each chunk is then decoded between its edges.  The
 result is the best path of the whole transcript.
 """
 
@@ -21,6 +21,8 @@ from pyspark.sql import functions as F
 from graphsieve.llm.common import ready, stored
 
 ROLES = ("system", "user", "assistant")
+#: State 2 r: a turn of role r begins; state 2 r + 1: it goes on.
+STATES = 2 * len(ROLES)
 #: How speakers are marked at the start of a line.
 MARKERS = {"system": ("system", "instructions"), "user": ("user", "human", "q"), "assistant": ("assistant", "ai", "bot", "a")}
 CHUNK = 1024
@@ -63,29 +65,33 @@ def feature_columns(line: Column) -> list[Column]:
 
 
 class Model:
-    """Log probabilities from counts, one added to each."""
+    """Log probabilities by state from counts, one added to each; what a turn's form rules out stays all but impossible."""
 
     def __init__(self, start: np.ndarray, step: np.ndarray, mark: np.ndarray, length: np.ndarray, question: np.ndarray):
         log = lambda c: np.log((c + 1) / (c + 1).sum(axis=-1, keepdims=True))
+        begins = np.arange(STATES) % 2 == 0
+        same = np.arange(STATES)[:, None] // 2 == np.arange(STATES)[None, :] // 2
+        start = np.where(begins, start, start - 1 + 1e-9)
+        step = np.where(begins[None, :] | same, step, step - 1 + 1e-9)  # a turn goes on only in its own role
         self.start, self.step, self.mark, self.length, self.question = log(start), log(step), log(mark), log(length), log(question)
 
     def emit(self, mark: np.ndarray, length: np.ndarray, question: np.ndarray) -> np.ndarray:
-        """A row of role scores for each line."""
+        """A row of state scores for each line."""
         return (self.mark[:, mark] + self.length[:, length] + self.question[:, question]).T
 
     def matrix(self, emit: np.ndarray) -> np.ndarray:
-        """Best score of a chunk's lines from the role before them (row) to the role of the last (column)."""
-        best = np.zeros((len(ROLES), len(ROLES)))
-        best[~np.eye(len(ROLES), dtype=bool)] = -math.inf
+        """Best score of a chunk's lines from the state before them (row) to the state of the last (column)."""
+        best = np.zeros((STATES, STATES))
+        best[~np.eye(STATES, dtype=bool)] = -math.inf
         for e in emit:
             best = (best[:, :, None] + self.step[None]).max(axis=1) + e
         return best
 
     def decode(self, emit: np.ndarray, before: int | None, last: int | None) -> np.ndarray:
-        """Best roles of the lines; before and last fix the role before them and that of the last, where given.  Ties go to the role first in ROLES."""
+        """Best states of the lines; before and last fix the state before them and that of the last, where given.  Ties go to the first state."""
         n = len(emit)
         score = (self.start if before is None else self.step[before]) + emit[0]
-        back = np.zeros((n, len(ROLES)), np.int8)
+        back = np.zeros((n, STATES), np.int8)
         for i in range(1, n):
             ways = score[:, None] + self.step
             back[i] = ways.argmax(axis=0)
@@ -98,7 +104,7 @@ class Model:
 
 
 def edge_roles(model: Model, first: np.ndarray, rest: list[np.ndarray]) -> list[int]:
-    """The last role of each chunk on the best path: first has the scores of the first chunk's last role, rest the later chunks' matrices."""
+    """The last state of each chunk on the best path: first has the scores of the first chunk's last state, rest the later chunks' matrices."""
     score, backs = first, []
     for m in rest:
         ways = score[:, None] + m
@@ -129,29 +135,29 @@ def transcript_lines(turns: DataFrame, seed: int = 7) -> DataFrame:
 
 
 def fit(lines: DataFrame) -> Model:
-    """Counts over all labelled lines; what comes to the driver is one row for each combination of roles and features.
+    """Counts over all labelled lines; what comes to the driver is one row for each combination of states and features.
 
     Transitions need the line before: within a turn it is known without any order of rows; between turns the last
     role of one turn and the first of the next are met by turn number, so no transcript is sorted.
     """
     known = lines.filter(F.col("role").isin(*ROLES)).select("conv_id", "turn", "line_no", "role", *feature_columns(F.col("line")))
-    at = F.array_position(F.array(*map(F.lit, ROLES)), F.col("role")).cast("int") - 1
-    counts = known.groupBy(at.alias("role"), (F.col("line_no") == 0).alias("first"), "mark", "length", "question").agg(F.count(F.lit(1)).alias("n")).collect()
-    turns = known.filter("line_no = 0").groupBy("conv_id", "turn").agg(F.max(at).alias("role"))
-    after = turns.alias("x").join(turns.select("conv_id", (F.col("turn") - 1).alias("turn"), F.col("role").alias("next")).alias("y"), ["conv_id", "turn"], "left").groupBy("role", "next").agg(F.count(F.lit(1)).alias("n"), F.count_if(F.col("turn") == 0).alias("opening")).collect()
-    k = len(ROLES)
-    start, step = np.zeros(k), np.zeros((k, k))
-    mark, length, question = np.zeros((k, N_MARK)), np.zeros((k, N_LENGTH)), np.zeros((k, 2))
+    at = (F.array_position(F.array(*map(F.lit, ROLES)), F.col("role")).cast("int") - 1).alias("role")
+    goes_on = (F.col("line_no") > 0).cast("int")
+    counts = known.groupBy((2 * at + goes_on).alias("state"), (F.col("line_no") > 1).alias("third"), "mark", "length", "question").agg(F.count(F.lit(1)).alias("n")).collect()
+    turns = known.groupBy("conv_id", "turn").agg(F.max(at).alias("role"), F.least(F.lit(1), F.max("line_no")).alias("long"))
+    after = turns.alias("x").join(turns.select("conv_id", (F.col("turn") - 1).alias("turn"), F.col("role").alias("next")).alias("y"), ["conv_id", "turn"], "left").groupBy("role", "long", "next").agg(F.count(F.lit(1)).alias("n"), F.count_if(F.col("turn") == 0).alias("opening")).collect()
+    start, step = np.zeros(STATES), np.zeros((STATES, STATES))
+    mark, length, question = np.zeros((STATES, N_MARK)), np.zeros((STATES, N_LENGTH)), np.zeros((STATES, 2))
     for r in counts:
-        mark[r["role"], r["mark"]] += r["n"]
-        length[r["role"], r["length"]] += r["n"]
-        question[r["role"], r["question"]] += r["n"]
-        if not r["first"]:
-            step[r["role"], r["role"]] += r["n"]
+        mark[r["state"], r["mark"]] += r["n"]
+        length[r["state"], r["length"]] += r["n"]
+        question[r["state"], r["question"]] += r["n"]
+        if r["state"] % 2:  # it came from the line before: a second line from the beginning, others from one that went on
+            step[r["state"] - (not r["third"]), r["state"]] += r["n"]
     for r in after:
-        start[r["role"]] += r["opening"]
+        start[2 * r["role"]] += r["opening"]
         if r["next"] is not None:
-            step[r["role"], r["next"]] += r["n"]
+            step[2 * r["role"] + r["long"], 2 * r["next"]] += r["n"]
     return Model(start, step, mark, length, question)
 
 
@@ -173,9 +179,10 @@ def chunked(lines: DataFrame, size: int = CHUNK) -> DataFrame:
 def parse_transcripts(lines: DataFrame, model: Model, size: int = CHUNK) -> DataFrame:
     """Recovered turns of transcripts: conv_id, chunk, turn_no, role, n_lines, n_right, continued, rendered.
 
-    A turn is a run of lines of one role that a speaker marker or another role ends.  `rendered` is its canonical
-    form without the marker; a turn that goes on from the chunk before is `continued` and has no opening of its own,
-    one that may go on has no closing, so the pieces of a conversation in order are its canonical transcript.
+    A turn is a line where the model lets one begin and those that go on.  `rendered` is its canonical
+    form without the marker; a turn that goes on from the chunk before is `continued` and has no opening of its own, and
+    the last turn of a chunk is closed by the next chunk, so the pieces of a conversation in order are its canonical
+    transcript.
     n_right counts lines whose role column (if known) agrees; it is no input of the parse.  Null ids form one
     conversation, null turns come first, null lines are empty; equal rows are lines each.
     """
@@ -199,7 +206,7 @@ def parse_transcripts(lines: DataFrame, model: Model, size: int = CHUNK) -> Data
         return pd.DataFrame({"_conv": [g["_conv"].iloc[0]], "chunk": [g["chunk"].iloc[0]], "opening": [opening.tolist()], "best": [m.matrix(e).ravel().tolist()]})
 
     def edges(g: pd.DataFrame) -> pd.DataFrame:
-        g, k = g.sort_values("chunk"), len(ROLES)
+        g, k = g.sort_values("chunk"), STATES
         last = edge_roles(model_.value, np.array(g["opening"].iloc[0]), [np.array(x).reshape(k, k) for x in g["best"].iloc[1:]])
         return pd.DataFrame({"_conv": g["_conv"], "chunk": g["chunk"], "before": [-1, *last[:-1]], "last": last, "more": [True] * (len(g) - 1) + [False]})
 
@@ -207,17 +214,16 @@ def parse_transcripts(lines: DataFrame, model: Model, size: int = CHUNK) -> Data
         g = g.sort_values(order, kind="stable")
         before, last, more = (g[c].iloc[0] for c in ("before", "last", "more"))
         before, last = (None if pd.isna(v) or v < 0 else int(v) for v in (before, last))
-        roles = model_.value.decode(emitted(g), before, last)
-        marks, true = g["mark"].to_numpy(), g["role"].to_numpy()
-        new = np.ones(len(g), bool)
-        new[1:] = (roles[1:] != roles[:-1]) | (marks[1:] > 0)
-        new[0] = before is None or roles[0] != before or marks[0] > 0
+        states = model_.value.decode(emitted(g), before, last)
+        roles, marks, true = states // 2, g["mark"].to_numpy(), g["role"].to_numpy()
+        new = states % 2 == 0
+        new[0] |= before is None
         at = np.flatnonzero(np.concatenate([[True], new[1:], [True]]))
         found, out = g["line"].tolist(), []
         for i, (a, z) in enumerate(zip(at[:-1], at[1:], strict=True)):
             whole = [MARK_RE.sub("", x) if mk else x for x, mk in zip(found[a:z], marks[a:z], strict=True)]
             role, goes_on = ROLES[roles[a]], bool(more) and z == len(g)
-            out.append((i, role, z - a, int(sum(t == role for t in true[a:z])), not new[a], (OPEN.format(role) if new[a] else "\n") + "\n".join(whole) + ("" if goes_on else CLOSE)))
+            out.append((i, role, z - a, int(sum(t == role for t in true[a:z])), not new[a], (CLOSE if a == 0 and new[0] and before is not None else "") + (OPEN.format(role) if new[a] else "\n") + "\n".join(whole) + ("" if goes_on else CLOSE)))
         got = pd.DataFrame(out, columns=["turn_no", "role", "n_lines", "n_right", "continued", "rendered"])
         got.insert(0, "chunk", int(g["chunk"].iloc[0]))
         got.insert(0, "conv_id", int(g["_conv"].iloc[0]))
