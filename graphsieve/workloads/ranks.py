@@ -231,6 +231,16 @@ _SAMPLED = f"""{_LAYERS}, s0 AS ({_RED_SEED}), runs AS (SELECT unnest(range(1, {
  c2 AS MATERIALIZED (SELECT sample, dst AS node_id, sum(w) AS raw FROM v1 JOIN l2 ON src = v1.node_id GROUP BY 1, 2),
  v2 AS MATERIALIZED (SELECT sample, node_id FROM c2 WHERE {_U.format(2)} < least(1.0, raw))"""
 
+_EDGE_U = f"CAST(('0x' || substr(md5('{SEED}|{{}}|' || src || '|' || dst), 1, 8)) AS BIGINT) / 4294967296.0"
+_PRUNED = (
+    sql_layered(_RED_SEED)
+    + f""", best AS (SELECT node_id FROM y2 ORDER BY round(score, 9) DESC, node_id LIMIT 20), k2 AS (SELECT * FROM l2 WHERE dst IN (SELECT node_id FROM best)), k1 AS (SELECT * FROM l1 WHERE dst IN (SELECT src FROM k2)), runs AS (SELECT unnest(range(1, {SAMPLES + 1})) AS sample),
+ v0 AS MATERIALIZED (SELECT sample, node_id FROM s0, runs WHERE node_id IN (SELECT src FROM k1) AND {_U.format(0)} < least(1.0, weight * {SCALE})),
+ c1 AS MATERIALIZED (SELECT sample, dst AS node_id, sum(w) AS raw FROM v0 JOIN k1 ON src = v0.node_id GROUP BY 1, 2),
+ v1 AS MATERIALIZED (SELECT sample, node_id FROM c1 WHERE {_U.format(1)} < least(1.0, raw)),
+ c2 AS MATERIALIZED (SELECT sample, dst AS node_id, sum(w) AS raw FROM v1 JOIN k2 ON src = v1.node_id GROUP BY 1, 2)"""
+)
+
 
 def sql_with(ctes: str, select: str) -> str:
     return f"WITH {oracle_ctes()}, {ctes} {select}"
@@ -272,4 +282,6 @@ ORACLES = {
     "bounded_flow_radius_1": sql_radius(1),
     "bounded_flow_radius_2": sql_radius(2),
     "authority_index_linear_mix": sql_listing(sql_flow(_RED, name="a") + ", " + sql_flow(sql_even(sql_has("widget")), name="b") + f", ix AS (SELECT node_id, 2 * score AS s FROM ({sql_over_max(f'a{ROUNDS}')}) WHERE score > 0.01 UNION ALL SELECT node_id, score FROM ({sql_over_max(f'b{ROUNDS}')}) WHERE score > 0.01)", "SELECT node_id, sum(s) AS score FROM ix GROUP BY node_id"),
+    "edge_sampling_ablation": sql_listing(sql_layered(_RED_SEED) + ", g1 AS (SELECT * FROM l1 WHERE " + _EDGE_U.format(0) + " < 0.25), g2 AS (SELECT * FROM l2 WHERE " + _EDGE_U.format(1) + " < 0.25), z1 AS (SELECT dst AS node_id, sum(weight * w) AS score FROM s0 JOIN g1 ON src = s0.node_id GROUP BY 1)", "SELECT dst AS node_id, sum(score * w) / 0.0625 AS score FROM z1 JOIN g2 ON src = z1.node_id GROUP BY 1", None),
+    "sampled_flow_pruned_to_golden": sql_listing(_PRUNED, f"SELECT node_id, sum(least(1.0, raw)) / {SAMPLES * SCALE} AS score FROM c2 GROUP BY node_id", None),
 }

@@ -153,4 +153,17 @@ ORACLES = {
     "stream_deduplicated": "SELECT event_type, count(DISTINCT event_id) AS events FROM events GROUP BY 1",
     "events_tumbling_hours": "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H') AS hour, event_type, count(*) AS n FROM events GROUP BY 1, 2",
     "events_user_sessions": "SELECT user_id, CAST(sum(new) AS BIGINT) AS sessions, count(*) AS events FROM (SELECT user_id, CASE WHEN coalesce(ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) > INTERVAL 30 MINUTE, TRUE) THEN 1 ELSE 0 END AS new FROM events) GROUP BY 1",
+    "document_rank_then_keep": """WITH w AS (SELECT doc_id, unnest(regexp_extract_all(lower(text), '\\p{L}+')) AS term FROM documents), t AS (SELECT doc_id, term, count(*) AS tf FROM w GROUP BY ALL), len AS (SELECT doc_id, sum(tf) AS len FROM t GROUP BY 1),
+      sz AS (SELECT count(*) AS docs, avg(len) AS mean_len FROM len), dfs AS (SELECT count(*) AS df FROM t WHERE term = 'that'),
+      ir AS (SELECT doc_id, ln(1 + (docs - df + 0.5) / (df + 0.5)) * tf * 2.2 / (tf + 1.2 * (0.25 + 0.75 * len / mean_len)) AS s FROM t JOIN len USING (doc_id), sz, dfs WHERE term = 'that'),
+      nm AS (SELECT doc_id, s / max(s) OVER () AS s FROM ir), k AS (SELECT DISTINCT doc_id FROM t WHERE term = 'with'), r AS (SELECT k.doc_id, coalesce(s, 1e-9) AS s FROM k LEFT JOIN nm USING (doc_id)),
+      f AS (SELECT doc_id, round(s / max(s) OVER (), 6) AS score FROM r ORDER BY score DESC, doc_id LIMIT 20)
+      SELECT 'Document' AS node_type, CAST(doc_id AS VARCHAR) AS natural_key, score FROM f""",
+    "session_flow_by_multiplicity": """WITH c AS (SELECT 'u' || user_id AS u, 'k' || event_type AS k, count(*) AS mult FROM events GROUP BY ALL), e AS (SELECT u AS src, k AS dst, 0.8 * mult / sum(mult) OVER (PARTITION BY u) AS w FROM c UNION ALL SELECT k, u, 0.8 * mult / sum(mult) OVER (PARTITION BY k) FROM c),
+      r0 AS (SELECT 'kerror' AS n, 1.0 AS s), """
+    + ", ".join(f"r{i + 1} AS (SELECT n, sum(s) AS s FROM (SELECT dst AS n, 0.85 * s * w AS s FROM r{i} JOIN e ON src = n UNION ALL SELECT 'kerror', 0.15) GROUP BY n)" for i in range(4))
+    + """, f AS (SELECT n, round(s / max(s) OVER (), 6) AS score FROM r4 ORDER BY score DESC, n LIMIT 20) SELECT CASE WHEN n[1] = 'u' THEN 'User' ELSE 'EventKind' END AS node_type, n[2:] AS natural_key, score FROM f""",
+    "graph_web_summary": """WITH l AS (SELECT DISTINCT page_id, unnest(regexp_extract_all(html, 'href="([^"#]+)', 1)) AS t FROM pages), h AS (SELECT page_id, regexp_extract(url, '^[a-z]+://([^/?#:]+)', 1) AS h FROM pages)
+      SELECT 'Page' AS kind, count(*) AS n FROM pages UNION ALL SELECT 'Host', count(DISTINCT h) FROM h WHERE h <> '' UNION ALL SELECT 'LinkTarget', count(DISTINCT t) FROM l
+      UNION ALL SELECT k, (SELECT count(*) FROM l) FROM (SELECT unnest(['links', 'linked_by']) AS k) UNION ALL SELECT k, (SELECT count(*) FROM h WHERE h <> '') FROM (SELECT unnest(['on_host', 'host_of']) AS k)""",
 }
