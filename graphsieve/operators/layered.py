@@ -40,6 +40,25 @@ def layered_flow(lg: LayeredGraph, seeds: DataFrame) -> DataFrame:
     return now
 
 
+def layered_flow_of_queries(lg: LayeredGraph, seeds: DataFrame) -> DataFrame:
+    """(query, node_id, score): the same for many queries in one job; seeds (query, node_id, weight) lie on the first layer."""
+    now = seeds.select("query", "node_id", F.col("weight").alias("score"))
+    for i in range(lg.depth - 1):
+        now = now.withColumnRenamed("node_id", "src").join(lg.edges.filter(F.col("layer") == i).drop("layer"), "src").groupBy("query", F.col("dst").alias("node_id")).agg(F.sum(F.col("score") * F.col("rate")).alias("score"))
+    return now
+
+
+def conjunctive_seeds(lg: LayeredGraph, g: RankedGraph, queries: dict[str, list[str]]) -> DataFrame:
+    """(query, node_id, weight): first-layer nodes that hold all words of a query, in one pass over the postings of all their words."""
+    spark = g.nodes.sparkSession
+    words = sorted({w for ws in queries.values() for w in ws})
+    held = g.postings.filter(F.col("term").isin(*words)).join(lg.first(), "node_id", "left_semi").groupBy("node_id").agg(F.collect_set("term").alias("have"))
+    asked = F.broadcast(spark.createDataFrame(list(queries.items()), "query string, want array<string>"))
+    hit = held.join(asked, F.size(F.array_except("want", "have")) == 0).select("query", "node_id")
+    total = hit.groupBy("query").agg(F.count(F.lit(1)).alias("_all"))
+    return hit.join(F.broadcast(total), "query").select("query", "node_id", (F.lit(1.0) / F.col("_all")).alias("weight"))
+
+
 def leading_to(lg: LayeredGraph, targets: DataFrame) -> LayeredGraph:
     """The part of a layered graph from which targets (node_id of the last layer) are reached."""
     ahead, parts, layers = targets.select("node_id"), [], []

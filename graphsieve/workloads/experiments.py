@@ -14,7 +14,7 @@ from graphsieve.operators.authority import build_authority_index
 from graphsieve.operators.bounded import bounded_flow
 from graphsieve.operators.flow import SeededFlow, global_flow, max_normalised, seeded_flow, seeds_of_terms
 from graphsieve.operators.keep import ids_with_keywords, keep_keywords, keep_path, keep_type
-from graphsieve.operators.layered import layer_seeds, layered_flow, sampled_flow
+from graphsieve.operators.layered import conjunctive_seeds, layer_seeds, layered_flow, layered_flow_of_queries, sampled_flow
 from graphsieve.operators.paths import unroll
 from graphsieve.plans.chain import chain, keep, rank
 from graphsieve.plans.physical import Catalogue, explain_chain
@@ -28,7 +28,7 @@ PATH_B = "Part/*/Customer"
 STEPS_I = (1, 2, 3, 5, 7)
 #: Twenty pairs of a keep word and a rank word for the document graph.
 WORDS_C = ("that", "with", "ther", "thon", "erth", "ered", "onnd", "reor", "aning", "tire", "atat")
-TEMPLATE_C = [(a, b) for i, a in enumerate(WORDS_C) for b in WORDS_C[i + 1 : i + 3]][:20]
+TEMPLATE_C = [(a, b) for i, a in enumerate(WORDS_C) for b in WORDS_C[i + 1 : i + 4]][:20]
 
 
 def template_a(spark, d):
@@ -111,6 +111,26 @@ def seed_sizes(spark, d):
     return reduce(DataFrame.unionByName, parts)
 
 
+def thirty_queries(spark, d):
+    """(query, seeds, targets, golden) of the thirty keyword filters after the path, by exact layered flow in one job."""
+    g = commerce_graph(spark, d)
+    lg = unroll(g, path("Part/Order/Customer"))
+    seeds = conjunctive_seeds(lg, g, {w: [x.strip() for x in w.split("&")] for w in TEMPLATE_B})
+    flow = layered_flow_of_queries(lg, seeds)
+    top = flow.groupBy("query").agg(F.max("score").alias("_hi"), F.count(F.lit(1)).alias("targets"))
+    good = flow.join(F.broadcast(top), "query").filter(F.round(F.col("score") / F.col("_hi"), 9) >= 0.7).groupBy("query").agg(F.count(F.lit(1)).alias("golden"))
+    return seeds.groupBy("query").agg(F.count(F.lit(1)).alias("seeds")).join(top.drop("_hi"), "query", "left").join(good, "query", "left")
+
+
+def twenty_pairs(spark, d):
+    """(keep, rank, kept, seeds): how many documents each keep word leaves, and in how many of them the rank word is."""
+    g = document_graph(spark, d)
+    have = g.postings.filter(F.col("term").isin(*WORDS_C)).groupBy("node_id").agg(F.collect_set("term").alias("have"))
+    asked = F.broadcast(spark.createDataFrame(TEMPLATE_C, "keep string, rank string"))
+    both = have.join(asked, F.array_contains("have", F.col("keep")))
+    return both.groupBy("keep", "rank").agg(F.count(F.lit(1)).alias("kept"), F.count_if(F.array_contains("have", F.col("rank"))).alias("seeds"))
+
+
 def radius_rows(g: RankedGraph, word: str, max_radius: int | None, k: int, label: str) -> DataFrame:
     """(query, radius, nodes, edges, rounds, rho): rho against the exact flow on the whole graph left by the keep filter."""
     spark = g.nodes.sparkSession
@@ -187,6 +207,8 @@ QUERIES = {
     "measure_golden_targets": golden_of("anvil"),
     "measure_selectivity_and_seeds": template_b_sizes,
     "measure_seed_sizes": seed_sizes,
+    "experiment_template_b_thirty": thirty_queries,
+    "experiment_template_c_twenty": twenty_pairs,
     "experiment_radius_commerce": radius_quality,
     "experiment_radius_documents": radius_documents,
     "baseline_fixed_final_rank": fixed_final_rank,
@@ -219,4 +241,10 @@ ORACLES = {
     "baseline_fixed_final_rank": sql_listing(sql_flow(sql_even("SELECT node_id FROM n")) + f", norm AS ({sql_over_max(f'r{ROUNDS}')})", f"SELECT * FROM norm WHERE node_id IN (({sql_has('red')}) INTERSECT ({sql_has('widget')}))", 20),
     "baseline_keep_only": sql_listing("", f"SELECT node_id, 1.0 AS score FROM n WHERE node_type = 'Part' AND node_id IN (({sql_has('red')}) INTERSECT ({sql_has('widget')}))", None),
     "rewrites_agree": "SELECT unnest(['commute_keeps', 'repeat_keep', 'commute_ranks_sum', 'negated']) AS rule, CAST(0 AS BIGINT) AS differing",
+    "experiment_template_b_thirty": sql_with(
+        sql_layered(sql_even("SELECT node_id FROM lp"))
+        + f", q AS (SELECT unnest({TEMPLATE_B!r}) AS query), want AS (SELECT query, unnest(string_split(query, ' & ')) AS term FROM q), hit AS (SELECT w.query, p.node_id FROM want w JOIN p USING (term) WHERE node_id IN (SELECT node_id FROM lp) GROUP BY 1, 2 HAVING count(*) = (SELECT count(*) FROM want x WHERE x.query = w.query)), sw AS (SELECT query, node_id, 1.0 / count(*) OVER (PARTITION BY query) AS weight FROM hit), a1 AS (SELECT query, dst, sum(weight * w) AS s FROM sw JOIN l1 ON src = node_id GROUP BY 1, 2), a2 AS (SELECT query, l2.dst, sum(s * w) AS s FROM a1 JOIN l2 ON src = a1.dst GROUP BY 1, 2), t AS (SELECT query, count(*) AS targets, count(*) FILTER (WHERE round(s / hi, 9) >= 0.7) AS golden FROM (SELECT *, max(s) OVER (PARTITION BY query) AS hi FROM a2) GROUP BY 1)",
+        "SELECT s.query, seeds, targets, golden FROM (SELECT query, count(*) AS seeds FROM sw GROUP BY 1) s LEFT JOIN t ON t.query = s.query",
+    ),
+    "experiment_template_c_twenty": f"WITH t AS (SELECT DISTINCT doc_id, unnest(regexp_extract_all(lower(text), '\\p{{L}}+')) AS term FROM documents), q AS (SELECT unnest({[a for a, _ in TEMPLATE_C]!r}) AS keep, unnest({[b for _, b in TEMPLATE_C]!r}) AS rank) SELECT keep, rank, count(*) AS kept, count(b.doc_id) AS seeds FROM q JOIN t a ON a.term = q.keep LEFT JOIN t b ON b.term = q.rank AND b.doc_id = a.doc_id GROUP BY 1, 2",
 }
