@@ -23,7 +23,7 @@ SCALE = 4096
 STATS = ("s_length", "s_word", "s_symbol", "s_line", "s_repeat")
 D = len(STATS)
 #: Added to each variance: statistics that hardly vary in the half must not make every other row an outlier.
-FLOORS = (0.5**2, 0.5**2, 0.25**2, 0.5**2, 0.5**2)
+FLOORS = (1.0**2, 0.5**2, 0.25**2, 0.5**2, 0.5**2)
 STEPS = 3
 #: The 0.9999 quantile of chi-squared with five degrees of freedom, and what the half's covariance is short of by for normal data.
 LIMIT, CONSISTENCY = 25.745, 2.48
