@@ -9,7 +9,9 @@ grows with the square of a pre-token's length.  Only such texts go through the l
 from __future__ import annotations
 
 import base64
+import json
 import os
+from functools import cached_property
 
 import numpy as np
 from graphsieve import _tokenizer_assets
@@ -26,17 +28,25 @@ class ByteBpe:
 
     def __init__(self, json_path: str | None = None, ranks_path: str | None = None):
         import tiktoken
-        from tokenizers import Tokenizer
 
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        self.library = Tokenizer.from_file(json_path or _tokenizer_assets.path("byte_bpe_50k.json"))
+        self.json_path = json_path or _tokenizer_assets.path("byte_bpe_50k.json")
         with open(ranks_path or _tokenizer_assets.path("byte_bpe_50k.tiktoken"), "rb") as f:
-            self.ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
-        self.fast = tiktoken.Encoding("byte_bpe_50k", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=self.ranks, special_tokens={})
-        self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
+            ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
+        self.fast = tiktoken.Encoding("byte_bpe_50k", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+        self.fast._mergeable_ranks = {}  # the encoder has its own copy
+        with open(self.json_path, encoding="utf-8") as f:
+            self.special = [t["content"] for t in json.load(f)["added_tokens"]]
         self.split = regex.compile(_tokenizer_assets.PATTERN).findall
         self.unsafe = regex.compile(f"[^\\x00-{chr(SAFE_BELOW - 1)}\\u2010-\\u203a\\u20ac\\u3041-\\u3096\\u30a1-\\u30fa\\u4e00-\\u9fa5\\uac00-\\ud7a3\\U0001f300-\\U0001f5ff\\U0001f600-\\U0001f64f]").search
 
+    @cached_property
+    def library(self):
+        """Loaded only where a text needs it: a worker keeps it from then on."""
+        from tokenizers import Tokenizer
+
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
+        return Tokenizer.from_file(self.json_path)
+
     def by_library(self, text: str) -> bool:
         return any(s in text for s in self.special) or len(text) >= LONG and (max(map(len, text.split()), default=0) >= LONG or " " * LONG in text or "\n" * LONG in text)
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -17,16 +18,32 @@ from pyspark.sql import functions as F
 SPACE = b"\x20\x09\x0a\x0b\x0c\x0d"
 #: A-Z to a-z, every other byte unchanged.
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
+#: Bytes of rows that a Python worker is handed at once; without a bound, ten thousand long texts come together.
+ARROW_BYTES = 4 << 20
+#: Lets workers give freed arrays back to the system, which they else keep from task to task.
+WORKER_MEMORY = {"ARROW_DEFAULT_MEMORY_POOL": "system", "MALLOC_ARENA_MAX": "1", "MALLOC_MMAP_THRESHOLD_": "131072", "MALLOC_TRIM_THRESHOLD_": "131072"}
 #: Stands for a null id where ids are compared.
 NO_ID = -(2**63)
 
 
 def ready(spark: SparkSession) -> None:
-    """Let Python workers import this package from where the driver has it."""
+    """Let Python workers import this package from where the driver has it, and bound their Arrow batches by bytes."""
     root, env = str(Path(__file__).resolve().parents[2]), spark.sparkContext.environment
     paths = [p for p in env.get("PYTHONPATH", "").split(os.pathsep) if p]
     if root not in paths:
         env["PYTHONPATH"] = os.pathsep.join([root, *paths])
+    for k, v in WORKER_MEMORY.items():
+        env.setdefault(k, v)
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if bytes_of(spark.conf.get(key)) > ARROW_BYTES:
+        spark.conf.set(key, str(ARROW_BYTES))
+
+
+def bytes_of(size: str) -> int:
+    """A byte size of Spark's settings; a bare number is bytes, and none or below 1 is without bound."""
+    m = re.fullmatch(r"\s*(-?\d+)\s*([kmgt]?)i?b?\s*", (size or "").lower())
+    n = int(m[1]) << {"": 0, "k": 10, "m": 20, "g": 30, "t": 40}[m[2]] if m else 0
+    return n if n > 0 else 2**62
 
 
 def scratch(spark: SparkSession) -> str:

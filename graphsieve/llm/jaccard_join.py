@@ -33,7 +33,7 @@ KEY_BITS = 40
 BLOCK = 256
 CHAIN_FROM = 1 << 14
 TILE = 2048
-BATCH_BYTES = 8 << 20
+BATCH_BYTES = 4 << 20
 
 
 def mix(z: np.ndarray) -> np.ndarray:
@@ -87,7 +87,7 @@ class Shingler:
         return np.unique(s)
 
     def fresh(self) -> None:
-        if len(self.known) > 500_000:
+        if len(self.known) > 200_000:
             self.known = WordHashes()
 
 
@@ -148,7 +148,7 @@ def frequent_shingles(docs: DataFrame, k: int, width: int, least: int) -> DataFr
             held += sets
             size += sum(map(len, sets))
             shingles.fresh()
-            if size > 4_000_000:
+            if size > 1_500_000:
                 yield flush()
                 held, size = [], 0
         if held:
@@ -243,10 +243,10 @@ def indexed(docs: DataFrame, k: int, limit: Threshold, width: int, table) -> Dat
             none = [None] * b.num_rows
             yield rows(fields, [b.column(0), sizes, sigs, none, none])
             shingles.fresh()
-            if size > 1_000_000:
+            if size > 500_000:
                 yield flush()
                 entries, size = [], 0
-            if len(seen) > 2_000_000:
+            if len(seen) > 500_000:
                 seen = set()
         if entries:
             yield flush()
