@@ -105,9 +105,13 @@ def iterate(weighted: DataFrame, seeds: DataFrame, d: float = DAMPING, tol: floa
 
 def seeded_flow(g: RankedGraph, seeds: DataFrame, rates: dict[str, float] | None = None, by_mult: bool = False, degree_of: RankedGraph | None = None, **how) -> FlowResult:
     weighted = weighted_edges(g, rates, by_mult, degree_of).select("src", "dst", "w")
-    if how.get("fixed") is None:
-        weighted = settle(weighted)
-    return iterate(weighted.repartition("src").persist() if how.get("fixed") is None else weighted, seeds, **how)
+    if how.get("fixed") is not None:
+        return iterate(weighted, seeds, **how)
+    placed = settle(weighted).repartition("src").persist()
+    try:
+        return iterate(placed, seeds, **how)  # its scores are a written table
+    finally:
+        placed.unpersist()
 
 
 def global_flow(g: RankedGraph, **how) -> FlowResult:
