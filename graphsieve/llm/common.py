@@ -22,21 +22,22 @@ LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 ARROW_BYTES = 4 << 20
 #: Lets workers give freed arrays back to the system, which they else keep from task to task.
 WORKER_MEMORY = {"ARROW_DEFAULT_MEMORY_POOL": "system", "MALLOC_ARENA_MAX": "1", "MALLOC_MMAP_THRESHOLD_": "131072", "MALLOC_TRIM_THRESHOLD_": "131072"}
+#: The same for workers that make very many arrays of middle size, for which the system's part costs more than it saves.
+MANY_ARRAYS = WORKER_MEMORY | {"MALLOC_MMAP_THRESHOLD_": "4194304", "MALLOC_TRIM_THRESHOLD_": "33554432"}
 #: Stands for a null id where ids are compared.
 NO_ID = -(2**63)
 
 
-def ready(spark: SparkSession) -> None:
+def ready(spark: SparkSession, memory: dict[str, str] = WORKER_MEMORY, arrow_bytes: int = ARROW_BYTES) -> None:
     """Let Python workers import this package from where the driver has it, and bound their Arrow batches by bytes."""
     root, env = str(Path(__file__).resolve().parents[2]), spark.sparkContext.environment
     paths = [p for p in env.get("PYTHONPATH", "").split(os.pathsep) if p]
     if root not in paths:
         env["PYTHONPATH"] = os.pathsep.join([root, *paths])
-    for k, v in WORKER_MEMORY.items():
-        env.setdefault(k, v)
+    env.update(memory)
     key = "spark.sql.execution.arrow.maxBytesPerBatch"
-    if bytes_of(spark.conf.get(key)) > ARROW_BYTES:
-        spark.conf.set(key, str(ARROW_BYTES))
+    if bytes_of(spark.conf.get(key)) > arrow_bytes or arrow_bytes > ARROW_BYTES:
+        spark.conf.set(key, str(arrow_bytes))
 
 
 def bytes_of(size: str) -> int:

@@ -24,18 +24,18 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
-from graphsieve.llm.common import ids, ready, texts
+from graphsieve.llm.common import MANY_ARRAYS, ids, ready, texts
 
 MARK = "▁"  # what stands for a space in pieces
 #: No piece holds a line break; it goes as a byte and parts words too.
 BREAKS = "\n"
 WORDS = re.compile(f"{MARK}*[^{MARK}{BREAKS}]+|{MARK}+|[{BREAKS}]+").findall
 MASK = 2**64 - 1
-CACHE = 600_000
+CACHE = 1_200_000
 #: Words of up to this many characters are merged side by side, longer ones alone with a heap.
 SHORT = 24
 NONE = 2**31 - 1
-BATCH_BYTES = 4 << 20
+BATCH_BYTES = 8 << 20
 
 
 class Pieces:
@@ -248,7 +248,7 @@ def encode_pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
             flat = np.concatenate([np.zeros(0, np.uint16), *got]).astype(np.int32)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))], names=[id_col, text_col, "pieces"])
 
-    ready(docs.sparkSession)
+    ready(docs.sparkSession, MANY_ARRAYS, 2 * BATCH_BYTES)
     return src.mapInArrow(run, StructType([*src.schema.fields, StructField("pieces", ArrayType(IntegerType()))]))
 
 
@@ -263,7 +263,7 @@ def decode_pieces(encoded: DataFrame, pieces_col: str = "pieces", model_path: st
             out = [decode(p, flat[a:z].tolist()) for a, z in zip(ends[:-1], ends[1:], strict=True)]
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(out, pa.string())], names=[*b.schema.names, "decoded"])
 
-    ready(encoded.sparkSession)
+    ready(encoded.sparkSession, MANY_ARRAYS, 2 * BATCH_BYTES)
     kept = encoded.drop("decoded")
     return kept.mapInArrow(run, StructType([*kept.schema.fields, StructField("decoded", StringType())]))
 
