@@ -10,9 +10,10 @@
    passes on a spanning forest, so that a list of m sets gives fewer than m edges.
 4. The components of these edges are clusters: sets that could be linked are in one cluster.  A cluster's sets meet in
    one task, or, where they are many, in one task for each pair of tiles; never is a pair of sets a row.
-5. Within a task sets are taken by size.  Pairs that are connected already are skipped.  A set's overlaps are derived
-   from those of a highly similar set taken before it: only the elements by which the two differ are looked up.
-   Only links that connect something new are passed on; their components are the result.
+5. Within a task sets are taken by size.  A set's links are derived from the answers of a highly similar set taken
+   before it: only the elements by which the two differ are looked up.  jaccard_links passes on every link, jaccard_join
+   each set's number of links and those that connect something new; jaccard_components, which needs no more than the
+   latter, skips pairs that are connected already.
 """
 
 from __future__ import annotations
@@ -355,18 +356,19 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 class Group:
-    """Exact links among sets that meet in a task; only those that connect something are kept."""
+    """Exact links among sets that meet in a task."""
 
     def __init__(self, sigs: list[int], arrays: list[np.ndarray], limit: Threshold):
         order = sorted(range(len(sigs)), key=lambda i: (len(arrays[i]), sigs[i]))
-        self.sigs = [sigs[i] for i in order]
+        self.order, self.sigs = order, [sigs[i] for i in order]
         self.sets = [frozenset(arrays[i].tolist()) for i in order]
-        self.limit, self.derived, self.counted = limit, 0, 0
+        self.limit, self.derived, self.counted, self.derived_links = limit, 0, 0, 0
 
-    def links(self) -> list[tuple[int, int]]:
+    def found(self, whole: bool = True) -> list[tuple[int, int, int, bool]]:
+        """(place, place, overlap, whether the link connects something new) of linked sets: each pair if whole, else only those that do."""
         sets, limit, out = self.sets, self.limit, []
         forest = Forest(len(sets))
-        common: dict[int, dict[int, int]] = {}  # a set's overlaps with sets taken before it
+        common = np.full((len(sets), len(sets)), -1, np.int32)  # overlaps known, both ways
         lists: dict[int, list[int]] = {}
         often: dict[int, int] = {}
         for s in sets:
@@ -377,31 +379,31 @@ class Group:
             prefix = sorted(s, key=lambda x: (often[x], x))[: limit.prefix(n)]
             # candidates: sets of fitting size that share a prefix element
             near = {x for e in prefix for x in lists.get(e, ()) if 100 * len(sets[x]) >= limit.t * n}
-            mine: dict[int, int] = {}
-            pivot, gain, loss = None, (), ()
+            known, gain, loss = None, (), ()
             for x in sorted(near, key=lambda i: -len(sets[i])):
-                if forest.find(x) == forest.find(y):
+                if not whole and forest.find(x) == forest.find(y):
                     continue
-                base = common.get(pivot, {}).get(x) if pivot is not None else None
-                if base is None:
+                base = -1 if known is None else known[x]
+                if base < 0:
                     got = len(s & sets[x])
                     self.counted += 1
                 else:
                     other = sets[x]
                     got = base + sum(e in other for e in gain) - sum(e in other for e in loss)
                     self.derived += 1
-                mine[x] = got
+                common[x, y] = common[y, x] = got
                 if limit.linked(n, len(sets[x]), got):
-                    forest.join(x, y)
-                    out.append((self.sigs[x], self.sigs[y]))
-                    if pivot is None:  # highly similar: what differs is short
-                        pivot, gain, loss = x, s - sets[x], sets[x] - s
-            if mine:
-                common[y] = mine
+                    out.append((x, y, got, forest.join(x, y)))
+                    self.derived_links += base >= 0
+                    if known is None:  # highly similar: what differs is short, and its answers are all known
+                        known, gain, loss = common[x].tolist(), s - sets[x], sets[x] - s
             for e in prefix:
                 lists.setdefault(e, []).append(y)
         return out
 
+    def links(self, whole: bool = True) -> list[tuple[int, int]]:
+        return [(self.sigs[x], self.sigs[y]) for x, y, *_ in self.found(whole)]
+
 
 def involved_sets(docs: DataFrame, wanted: DataFrame, k: int, max_broadcast_ids: int) -> DataFrame:
     """(sig, comp, set) for the wanted (doc_id, sig, comp), from their texts; the ids are broadcast while they are few, else the texts are joined."""
@@ -421,34 +423,37 @@ def involved_sets(docs: DataFrame, wanted: DataFrame, k: int, max_broadcast_ids:
     return stored(per_batch(chosen, "sig long, comp long, set binary", fields, make).dropDuplicates(["sig"]))
 
 
-def verified_links(sets: DataFrame, limit: Threshold, tile: int = TILE) -> DataFrame:
-    """(a, b): links that connect each cluster's components.  A cluster of more than `tile` sets is met tile pair by tile pair."""
+def verified_links(sets: DataFrame, limit: Threshold, tile: int = TILE, give: str = "forest") -> DataFrame:
+    """(a, b, common): links that connect each cluster's components ("forest"); each link once ("links"); or the forest of all links, and for each set of a task (a, null, number of its links there), each link once ("counts").  A cluster of more than `tile` sets is met tile pair by tile pair."""
     sizes = sets.groupBy("comp").agg(F.count(F.lit(1)).alias("size")).withColumn("tiles", F.ceil(F.col("size") / tile).cast("int"))
     placed = sets.join(sizes.select("comp", "tiles"), "comp").withColumn("t", F.pmod(F.xxhash64("sig"), F.col("tiles")).cast("int"))
-    one = placed.filter("tiles = 1").select("comp", F.lit(0).alias("i"), F.lit(0).alias("j"), "sig", "set")
+    one = placed.filter("tiles = 1").select("comp", F.lit(0).alias("i"), F.lit(0).alias("j"), "tiles", "t", "sig", "set")
     # tile t meets every tile: the pairs (t, u), u >= t, and (u, t), u < t; a tile meets itself in each of its pairs
     pair = F.explode(F.transform(F.sequence(F.lit(0), F.col("tiles") - 1), lambda u: F.struct(F.least("t", u).alias("i"), F.greatest("t", u).alias("j"))))
-    many = placed.filter("tiles > 1").select("comp", "sig", "set", pair.alias("p")).filter("p.i <> p.j").select("comp", F.col("p.i").alias("i"), F.col("p.j").alias("j"), "sig", "set")
+    many = placed.filter("tiles > 1").select("comp", "sig", "set", "tiles", "t", pair.alias("p")).filter("p.i <> p.j").select("comp", F.col("p.i").alias("i"), F.col("p.j").alias("j"), "tiles", "t", "sig", "set")
 
     def run(g: pd.DataFrame) -> pd.DataFrame:
-        got = Group([int(s) for s in g["sig"]], [np.frombuffer(b, np.uint64) for b in g["set"]], limit).links()
-        return pd.DataFrame({"a": pd.Series([a for a, _ in got], dtype="int64"), "b": pd.Series([b for _, b in got], dtype="int64")})
+        group = Group([int(s) for s in g["sig"]], [np.frombuffer(b, np.uint64) for b in g["set"]], limit)
+        got, sig = group.found(give != "forest"), group.sigs
+        i, j, tiles = (int(g[c].iloc[0]) for c in ("i", "j", "tiles"))
+        once = got
+        if give != "forest" and tiles > 1:  # links inside a tile count in one of its pairs: with the tile after it, the last with the one before
+            t = g["t"].to_numpy()[group.order]
+            once = [r for r in got if t[r[0]] != t[r[1]] or (j == i + 1 if t[r[0]] == i else i == j - 1 == tiles - 2)]
+        ends = [(min(sig[x], sig[y]), max(sig[x], sig[y]), o) for x, y, o, new in (once if give == "links" else got) if new or give == "links"]
+        if give == "counts":
+            n = np.bincount(np.array([r[:2] for r in once], np.int64).reshape(-1), minlength=len(sig))
+            ends += [(sig[x], None, int(n[x])) for x in np.flatnonzero(n).tolist()]
+        return pd.DataFrame({c: pd.Series([e[k] for e in ends], dtype="Int64") for k, c in enumerate(("a", "b", "common"))})
 
     ready(sets.sparkSession)
-    return one.unionByName(many).groupBy("comp", "i", "j").applyInPandas(run, "a long, b long")
-
+    return one.unionByName(many).groupBy("comp", "i", "j").applyInPandas(run, "a long, b long, common long")
 
-def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 4, percent: int = 85, max_frequent: int = 4_000_000, max_broadcast_ids: int = 2_000_000, tile: int = TILE) -> DataFrame:
-    """doc_id, n_shingles, component_id for each row of docs.
 
-    A text's set is its distinct shingles of `words` words (split at ASCII white space, A-Z lower-cased); a text of
-    fewer words is one shingle; null text, or one without words, has an empty set and is linked with nothing.  Sets
-    are linked when 100 times their intersection is at least percent times their union.  component_id is the least
-    id reachable by links.  Null ids stay null and are no component's name unless all of its ids are null.  Equal
-    rows stay rows.  An empty table gives an empty table.  Other columns of docs are not read.
-    """
+def prepared(docs: DataFrame, id_col: str, text_col: str, words: int, limit: Threshold, max_frequent: int, max_broadcast_ids: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Each document's set; each set's least document; and the sets of clusters."""
     spark = docs.sparkSession
-    width, limit = shuffle_width(spark), Threshold(percent)
+    width = shuffle_width(spark)
     plain = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     table = spark.sparkContext.broadcast(frequency_table(frequent_shingles(plain.select("text"), words, width, 3), width, max_frequent))
     index = indexed(plain, words, limit, width, table)
@@ -457,17 +462,59 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     clusters = components(candidate_edges(index, limit))
     sigs = of_docs.filter("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("least"))
     wanted = stored(clusters.select(F.col("node").alias("sig"), "comp").join(sigs, "sig").select(F.col("least").alias("doc_id"), "sig", "comp").dropna())
-    sets = involved_sets(plain, wanted, words, max_broadcast_ids)
-    linked = components(verified_links(sets, limit, tile))
+    return of_docs, sigs, involved_sets(plain, wanted, words, max_broadcast_ids)
+
+
+def labelled(of_docs: DataFrame, sigs: DataFrame, links: DataFrame) -> DataFrame:
+    """doc_id, n_shingles, component_id, sig."""
+    linked = components(links.select("a", "b"))
     # least id of each component of sets, then of each set, then of each document
     named = sigs.join(linked.select(F.col("node").alias("sig"), "comp"), "sig", "left").withColumn("comp", F.coalesce("comp", "sig"))
     best = named.groupBy("comp").agg(F.min("least").alias("component_id"))
     by_sig = named.select("sig", "comp").join(best, "comp").select("sig", "component_id")
-    return of_docs.join(by_sig, "sig", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    return of_docs.join(by_sig, "sig", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), "sig")
+
+
+def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 4, percent: int = 85, max_frequent: int = 4_000_000, max_broadcast_ids: int = 2_000_000, tile: int = TILE) -> DataFrame:
+    """doc_id, n_shingles, component_id for each row of docs.
+
+    A text's set is its distinct shingles of `words` words (split at ASCII white space, A-Z lower-cased); a text of
+    fewer words is one shingle; null text, or one without words, has an empty set and is linked with nothing.  Sets
+    are linked when 100 times their intersection is at least percent times their union.  component_id is the least
+    id reachable by links.  Null ids stay null and are no component's name unless all of its ids are null.  Equal
+    rows stay rows.  An empty table gives an empty table.  Other columns of docs are not read.
+    """
+    limit = Threshold(percent)
+    of_docs, sigs, sets = prepared(docs, id_col, text_col, words, limit, max_frequent, max_broadcast_ids)
+    return labelled(of_docs, sigs, verified_links(sets, limit, tile)).drop("sig")
+
+
+def jaccard_links(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 4, percent: int = 85, max_frequent: int = 4_000_000, max_broadcast_ids: int = 2_000_000, tile: int = TILE) -> DataFrame:
+    """a, b, n_common: each linked pair of different sets once, by the least ids of their documents, a < b.
+
+    Documents of equal sets are one class, named by its least id; classes of null ids only are left out.  For the
+    rest see jaccard_components.
+    """
+    limit = Threshold(percent)
+    _, sigs, sets = prepared(docs, id_col, text_col, words, limit, max_frequent, max_broadcast_ids)
+    least = lambda end: sigs.select(F.col("sig").alias(end), F.col("least").alias(f"_{end}"))
+    named = verified_links(sets, limit, tile, "links").join(least("a"), "a").join(least("b"), "b")
+    return named.select(F.least("_a", "_b").alias("a"), F.greatest("_a", "_b").alias("b"), F.col("common").alias("n_common"))
+
+
+def jaccard_join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 4, percent: int = 85, max_frequent: int = 4_000_000, max_broadcast_ids: int = 2_000_000, tile: int = TILE) -> DataFrame:
+    """jaccard_components with n_links, the number of other sets that a row's set is linked with: all links are found, and counted where they are found."""
+    limit = Threshold(percent)
+    of_docs, sigs, sets = prepared(docs, id_col, text_col, words, limit, max_frequent, max_broadcast_ids)
+    found = stored(verified_links(sets, limit, tile, "counts"))
+    ends = found.filter("b is null").groupBy(F.col("a").alias("sig")).agg(F.sum("common").alias("n_links"))
+    named = labelled(of_docs, sigs, found.filter("b is not null"))
+    return named.join(ends, "sig", "left").select("doc_id", "n_shingles", "component_id", F.coalesce("n_links", F.lit(0)).alias("n_links"))
 
 
 def op6_jaccard_join(spark, sf_dir: str) -> DataFrame:
-    return jaccard_components(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    found = jaccard_join(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    return found.select("doc_id", "n_shingles", "component_id")
 
 
 SQL = r"""

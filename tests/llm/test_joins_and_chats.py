@@ -115,6 +115,34 @@ def test_overlaps_are_derived_from_similar_sets():
         assert 100 * len(x & y) < 85 * len(x | y) or forest.find(a) == forest.find(b)
 
 
+def brute_links(data, k, percent):
+    classes = {}
+    for i, x in sets_of(data, k):
+        if x and i is not None:
+            classes[frozenset(x)] = min(i, classes.get(frozenset(x), i))
+    named = sorted((i, x) for x, i in classes.items())
+    return [(a, b, o) for n, (a, x) in enumerate(named) for b, y in named[n + 1 :] if 100 * (o := len(x & y)) >= percent * (len(x) + len(y) - o)]
+
+
+@pytest.mark.parametrize("tile", [2048, 5])
+def test_every_link_is_found_once(spark, tile):
+    data = drifting()
+    want = brute_links(data, 3, 70)
+    assert sorted(tuple(r) for r in jj.jaccard_links(table(spark, data), words=3, percent=70, tile=tile).collect()) == want
+    got = jj.jaccard_join(table(spark, data), words=3, percent=70, tile=tile).collect()
+    assert sorted(tuple(r)[:3] for r in got) == brute_components(data, 3, 70)
+    assert sum(r.n_links for r in got) == 2 * len(want) > 2 * len(data)
+
+
+def test_links_are_derived_from_a_similar_sets_links():
+    rng = random.Random(6)
+    base = [rng.getrandbits(62) for _ in range(200)]
+    arrays = [np.unique(np.array([*base[:k], *base[k + 1 :], rng.getrandbits(62)], np.uint64)) for k in range(15)]
+    g = jj.Group(list(range(15)), arrays, jj.Threshold(85))
+    assert len(g.links()) == 15 * 14 // 2
+    assert g.derived_links > g.counted
+
+
 def test_components_of_edges(spark):
     rng = random.Random(8)
     edges = [(i, i + 1) for i in range(60)] + [(rng.randrange(100, 160), rng.randrange(100, 160)) for _ in range(45)] + [(500, 501), (-5, 500)]
