@@ -31,8 +31,6 @@ FOLDS, HELD = 7, 2
 END = xxhash.xxh3_64_intdigest(b"\n")
 WORD_BASE, PAIR_BASE = 1.2, 1.5
 BITS_PER_ENTRY, PROBES = 10, 5
-#: Pairs seen fewer times are left to the words' part of the model.
-LEAST_PAIR = 2
 #: A context seen n times gives the pair estimate the weight n / (n + CONTEXT), at most TRUST.
 CONTEXT, TRUST = 400.0, 0.9
 PAIR_BITS = 40
@@ -210,10 +208,10 @@ def word_parts(blocks: DataFrame) -> DataFrame:
     return stored(blocks.filter("part is not null").select("block", "part", "keys").groupBy("part").applyInPandas(run, PART_SCHEMA))
 
 
-def pair_segments(blocks: DataFrame, width: int) -> DataFrame:
+def pair_segments(blocks: DataFrame, width: int, least_pair: int = 1) -> DataFrame:
     def run(g: pd.DataFrame) -> pd.DataFrame:
         keys, counts, _ = added(list(g["keys"]))
-        often = counts >= LEAST_PAIR
+        often = counts >= least_pair
         return pd.DataFrame({"part": [int(g["part"].iloc[0])], "answer": [fill(keys[often], level(counts[often], PAIR_BASE)).tobytes()]})
 
     return stored(pair_chunks(blocks, width).groupBy("part").applyInPandas(run, "part int, answer binary"))
@@ -258,16 +256,16 @@ def text_scores(body: list[np.ndarray], distinct: np.ndarray, back: np.ndarray,
     return [[d if k else None for d, k in zip(doc.tolist(), known.tolist(), strict=True)], held.tolist(), np.diff(ends).tolist(), seen_words.tolist(), [n] * len(doc), base.tolist(), total(model[back]).tolist()]
 
 
-def lm_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_broadcast_bytes: int = 128 << 20) -> DataFrame:
+def lm_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_broadcast_bytes: int = 128 << 20, least_pair: int = 1) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for each row of docs.
 
     Rows whose crc32 of the id as text leaves HELD modulo FOLDS are held out; a null id is neither held out nor
-    learned from.  Null text is empty and has one token, the end.  Equal rows count and are scored each.  An empty
+    learned from.  Pairs seen fewer than least_pair times are left to the words' part of the model.  Null text is empty and has one token, the end.  Equal rows count and are scored each.  An empty
     table gives an empty table.  Other columns of docs are not read.
     """
     width = shuffle_width(docs.sparkSession)
     blocks = word_blocks(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")), width)
-    words, pairs = word_parts(blocks), pair_segments(blocks, width)
+    words, pairs = word_parts(blocks), pair_segments(blocks, width, least_pair)
     total = words.agg(F.sum("tokens").alias("n"), F.sum("types").alias("v")).first()
     n, v = total["n"] or 0, total["v"] or 0
     out = with_answers(blocks, words.filter("kind = 'answer'").select("block", "part", "answer")).withColumn("found", F.lit(None).cast("binary"))

@@ -151,6 +151,18 @@ def test_lm_base_score_is_exact_and_filter_only_overcounts(spark):
     assert lm.lm_scores(table(spark, [])).count() == 0
 
 
+def test_pairs_seen_once_are_in_the_filter(spark):
+    import xxhash
+
+    texts = {i: f"alpha{i} beta{i} gamma{i}" for i in range(40) if zlib.crc32(str(i).encode()) % 7 != 2}
+    blocks = lm.word_blocks(table(spark, [[i, t, None, None, None] for i, t in texts.items()]).select("doc_id", "text"), 4)
+    segments = [(r.part, bytes(r.answer)) for r in lm.pair_segments(blocks, 4).collect()]
+    f = lm.Filter([("p", p, len(a)) for p, a in segments], b"".join(a for _, a in segments), "p", 4)
+    words = [t.encode().split() for t in texts.values()]
+    first, second = (np.array([xxhash.xxh3_64_intdigest(w[k]) for w in words], np.uint64) for k in (0, 1))
+    assert (f.levels(*lm.pair_key(lm.pair_hash(first, second), 4)) >= 1).all()
+
+
 def test_filter_levels():
     rng = np.random.default_rng(3)
     keys = np.unique(rng.integers(0, 2**63, 4000).astype(np.uint64))
