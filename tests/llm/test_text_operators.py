@@ -99,6 +99,19 @@ def test_quality_outliers_go_and_clean_stays(spark):
     assert quality.quality_verdicts(table(spark, [])).count() == 0
 
 
+def test_quality_groups_are_judged_by_their_own_rows(spark):
+    import random
+
+    rng = random.Random(7)
+    from samples import prose
+
+    marked = lambda: " ".join(w + "%%%" for w in prose(rng, "en", 150).split())
+    data = [[i, prose(rng, "en", 150), "en", "plain", None] for i in range(150)] + [[500 + i, marked(), "en", "marked", None] for i in range(150)]
+    data += [[1000, marked(), "en", "plain", None], [1001, prose(rng, "en", 150), "en", "marked", None]]
+    got = {r.doc_id: r.kept for r in quality.quality_verdicts(table(spark, data)).collect()}
+    assert not got[1000] and not got[1001] and sum(got.values()) >= 297
+
+
 def test_quality_main_path_is_native(spark):
     plan = quality.quality_verdicts(table(spark))._jdf.queryExecution().toString()
     assert "Python" not in plan and "Arrow" not in plan and "Pandas" not in plan
