@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-import math
-
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -14,7 +14,8 @@ from graphsieve.sources.schema import EdgeType, TypeGraph
 SESSION_TYPES = TypeGraph(("User", "EventKind"), (EdgeType("does", "User", "EventKind", 0.8), EdgeType("done_by", "EventKind", "User", 0.8)))
 DIALOGUE_TYPES = TypeGraph(("Conversation", "Turn"), (EdgeType("has_turn", "Conversation", "Turn", 0.6), EdgeType("in", "Turn", "Conversation", 0.3), EdgeType("next_turn", "Turn", "Turn", 0.5)))
 VECTOR_TYPES = TypeGraph(("Vector",), (EdgeType("near", "Vector", "Vector", 0.9),))
-CELL = 128
+#: About as many vectors are compared with as many others in one task.
+BLOCK = 2048
 
 
 def user_kind_counts(events: DataFrame) -> DataFrame:
@@ -51,25 +52,35 @@ def dialogue_graph(spark: SparkSession, sf_dir: str) -> RankedGraph:
     return RankedGraph(DIALOGUE_TYPES, nodes, edges, postings, {"Turn": about})
 
 
-def vector_graph(spark: SparkSession, sf_dir: str, k: int = 5, planes: int | None = None, seed: int = 11) -> RankedGraph:
-    """Vectors with edges to their k nearest by cosine among those of the same label and the same side of random planes.
+def nearest(x: pd.DataFrame, y: pd.DataFrame, k: int) -> pd.DataFrame:
+    """src, dst, cosine: for each vector of x the k nearest of y, least ids first among equals; no vector is near itself."""
+    y = y.sort_values("node_id")
+    unit = lambda t: (v := np.stack(t["embedding"].to_numpy()).astype(np.float64)) / np.linalg.norm(v, axis=1, keepdims=True)
+    src, dst = x["node_id"].to_numpy(), y["node_id"].to_numpy()
+    cosine = unit(x) @ unit(y).T
+    cosine[src[:, None] == dst[None, :]] = -np.inf
+    top = np.argsort(-cosine, axis=1, kind="stable")[:, :k]
+    out = pd.DataFrame({"src": np.repeat(src, top.shape[1]), "dst": dst[top].ravel(), "cosine": np.take_along_axis(cosine, top, 1).ravel()})
+    return out[np.isfinite(out["cosine"])]
+
 
-    The planes' cells bound what is compared; neighbours across cells are not edges of this graph, by its definition.
-    By default there are as many planes as leave about CELL vectors in a cell.
-    """
+def vector_graph(spark: SparkSession, sf_dir: str, k: int = 5, block: int = BLOCK) -> RankedGraph:
+    """Vectors with edges to their k nearest by cosine among those of the same label, exactly: each block of a label's vectors meets each."""
     v = spark.read.parquet(f"{sf_dir}/embeddings.parquet").filter("embedding is not null")
-    planes = planes or max(1, math.ceil(math.log2(max(2, v.count() / CELL))))
-    # plane p weighs dimension d by +1 or -1 from a hash of (seed, p, d)
-    side = lambda p: (F.aggregate(F.transform("embedding", lambda x, d: x.cast("double") * (2 * F.pmod(F.xxhash64(F.lit(seed), F.lit(p), d), F.lit(2)) - 1)), F.lit(0.0), lambda a, x: a + x) > 0).cast("int") * (1 << p)
-    cell = side(0)
-    for p in range(1, planes):
-        cell = cell + side(p)
-    ident = VECTOR_TYPES.number_id("Vector", F.col("vec_id"))
-    placed = v.select(ident.alias("node_id"), "vec_id", "label", "embedding", cell.alias("cell"))
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x.cast("double") * y), F.lit(0.0), lambda s, x: s + x)
-    norm = placed.withColumn("norm", F.sqrt(dot(F.col("embedding"), F.col("embedding")))).filter("norm > 0")
-    pairs = norm.alias("a").join(norm.alias("b"), ["cell", "label"]).filter(F.col("a.node_id") != F.col("b.node_id"))
-    near = pairs.select(F.col("a.node_id").alias("src"), F.col("b.node_id").alias("dst"), (dot(F.col("a.embedding"), F.col("b.embedding")) / F.col("a.norm") / F.col("b.norm")).alias("cosine"))
+    placed = v.select(VECTOR_TYPES.number_id("Vector", F.col("vec_id")).alias("node_id"), "vec_id", "label", "embedding")
+    norm = placed.filter(F.aggregate("embedding", F.lit(0.0), lambda s, x: s + x.cast("double") * x) > 0).filter("label is not null").select("node_id", "label", "embedding")
+    sizes = norm.groupBy("label").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"))
+    dealt = norm.join(sizes, "label").withColumn("b", F.pmod(F.xxhash64("node_id"), F.col("blocks")).cast("int"))
+    every = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
+    left = dealt.select("label", F.col("b").alias("i"), every.alias("j"), F.lit(True).alias("from"), "node_id", "embedding")
+    right = dealt.select("label", every.alias("i"), F.col("b").alias("j"), F.lit(False).alias("from"), "node_id", "embedding")
+    empty = pd.DataFrame({"src": pd.Series(dtype="int64"), "dst": pd.Series(dtype="int64"), "cosine": pd.Series(dtype="float64")})
+
+    def meet(g: pd.DataFrame) -> pd.DataFrame:
+        x, y = g[g["from"]], g[~g["from"]]
+        return nearest(x, y, k) if len(x) and len(y) else empty
+
+    near = left.unionByName(right).groupBy("label", "i", "j").applyInPandas(meet, "src long, dst long, cosine double")
     best = near.withColumn("r", F.row_number().over(Window.partitionBy("src").orderBy(F.desc("cosine"), "dst"))).filter(F.col("r") <= k)
     edges = best.select("src", "dst", F.lit("near").alias("edge_type"), F.lit(1).cast("long").alias("mult"))
     nodes = placed.select("node_id", F.lit("Vector").alias("node_type"), F.col("vec_id").cast("string").alias("natural_key"))

@@ -46,3 +46,23 @@ def test_filters_reach_the_scan(spark):
     assert "GreaterThanOrEqual(p_size,40)" in plan
     plan = keep_type(g, typ("Part")).nodes._jdf.queryExecution().toString()
     assert "PartitionFilters: [isnotnull(node_type" in plan
+
+
+def test_vectors_have_their_true_nearest(spark):
+    import numpy as np
+
+    from graphsieve.sources.others import VECTOR_TYPES, vector_graph
+
+    from pyspark.sql import functions as F
+
+    rows = spark.read.parquet("/root/testdata/sf0.01/embeddings.parquet").withColumn("id", VECTOR_TYPES.number_id("Vector", F.col("vec_id"))).toPandas()
+    want = set()
+    for _, g in rows.groupby("label"):
+        x = np.stack(g["embedding"]).astype(np.float64)
+        x /= np.linalg.norm(x, axis=1, keepdims=True)
+        c, ids = x @ x.T, g["id"].to_numpy()
+        np.fill_diagonal(c, -2)
+        want |= {(ids[i], ids[j]) for i, r in enumerate(c) for j in np.argsort(-r)[:5] if r[j] > -2}
+    for block in (2048, 20):
+        got = [(r.src, r.dst) for r in vector_graph(spark, "/root/testdata/sf0.01", block=block).edges.collect()]
+        assert len(got) == len(set(got)) == len(want) and len(want & set(got)) >= 0.999 * len(want)
