@@ -114,25 +114,77 @@ def test_plan_by_histogram_is_a_packing():
 
 def test_no_dropout_is_the_library():
     sp = sentencepiece.SentencePieceProcessor(model_file=_tokenizer_assets.path("piece_bpe_32k.model"))
-    enc = sd.DropoutEncoder(sd.Pieces(), 0.0, 1, 4)
+    enc = sd.DropoutEncoder(sd.Pieces(), 0.0, 1)
     for _, t, *_ in rows():
         if t is not None and "▁" not in t and "\x00" not in t:
             assert enc.encode(t).tolist() == sp.encode(t)
 
 
+def brute_force(enc, word, key):
+    """Symbols of a word by looking at every adjacent pair in each round: the best that was not skipped yet is merged or skipped."""
+    bounds, gone = list(range(len(word) + 1)), set()
+    while True:
+        ways = []
+        for i, j, k in zip(bounds, bounds[1:], bounds[2:], strict=False):
+            s = enc.p.score.get(word[i:k])
+            if s is not None and (i, j, k) not in gone:
+                ways.append((-s, i, j, k))
+        if not ways:
+            return [word[i:k] for i, k in zip(bounds, bounds[1:], strict=False)], gone
+        _, i, j, k = min(ways)
+        if enc.skipped(key, i, j, k):
+            gone.add((i, j, k))
+        else:
+            bounds.remove(j)
+
+
+@pytest.mark.parametrize("rate", [0.05, 0.3, 0.8])
+def test_dropped_merges_are_those_of_a_brute_force_agenda(rate):
+    p = sd.Pieces()
+    enc = sd.DropoutEncoder(p, rate, 5)
+    text = "internationalisation of the internationalisation Größer internationalisation  zwischen 12345 antidisestablishmentarianism_and_more_of_it the the the"
+    words, key, want, skips = sd.WORDS((" " + text).replace(" ", sd.MARK)), enc.doc_key(9), [], 0
+    for n, w in enumerate(words):
+        parts, gone = brute_force(enc, w, enc.word_key(key, n))
+        skips += len(gone)
+        for x in parts:
+            want += [p.id[x]] if x in p.id else [p.byte[c] for c in x.encode()]
+    assert enc.encode(text, 9).tolist() == want and skips
+
+
 def test_dropout_varies_is_keyed_and_loses_nothing():
     p = sd.Pieces()
     texts = [t or "" for _, t, *_ in rows()]
-    a, b, again = (sd.DropoutEncoder(p, 0.2, s, 3) for s in (1, 2, 1))
+    a, b, again = (sd.DropoutEncoder(p, 0.2, s) for s in (1, 2, 1))
     x, y, z = ([e.encode(t, i).tolist() for i, t in enumerate(texts)] for e in (a, b, again))
     assert x == z and x != y
     assert [sd.decode(p, g) for g in x] == texts and [sd.decode(p, g) for g in y] == texts
-    words = [w for w in a.kept[0] if 1 < len(w) <= sd.SHORT and all(c in p.char for c in w)]
-    assert words and all(a.kept[0][w] == a.word(w, 0) for w in words)
-    none = sd.DropoutEncoder(p, 1.0, 1, 1)
+    flat, ends = a.encode_batch(texts, list(range(len(texts))))
+    assert [flat[i:j].tolist() for i, j in zip(ends[:-1], ends[1:], strict=True)] == x  # a batch is its rows
+    none = sd.DropoutEncoder(p, 1.0, 1)
     assert sd.decode(p, none.encode("nothing is merged").tolist()) == "nothing is merged"
     with pytest.raises(ValueError):
-        sd.DropoutEncoder(p, 1.5, 1, 1)
+        sd.DropoutEncoder(p, 1.5, 1)
+
+
+def test_every_occurrence_draws_for_itself():
+    p = sd.Pieces()
+    enc = sd.DropoutEncoder(p, 0.1, 1)
+    same = [enc.encode("international", d).tolist() for d in range(300)]
+    assert len(set(map(tuple, same))) > 10  # by document
+    got = enc.encode(" ".join(["international"] * 2000), 1).tolist()
+    ways = set("|".join(p.raw[i].decode() for i in got).split("| "))
+    assert len(ways) > 30  # by place
+    plain = enc.p.score.keys() & {"▁international"}
+    share = sum(len(s) == 1 for s in same) / len(same)
+    assert plain and 0.3 < share < 0.9
+
+
+def test_a_very_long_text_loses_nothing():
+    p = sd.Pieces()
+    enc = sd.DropoutEncoder(p, 0.1, 1)
+    for t in ["x" * 200_000, "word " * 400_000, "日本" * 50_000, " " * 100_000, "\n" * 100_000]:
+        assert sd.decode(p, enc.encode(t, 1).tolist()) == t
 
 
 def test_encode_decode_tables(spark):
