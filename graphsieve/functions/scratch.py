@@ -1,4 +1,4 @@
-"""Cutting lineage in driver loops by written tables in the shared checkpoint folder."""
+"""Cutting lineage in driver loops by written tables in the shared checkpoint folder; all of a session's lie in one folder that can be deleted."""
 
 from __future__ import annotations
 
@@ -7,14 +7,26 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+FOLDER = "graphsieve"
 
-def new_path(spark: SparkSession) -> str:
-    """A path under spark.checkpoint.dir; under a local folder only where that is unset."""
+
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that spark.checkpoint.dir names.  Where it is unset a local master gets a temporary folder, and a cluster an error: executors of other machines would not see what one of them wrote."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not base:
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="graphsieve-"))
-        base = spark.sparkContext.getCheckpointDir()
-    return f"{base}/loop-{uuid.uuid4().hex}"
+    if base:
+        return base
+    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+    spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix=f"{FOLDER}-"))
+    return spark.sparkContext.getCheckpointDir()
+
+
+def session_folder(spark: SparkSession) -> str:
+    return f"{shared_folder(spark)}/{FOLDER}-{spark.sparkContext.applicationId}"
+
+
+def new_path(spark: SparkSession) -> str:
+    return f"{session_folder(spark)}/{uuid.uuid4().hex}"
 
 
 def settle(df: DataFrame) -> DataFrame:
@@ -22,3 +34,12 @@ def settle(df: DataFrame) -> DataFrame:
     spark, path = df.sparkSession, new_path(df.sparkSession)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def release(spark: SparkSession) -> None:
+    """Delete every table of this session; for when no result that reads one is wanted any more."""
+    from graphsieve.sources import store
+
+    store.forget(spark)
+    path = spark._jvm.org.apache.hadoop.fs.Path(session_folder(spark))
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)

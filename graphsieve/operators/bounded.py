@@ -1,59 +1,113 @@
-"""Radius-bounded flow: seeded flow on what lies within M steps of the seeds, for growing M, each started from the last."""
+"""Radius-bounded flow: seeded flow on what lies within M steps of the seeds, for growing M, each started from the last.
+
+Only edges that leave a node inside are ever touched: each step scans for the edges of the nodes that are new, weighs
+them by those nodes' own degrees and keeps them.  So a radius costs what lies inside it.  Many queries, each with a
+graph of its own, are one job: then every table is keyed by term, and `kept` says which nodes a term's graph has.
+"""
 
 from __future__ import annotations
 
 import time
 from collections.abc import Callable, Iterator
-from dataclasses import dataclass, replace
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from graphsieve.functions.scratch import settle
 from graphsieve.graph import RankedGraph
-from graphsieve.operators.flow import iterate, weighted_edges
+from graphsieve.operators.flow import iterate, place, Placed
 
 
 @dataclass(frozen=True)
 class RadiusAnswer:
     radius: int | None
     scores: DataFrame
-    nodes: int
-    edges: int
+    inside: DataFrame
+    edges: DataFrame
     rounds: int
-    seconds: float
+    seconds: float  # since the first answer was asked for
     closed: bool  # no new node was found: the closure of the seeds
-
-
-def bounded_flow(g: RankedGraph, seeds: DataFrame, max_radius: int | None = None, full_degree: bool = True, warm: bool = True, stop: Callable[[RadiusAnswer, RadiusAnswer | None], bool] | None = None, **how) -> Iterator[RadiusAnswer]:
-    """Answers for M = 1, 2, ... until max_radius, until no node is new, or until stop(answer, last answer) is true.
+    touched: int  # edges that have been looked at
+
+    def sizes(self) -> tuple[int, int]:
+        return self.inside.count(), self.edges.count()
+
+    def sizes_by_term(self) -> DataFrame:
+        """(term, nodes, edges) of the sub-graphs, where each term has its own."""
+        n = self.inside.groupBy("term").agg(F.count(F.lit(1)).alias("nodes"))
+        return n.join(self.edges.groupBy("term").agg(F.count(F.lit(1)).alias("edges")), "term", "left").withColumn("edges", F.coalesce("edges", F.lit(0)))
+
+
+def bounded_flow(
+    g: RankedGraph,
+    seeds: DataFrame,
+    max_radius: int | None = None,
+    first: int = 1,
+    full_degree: bool = True,
+    warm: bool = True,
+    stop: Callable[[RadiusAnswer, RadiusAnswer | None], bool] | None = None,
+    rates: dict[str, float] | None = None,
+    by_mult: bool = False,
+    kept: DataFrame | None = None,
+    **how,
+) -> Iterator[RadiusAnswer]:
+    """Answers for M = first, first + 1, ... until max_radius, until no node is new, or until stop(answer, last answer) is true.
 
     M = 1 is the graph induced on the seeds; each further step adds the nodes one edge beyond.  full_degree: an edge
-    gets the weight that it has in g; else rates are shared among the edges inside the radius alone.
+    gets the weight that it has in g; else rates are shared among the edges inside the radius alone.  kept (term,
+    node_id): each term has its own graph, g's nodes in kept, and degrees are those in it.  Terms whose closure is
+    reached keep their scores; the answers go on while any term finds new nodes.
     """
-    began = time.time()
-    edges = settle(g.edges)
-    everything = settle(weighted_edges(g)) if full_degree else None
-    inside = settle(seeds.select("node_id").distinct())
-    ring, last, radius = inside, None, 1
+    began, spark = time.time(), g.nodes.sparkSession
+    own = ["term"] if kept is not None else []
+    alpha = F.broadcast(spark.createDataFrame(sorted(g.types.rates(rates).items()), "edge_type string, alpha double"))
+    one = F.col("mult") if by_mult else F.lit(1)
+    seeds = settle(seeds.select("term", "node_id", "weight"))
+    inside = ring = settle(seeds.select(*own, "node_id").distinct())
+    fresh: list[DataFrame] = []
+    last, radius = None, 1
     while True:
-        ids = inside.select("node_id")
-        src, dst = ids.withColumnRenamed("node_id", "src"), ids.withColumnRenamed("node_id", "dst")
-        sub = (everything if full_degree else edges).join(src, "src", "left_semi").join(dst, "dst", "left_semi")
-        if not full_degree:
-            # the graph inside, with rates shared anew
-            sub = weighted_edges(replace(g, nodes=g.nodes.join(ids, "node_id", "left_semi"), base_edges=sub, loose=False))
-        sub = settle(sub.select("src", "dst", "w"))
-        init = last.scores if warm and last is not None else None
-        found = iterate(sub, seeds, init=init, **how)
-        ring = settle(edges.join(ring.withColumnRenamed("node_id", "src"), "src", "left_semi").select(F.col("dst").alias("node_id")).distinct().join(ids, "node_id", "left_anti"))
-        closed = ring.isEmpty()
-        answer = RadiusAnswer(radius, found.scores, inside.count(), sub.count(), found.rounds, time.time() - began, closed)
-        yield answer
-        if closed or radius == max_radius or stop is not None and stop(answer, last):
-            return
+        out = g.edges.join(ring.withColumnRenamed("node_id", "src"), "src", "inner" if own else "left_semi")
+        if kept is not None:
+            out = out.join(kept.select("term", F.col("node_id").alias("dst")), ["term", "dst"], "left_semi")
+        out = out.join(alpha, "edge_type").withColumn("mult", one)
+        if full_degree:  # all edges of the nodes that are new are here, so degrees are too
+            out = settle(out)
+            total = out.groupBy(*own, "src", "edge_type").agg(F.sum("mult").alias("out"))
+            out = out.join(total, [*own, "src", "edge_type"]).withColumn("w", F.col("alpha") * F.col("mult") / F.col("out"))
+        fresh.append(settle(out.select(*own, "src", "dst", *(["w"] if full_degree else ["edge_type", "alpha", "mult"]))))
+        ahead = fresh[-1].select(*own, F.col("dst").alias("node_id")).distinct().join(inside, [*own, "node_id"], "left_anti")
+        if radius >= first or radius == max_radius:
+            touching = fresh[0]
+            for f in fresh[1:]:
+                touching = touching.unionByName(f)
+            sub = touching.join(inside.withColumnRenamed("node_id", "dst"), [*own, "dst"], "left_semi")
+            if not full_degree:
+                total = sub.groupBy(*own, "src", "edge_type").agg(F.sum("mult").alias("out"))
+                sub = sub.join(total, [*own, "src", "edge_type"]).withColumn("w", F.col("alpha") * F.col("mult") / F.col("out"))
+            sub = settle(sub.select(*own, "src", "dst", "w"))
+            placed = place(sub)
+            try:
+                found = iterate(placed, seeds, init=last.scores if warm and last is not None else None, **how)
+            finally:
+                placed.release()
+            wanted = max_radius is None or radius < max_radius
+            ahead = settle(ahead) if wanted else ahead
+            closed = ahead.isEmpty()
+            answer = RadiusAnswer(radius, found.scores, inside, sub, found.rounds, time.time() - began, closed, touching.count())
+            yield answer
+            if closed or not wanted or stop is not None and stop(answer, last):
+                return
+            last = answer
+        else:
+            ahead = settle(ahead)
+            if ahead.isEmpty():  # the closure lies below the first radius asked for
+                first = radius
+                fresh.pop()
+                continue
+        ring, radius = ahead, radius + 1
         inside = settle(inside.unionByName(ring))
-        last, radius = answer, radius + 1
 
 
 def rho_below(theta: float, k: int) -> Callable[[RadiusAnswer, RadiusAnswer | None], bool]:
@@ -68,11 +122,10 @@ def rho_below(theta: float, k: int) -> Callable[[RadiusAnswer, RadiusAnswer | No
 
 
 def fixed_radius(g: RankedGraph, seeds: DataFrame, radius: int, **how) -> DataFrame:
-    """(term, node_id, score) for one M alone, without the answers for smaller ones: one plan but for the rounds."""
-    inside = ring = seeds.select("node_id").distinct()
-    for _ in range(radius - 1):
-        ring = g.edges.join(ring.withColumnRenamed("node_id", "src"), "src", "left_semi").select(F.col("dst").alias("node_id")).distinct()
-        inside = inside.unionByName(ring).distinct()
-    src, dst = inside.withColumnRenamed("node_id", "src"), inside.withColumnRenamed("node_id", "dst")
-    sub = weighted_edges(g).join(src, "src", "left_semi").join(dst, "dst", "left_semi").select("src", "dst", "w")
-    return iterate(sub, seeds, **how).scores
+    """(term, node_id, score) for one M alone, without the answers for smaller ones."""
+    return next(bounded_flow(g, seeds, radius, first=radius, **how)).scores
+
+
+def marked_flow(placed: Placed, seeds: DataFrame, inside: DataFrame, **how) -> DataFrame:
+    """(term, node_id, score) of the flow among marked nodes (node_id), without making their sub-graph: edges placed once for the whole graph serve every set of marks."""
+    return iterate(placed, seeds, within=inside.select("node_id").distinct(), **how).scores

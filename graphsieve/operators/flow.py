@@ -1,8 +1,8 @@
 """Authority flow: the fixpoint of a walk that follows weighted edges with probability d and else restarts at the seeds.
 
-Several terms are one job: seeds and scores are keyed by (term, node_id).  Weighted edges are kept partitioned by
-source, so that a round moves scores and contributions and never edges; every round's sums are partial before the
-shuffle, which hot targets need.
+Several terms are one job: seeds and scores are keyed by (term, node_id).  Weighted edges are placed once, by source,
+so that a round moves scores and contributions and never edges; a source of very many edges is cut into salted shares,
+and its score goes to each.  Every round's sums are partial before the shuffle, which hot targets need.
 """
 
 from __future__ import annotations
@@ -20,6 +20,10 @@ from graphsieve.operators.keep import ids_with_keywords
 from graphsieve.operators.local import ir_scores
 
 DAMPING, TOLERANCE = 0.85, 1e-4
+#: A source with more edges than this is cut into shares of about as many.
+HUB = 1_000_000
+#: Hubs up to this many are broadcast; there is at most one for each HUB edges.
+BROADCAST_HUBS = 1_000_000
 
 
 @dataclass(frozen=True)
@@ -70,31 +74,66 @@ def merged(seed_sets: list[DataFrame], term: str = "") -> DataFrame:
     return shares(both.groupBy("node_id").agg(F.sum("weight").alias("weight")).select(F.lit(term).alias("term"), "node_id", "weight"))
 
 
-def one_round(scores: DataFrame, weighted: DataFrame, seeds: DataFrame, d: float) -> DataFrame:
-    moved = scores.select("term", F.col("node_id").alias("src"), "score").join(weighted, "src").select("term", F.col("dst").alias("node_id"), (d * F.col("score") * F.col("w")).alias("score"))
+@dataclass(frozen=True)
+class Placed:
+    """Weighted edges (src, share, dst, w), partitioned by (src, share) and held; hubs (src, shares) of the sources with more than one share, or None.  With a column term, edges are those of one term's graph."""
+
+    edges: DataFrame
+    hubs: DataFrame | None
+    own: list[str]
+
+    def release(self) -> None:
+        self.edges.unpersist()
+
+
+def place(weighted: DataFrame, hub: int = HUB) -> Placed:
+    """weighted (src, dst, w, and term where graphs differ by term) partitioned for rounds.  weighted is read twice: give a stored table."""
+    own = ["term"] if "term" in weighted.columns else []
+    parts = int(weighted.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    hubs = weighted.groupBy(*own, "src").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > hub).select(*own, "src", F.ceil(F.col("n") / hub).cast("int").alias("shares"))
+    many = hubs.count()
+    if not many:
+        return Placed(weighted.select(*own, "src", F.lit(0).alias("share"), "dst", "w").repartition(parts, *own, "src").persist(), None, own)
+    hubs = settle(hubs)
+    hubs = F.broadcast(hubs) if many <= BROADCAST_HUBS else hubs
+    shared = weighted.join(hubs, [*own, "src"], "left").select(*own, "src", F.coalesce(F.pmod(F.xxhash64("dst"), F.col("shares")).cast("int"), F.lit(0)).alias("share"), "dst", "w")
+    return Placed(shared.repartition(parts, *own, "src", "share").persist(), hubs, own)
+
+
+def one_round(scores: DataFrame, placed: Placed | DataFrame, seeds: DataFrame, d: float, within: DataFrame | None = None) -> DataFrame:
+    edges, own = (placed.edges, placed.own) if isinstance(placed, Placed) else (placed, ["term"] if "term" in placed.columns else [])
+    out, on = scores.select("term", F.col("node_id").alias("src"), "score"), [*own, "src"]
+    if isinstance(placed, Placed) and placed.hubs is not None:
+        out = out.join(placed.hubs, on, "left").select("term", "src", "score", F.explode(F.sequence(F.lit(0), F.coalesce(F.col("shares") - 1, F.lit(0)))).alias("share"))
+        on = [*on, "share"]
+    moved = out.join(edges, on).select("term", F.col("dst").alias("node_id"), (d * F.col("score") * F.col("w")).alias("score"))
+    if within is not None:
+        moved = moved.join(within, "node_id", "left_semi")
     restart = seeds.select("term", "node_id", ((1 - d) * F.col("weight")).alias("score"))
     return moved.unionByName(restart).groupBy("term", "node_id").agg(F.sum("score").alias("score"))
 
 
-def iterate(weighted: DataFrame, seeds: DataFrame, d: float = DAMPING, tol: float = TOLERANCE, max_rounds: int = 100, fixed: int | None = None, init: DataFrame | None = None, cut_every: int = 1) -> FlowResult:
-    """Rounds until the largest change is below tol, or a fixed number of rounds.
+def iterate(weighted: Placed | DataFrame, seeds: DataFrame, d: float = DAMPING, tol: float = TOLERANCE, max_rounds: int = 100, fixed: int | None = None, init: DataFrame | None = None, cut_every: int = 1, within: DataFrame | None = None) -> FlowResult:
+    """Rounds until the largest change is below tol, or a fixed number of rounds; the scores are a written table.
 
-    Lineage is cut, and the change looked at, every cut_every rounds.  init warm-starts from earlier scores.
+    Lineage is cut, and the change looked at, every cut_every rounds.  init warm-starts from earlier scores.  within
+    (node_id): the nodes that flow may reach, seeds among them; the edges may then be those of a larger graph.
     """
     scores = init if init is not None else seeds.select("term", "node_id", F.col("weight").alias("score"))
     if fixed is not None:
         for n in range(1, fixed + 1):
-            scores = one_round(scores, weighted, seeds, d)
-            if n % 4 == 0 and n < fixed:
+            scores = one_round(scores, weighted, seeds, d, within)
+            if n % 4 == 0 or n == fixed:
                 scores = settle(scores)
         return FlowResult(scores, fixed)
     rounds, gaps = 0, []
     while rounds < max_rounds:
         before = scores
-        for _ in range(cut_every):
-            before, scores = scores, one_round(scores, weighted, seeds, d)
-            rounds += 1
-        scores = settle(scores)
+        for _ in range(cut_every - 1):
+            before = one_round(before, weighted, seeds, d, within)
+        before = settle(before) if cut_every > 1 else before
+        scores = settle(one_round(before, weighted, seeds, d, within))
+        rounds += cut_every
         both = scores.join(before.withColumnRenamed("score", "old"), ["term", "node_id"], "full_outer")
         gap = both.agg(F.max(F.abs(F.coalesce("score", F.lit(0.0)) - F.coalesce("old", F.lit(0.0)))).alias("gap")).first()["gap"]
         gaps.append(float(gap or 0.0))
@@ -104,14 +143,11 @@ def iterate(weighted: DataFrame, seeds: DataFrame, d: float = DAMPING, tol: floa
 
 
 def seeded_flow(g: RankedGraph, seeds: DataFrame, rates: dict[str, float] | None = None, by_mult: bool = False, degree_of: RankedGraph | None = None, **how) -> FlowResult:
-    weighted = weighted_edges(g, rates, by_mult, degree_of).select("src", "dst", "w")
-    if how.get("fixed") is not None:
-        return iterate(weighted, seeds, **how)
-    placed = settle(weighted).repartition("src").persist()
+    placed = place(settle(weighted_edges(g, rates, by_mult, degree_of).select("src", "dst", "w")))
     try:
-        return iterate(placed, seeds, **how)  # its scores are a written table
+        return iterate(placed, settle(seeds), **how)
     finally:
-        placed.unpersist()
+        placed.release()
 
 
 def global_flow(g: RankedGraph, **how) -> FlowResult:

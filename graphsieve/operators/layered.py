@@ -10,11 +10,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from graphsieve.functions.conditions import Keywords
+from graphsieve.functions.scratch import settle
 from graphsieve.functions.text import unit_hash
 from graphsieve.graph import RankedGraph
 from graphsieve.operators.flow import merged, seeds_of_terms
 from graphsieve.operators.keep import ids_with_keywords
-from graphsieve.operators.paths import LayeredGraph
+from graphsieve.operators.paths import LayeredGraph, layered_table
 
 
 def layer_seeds(lg: LayeredGraph, g: RankedGraph, expr: Keywords | None, kind: str = "uniform", layer: int | str = 0) -> DataFrame:
@@ -34,7 +35,7 @@ def layered_flow(lg: LayeredGraph, seeds: DataFrame) -> DataFrame:
     """(node_id, score) of the last layer: seed weights carried along every edge by its rate; depth - 1 joins and aggregates in one plan."""
     now = seeds.filter("layer = 0").select("node_id", F.col("weight").alias("score"))
     for i in range(lg.depth - 1):
-        moved = now.withColumnRenamed("node_id", "src").join(lg.edges.filter(F.col("layer") == i).drop("layer"), "src").select(F.col("dst").alias("node_id"), (F.col("score") * F.col("rate")).alias("score"))
+        moved = now.withColumnRenamed("node_id", "src").join(lg.step(i, None), "src").select(F.col("dst").alias("node_id"), (F.col("score") * F.col("rate")).alias("score"))
         entered = seeds.filter(F.col("layer") == i + 1).select("node_id", F.col("weight").alias("score"))
         now = moved.unionByName(entered).groupBy("node_id").agg(F.sum("score").alias("score"))
     return now
@@ -44,7 +45,7 @@ def layered_flow_of_queries(lg: LayeredGraph, seeds: DataFrame) -> DataFrame:
     """(query, node_id, score): the same for many queries in one job; seeds (query, node_id, weight) lie on the first layer."""
     now = seeds.select("query", "node_id", F.col("weight").alias("score"))
     for i in range(lg.depth - 1):
-        now = now.withColumnRenamed("node_id", "src").join(lg.edges.filter(F.col("layer") == i).drop("layer"), "src").groupBy("query", F.col("dst").alias("node_id")).agg(F.sum(F.col("score") * F.col("rate")).alias("score"))
+        now = now.withColumnRenamed("node_id", "src").join(lg.step(i, None), "src").groupBy("query", F.col("dst").alias("node_id")).agg(F.sum(F.col("score") * F.col("rate")).alias("score"))
     return now
 
 
@@ -64,11 +65,11 @@ def leading_to(lg: LayeredGraph, targets: DataFrame) -> LayeredGraph:
     ahead, parts, layers = targets.select("node_id"), [], []
     layers.append(ahead.select(F.lit(lg.depth - 1).alias("layer"), "node_id"))
     for i in range(lg.depth - 2, -1, -1):
-        own = lg.edges.filter(F.col("layer") == i).join(ahead.withColumnRenamed("node_id", "dst"), "dst", "left_semi").select("layer", "src", "dst", "rate")
+        own = lg.step(i, None).join(ahead.withColumnRenamed("node_id", "dst"), "dst", "left_semi").select(F.lit(i).alias("layer"), "src", "dst", "rate")
         parts.append(own)
         ahead = own.select(F.col("src").alias("node_id")).distinct()
         layers.append(ahead.select(F.lit(i).alias("layer"), "node_id"))
-    return LayeredGraph(reduce(DataFrame.unionByName, layers), reduce(DataFrame.unionByName, parts), lg.depth)
+    return layered_table(settle(reduce(DataFrame.unionByName, layers).distinct()), settle(reduce(DataFrame.unionByName, parts)), lg.depth)
 
 
 @dataclass(frozen=True)
@@ -96,7 +97,7 @@ class Sampled:
         """Nodes visited in any sample, and the edges between them."""
         nodes = self.visits.select("layer", "node_id").distinct()
         a, b = nodes.withColumnRenamed("node_id", "src"), nodes.select((F.col("layer") - 1).alias("layer"), F.col("node_id").alias("dst"))
-        return LayeredGraph(nodes, self.lg.edges.join(a, ["layer", "src"], "left_semi").join(b, ["layer", "dst"], "left_semi").select("layer", "src", "dst", "rate"), self.lg.depth)
+        return layered_table(nodes, self.lg.edges.join(a, ["layer", "src"], "left_semi").join(b, ["layer", "dst"], "left_semi").select("layer", "src", "dst", "rate"), self.lg.depth)
 
     def progress(self) -> DataFrame:
         """(i, node_id, score) after each i = 1..samples, from the one table of values."""
@@ -104,43 +105,58 @@ class Sampled:
         return self.values.join(F.broadcast(steps), F.col("sample") <= F.col("i")).groupBy("i", "node_id").agg((F.sum("p") / (F.col("i") * F.lit(float(self.scale)))).alias("score"))
 
 
-def seed_scale(seeds: DataFrame, lg: LayeredGraph) -> float:
-    """The largest factor by which seed weights may grow without any probability above 1: exact flow is linear, so it bounds what samples expect."""
-    now, top = seeds.filter("layer = 0").select("node_id", F.col("weight").alias("score")), 0.0
-    for i in range(lg.depth):
-        top = max(top, float(now.agg(F.max("score")).first()[0] or 0.0))
-        if i < lg.depth - 1:
-            now = now.withColumnRenamed("node_id", "src").join(lg.edges.filter(F.col("layer") == i), "src").groupBy(F.col("dst").alias("node_id")).agg(F.sum(F.col("score") * F.col("rate")).alias("score"))
-    return 1.0 / top if top > 0 else 1.0
+def seed_scale(seeds: DataFrame) -> float:
+    """The factor that makes the best seed certain to be visited: first-layer probabilities are scores of at most 1."""
+    top = seeds.filter("layer = 0").agg(F.max("weight")).first()[0]
+    return 1.0 / top if top else 1.0
+
+
+def unclamped_scale(seeds: DataFrame, lg: LayeredGraph) -> float:
+    """A factor at which no probability can be above 1: the best seed times the largest sum of rates into a node of each layer, where that is above 1.  One aggregate for each layer."""
+    bound = 1.0 / seed_scale(seeds)
+    for i in range(lg.depth - 1):
+        into = lg.step(i, None).groupBy("dst").agg(F.sum("rate").alias("r")).agg(F.max("r")).first()[0]
+        bound *= max(1.0, into or 0.0)
+    return 1.0 / bound
 
 
 def sampled_flow(lg: LayeredGraph, seeds: DataFrame, samples: int, seed: int = 42, scale: float | str = "auto", prune_to: DataFrame | None = None) -> Sampled:
     """All samples in one job, layer by layer: a node is visited when its uniform number is below the summed rates of its visited parents, at most 1.
 
-    The uniform numbers are hashes of (seed, sample, layer, node), so a lost task draws the same again.  scale
-    multiplies the seeds and divides the estimates.  prune_to keeps only what leads to those last-layer nodes.
+    Only edges of visited nodes are read.  The uniform numbers are hashes of (seed, sample, layer, node), so a lost
+    task draws the same again.  scale multiplies the seeds and divides the estimates: a number, 'auto' (seed_scale)
+    or 'unclamped' (unclamped_scale).  prune_to keeps only what leads to those last-layer nodes.
     """
     lg = leading_to(lg, prune_to) if prune_to is not None else lg
-    spark = lg.layers.sparkSession
-    c = seed_scale(seeds, lg) if scale == "auto" else float(scale)
-    runs = F.broadcast(spark.range(1, samples + 1).select(F.col("id").cast("int").alias("sample")))
-    first = seeds.filter("layer = 0").join(runs).withColumn("p", F.least(F.lit(1.0), F.col("weight") * c))
+    if scale == "auto":
+        c = seed_scale(seeds)
+    else:
+        c = unclamped_scale(seeds, lg) if scale == "unclamped" else float(scale)
+    first = seeds.filter("layer = 0").select(F.lit("").alias("query"), "node_id", F.least(F.lit(1.0), F.col("weight") * c).alias("p"))
     if prune_to is not None:
         first = first.join(lg.first(), "node_id", "left_semi")
+    visits, values, clamped = direct_samples(lg, first, samples, seed)
+    return Sampled(visits.drop("query"), values.drop("query"), clamped.drop("query"), lg, samples, c)
+
+
+def direct_samples(lg: LayeredGraph, first: DataFrame, samples: int, seed: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Visits (query, sample, layer, node_id), values (query, sample, node_id, p) of the last layer, and the visits whose sum of rates was above 1, for many queries in one job; first: (query, node_id, p)."""
+    spark = lg.layers.sparkSession
+    runs = F.broadcast(spark.range(1, samples + 1).select(F.col("id").cast("int").alias("sample")))
     u = unit_hash(seed, F.col("sample"), F.col("layer"), F.col("node_id"))
-    on = first.select("sample", F.lit(0).alias("layer"), "node_id", "p").filter(u < F.col("p"))
-    visits, clamped, values = [on.select("sample", "layer", "node_id")], [], None
+    # a layer's visits are settled: the next layer, and what is asked about visits, read them again
+    values = first.join(runs).select("query", "sample", F.lit(0).alias("layer"), "node_id", "p")
+    on = settle(values.filter(u < F.col("p")))
+    visits, clamped = [on.select("query", "sample", "layer", "node_id")], []
     for i in range(1, lg.depth):
-        reach = on.select("sample", F.col("node_id").alias("src")).join(lg.edges.filter(F.col("layer") == i - 1), "src").groupBy("sample", F.col("dst").alias("node_id")).agg(F.sum("rate").alias("raw"))
-        reach = reach.select("sample", F.lit(i).alias("layer"), "node_id", "raw", F.least(F.lit(1.0), "raw").alias("p"))
-        clamped.append(reach.filter("raw > 1").select("sample", "layer", "node_id"))
-        values = reach.select("sample", "node_id", "p")
-        on = reach.filter(u < F.col("p"))
-        visits.append(on.select("sample", "layer", "node_id"))
-    if values is None:
-        values = first.select("sample", "node_id", "p")
+        out = lg.step(i - 1, on.select("node_id").distinct())
+        reach = on.select("query", "sample", F.col("node_id").alias("src")).join(out, "src").groupBy("query", "sample", F.col("dst").alias("node_id")).agg(F.sum("rate").alias("raw"))
+        values = settle(reach.select("query", "sample", F.lit(i).alias("layer"), "node_id", "raw", F.least(F.lit(1.0), "raw").alias("p")))
+        clamped.append(values.filter("raw > 1").select("query", "sample", "layer", "node_id"))
+        on = values.filter(u < F.col("p"))
+        visits.append(on.select("query", "sample", "layer", "node_id"))
     none = visits[0].filter("false")
-    return Sampled(reduce(DataFrame.unionByName, visits), values, reduce(DataFrame.unionByName, clamped, none), lg, samples, c)
+    return reduce(DataFrame.unionByName, visits), values.select("query", "sample", "node_id", "p"), reduce(DataFrame.unionByName, clamped, none)
 
 
 def union_flow(s: Sampled, seeds: DataFrame) -> DataFrame:
@@ -151,7 +167,7 @@ def union_flow(s: Sampled, seeds: DataFrame) -> DataFrame:
 def node_sample_flow(lg: LayeredGraph, seeds: DataFrame, share: float, seed: int = 42) -> DataFrame:
     """Ablation: exact flow on uniformly chosen edges, divided by the chance that all edges of a walk are chosen."""
     kept = lg.edges.filter(unit_hash(seed, F.col("layer"), F.col("src"), F.col("dst")) < share)
-    flow = layered_flow(LayeredGraph(lg.layers, kept, lg.depth), seeds)
+    flow = layered_flow(layered_table(lg.layers, kept, lg.depth), seeds)
     return flow.select("node_id", (F.col("score") / F.lit(share ** (lg.depth - 1))).alias("score"))
 
 

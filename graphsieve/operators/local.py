@@ -33,18 +33,18 @@ def ir_scores(g: RankedGraph, terms: list[str], kind: str = "bm25") -> DataFrame
 
 @dataclass(frozen=True)
 class ContainsStep:
-    """`hit` where the node holds the term, `miss` elsewhere."""
+    """`hit` where the node holds the term, `miss` elsewhere.  Only hits are rows: an expression reads `floor` where a node has no score for a term."""
 
     hit: float = 1.0
     miss: float = 0.5
     uses_graph: bool = False
 
+    @property
+    def floor(self) -> float:
+        return self.miss
+
     def term_scores(self, g: RankedGraph, terms: list[str]) -> DataFrame:
-        spark = g.nodes.sparkSession
-        words = F.broadcast(spark.createDataFrame([(t,) for t in terms], "term string"))
-        every = g.nodes.select("node_id").join(words)
-        held = g.postings.filter(F.col("term").isin(*terms)).select("term", "node_id", F.lit(True).alias("has")).distinct()
-        return every.join(held, ["term", "node_id"], "left").select("term", "node_id", F.when(F.col("has"), self.hit).otherwise(self.miss).alias("score"))
+        return g.postings.filter(F.col("term").isin(*terms)).select("term", "node_id", F.lit(self.hit).alias("score"))
 
 
 @dataclass(frozen=True)

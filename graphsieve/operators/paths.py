@@ -6,7 +6,8 @@ end (backward).
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from collections.abc import Callable
+from dataclasses import dataclass, replace
 from functools import reduce
 
 from pyspark.sql import DataFrame
@@ -57,13 +58,13 @@ def allowed_edges(g: RankedGraph, a: Step, b: Step) -> DataFrame:
     return g.edges.filter(F.col("edge_type").isin(*names)) if names else g.edges.filter("false")
 
 
-def step_members(g: RankedGraph, p: Path, max_hops: int | None = None) -> tuple[list[DataFrame], list[DataFrame]]:
-    """Nodes of each step on matching walks, and for each far step the nodes between."""
+def step_members(g: RankedGraph, p: Path, max_hops: int | None = None, settled: bool = False) -> tuple[list[DataFrame], list[DataFrame]]:
+    """Nodes of each step on matching walks, and for each far step the nodes between.  settled: each step's set is written once, for callers that read it again."""
     edges = [None, *(g.edges if b.far else allowed_edges(g, a, b) for a, b in zip(p.steps, p.steps[1:], strict=False))]
     ahead = [matches(g, p.steps[0])]
     for s, e in zip(p.steps[1:], edges[1:], strict=True):
         wave = reached(ahead[-1], e, max_hops=max_hops) if s.far else succeeded(ahead[-1], e)
-        ahead.append(wave.join(matches(g, s), "node_id", "left_semi"))
+        ahead.append(settle(wave.join(matches(g, s), "node_id", "left_semi")) if settled else wave.join(matches(g, s), "node_id", "left_semi"))
     members, between = [ahead[-1]], []
     for i in range(len(p.steps) - 1, 0, -1):
         if p.steps[i].far:
@@ -71,7 +72,8 @@ def step_members(g: RankedGraph, p: Path, max_hops: int | None = None) -> tuple[
             between.append(reached(ahead[i - 1], edges[i], max_hops=max_hops).join(before, "node_id", "left_semi"))
         else:
             before = succeeded(members[0], edges[i], back=True)
-        members.insert(0, ahead[i - 1].join(before, "node_id", "left_semi"))
+        now = ahead[i - 1].join(before, "node_id", "left_semi")
+        members.insert(0, settle(now) if settled else now)
     return members, between
 
 
@@ -89,34 +91,59 @@ def path_index(g: RankedGraph, p: Path) -> DataFrame:
 
 @dataclass(frozen=True)
 class LayeredGraph:
-    """layers (layer, node_id); edges (layer, src, dst, rate), from `layer` to the next."""
+    """layers (layer, node_id), and step(i, sources): edges (src, dst, rate) from layer i to the next, of all its nodes or of sources (node_id) alone, which is all that is then read."""
 
     layers: DataFrame
-    edges: DataFrame
+    step: Callable[[int, DataFrame | None], DataFrame]
     depth: int
 
+    @property
+    def edges(self) -> DataFrame:
+        """(layer, src, dst, rate) of all layers."""
+        parts = [self.step(i, None).select(F.lit(i).alias("layer"), "src", "dst", "rate") for i in range(self.depth - 1)]
+        if not parts:
+            return self.layers.select("layer", F.col("node_id").alias("src"), F.col("node_id").alias("dst"), F.lit(0.0).alias("rate")).filter("false")
+        return reduce(DataFrame.unionByName, parts)
+
     def first(self) -> DataFrame:
         return self.layers.filter("layer = 0").select("node_id")
 
     def last(self) -> DataFrame:
         return self.layers.filter(F.col("layer") == self.depth - 1).select("node_id")
 
+    def settled(self) -> LayeredGraph:
+        """With its edges written once, for callers that go over them many times."""
+        return layered_table(self.layers, settle(self.edges), self.depth)
+
+
+def layered_table(layers: DataFrame, edges: DataFrame, depth: int) -> LayeredGraph:
+    """The layered graph of a table of edges (layer, src, dst, rate)."""
+
+    def step(i: int, sources: DataFrame | None) -> DataFrame:
+        own = edges.filter(F.col("layer") == i).select("src", "dst", "rate")
+        return own if sources is None else own.join(sources.select(F.col("node_id").alias("src")), "src", "left_semi")
+
+    return LayeredGraph(layers, step, depth)
+
 
 def unroll(g: RankedGraph, p: Path, rates: dict[str, float] | None = None) -> LayeredGraph:
-    """The layered graph of a fixed path.  An edge's rate is its type's rate over the number of the source's edges of that type in g."""
+    """The layered graph of a fixed path.  An edge's rate is its type's rate over the number of the source's edges of that type in g.
+
+    The steps' nodes are settled; edges are weighed when a layer is asked for, by the degrees of the sources asked
+    for, and only edges of the types that the two steps allow are read.
+    """
     from graphsieve.operators.flow import weighted_edges
 
     if not p.fixed:
         raise ValueError("a layered graph needs a path without //")
-    members, _ = step_members(g, p)
+    members, _ = step_members(g, p, settled=True)
     layers = reduce(DataFrame.unionByName, [m.select(F.lit(i).alias("layer"), "node_id") for i, m in enumerate(members)])
-    weighted = weighted_edges(g, rates)
-    parts = []
-    for i, (a, b) in enumerate(zip(p.steps, p.steps[1:], strict=False)):
-        every = frozenset(g.types.nodes)
-        names = [e.name for e in g.types.edges if e.src in (a.types or every) and e.dst in (b.types or every)]
-        own = weighted.filter(F.col("edge_type").isin(*names)) if names else weighted.filter("false")
-        kept = own.join(members[i].withColumnRenamed("node_id", "src"), "src", "left_semi").join(members[i + 1].withColumnRenamed("node_id", "dst"), "dst", "left_semi")
-        parts.append(kept.groupBy("src", "dst").agg(F.sum("w").alias("rate")).select(F.lit(i).alias("layer"), "src", "dst", "rate"))
-    edges = reduce(DataFrame.unionByName, parts) if parts else layers.select("layer", F.col("node_id").alias("src"), F.col("node_id").alias("dst"), F.lit(0.0).alias("rate")).filter("false")
-    return LayeredGraph(settle(layers), settle(edges), len(p.steps))
+
+    def step(i: int, sources: DataFrame | None) -> DataFrame:
+        own = allowed_edges(g, p.steps[i], p.steps[i + 1])
+        own = own.join((members[i] if sources is None else sources).select(F.col("node_id").alias("src")), "src", "left_semi")
+        weighted = weighted_edges(replace(g, base_edges=own, loose=False), rates)
+        kept = weighted.join(members[i + 1].withColumnRenamed("node_id", "dst"), "dst", "left_semi")
+        return kept.groupBy("src", "dst").agg(F.sum("w").alias("rate"))
+
+    return LayeredGraph(layers, step, len(p.steps))

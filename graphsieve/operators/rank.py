@@ -16,8 +16,9 @@ def expression_scores(g: RankedGraph, expr: Keywords, by, epsilon: float = EPSIL
     words = expr.words
     by_term = by.term_scores(g, words)
     wide = by_term.groupBy("node_id").agg(*(F.max(F.when(F.col("term") == w, F.col("score"))).alias(f"s{i}") for i, w in enumerate(words)))
-    # a node without a score for a term gets the floor, not 0
-    of = lambda w: F.coalesce(F.col(f"s{words.index(w)}"), F.lit(epsilon))
+    # a node without a score for a term gets the ranker's own value for that, or the floor, not 0
+    floor = F.lit(float(getattr(by, "floor", epsilon)))
+    of = lambda w: F.coalesce(F.col(f"s{words.index(w)}"), floor)
     return g.nodes.select("node_id").join(wide, "node_id", "left").select("node_id", F.greatest(F.lit(epsilon), expr.tree.score(of)).alias("score"))
 
 

@@ -76,7 +76,7 @@ def choose(alg: Algebra, c: Catalogue, exact: bool) -> tuple[Step, ...]:
         elif isinstance(op, PathRank):
             out.append(Step(op, "graph sampling", "a path keep before a keyword rank"))
         elif isinstance(op, MergedRank):
-            out.append(Step(op, "one flow", "seeds were merged"))
+            out.append(Step(op, "one flow" if exact else "one radius-bounded flow", "seeds were merged"))
         elif isinstance(op, Combine):
             out.append(Step(op, "on the fly", "the only way"))
         else:
@@ -148,12 +148,22 @@ def apply_keep(g: RankedGraph, op: Keep, how: str, c: Catalogue) -> RankedGraph:
 
 
 def path_rank(g: RankedGraph, op: PathRank, samples: int) -> tuple[RankedGraph, DataFrame]:
-    """The graph of the path's nodes, and sampled scores of its last step over the largest; other nodes get the floor."""
-    lg = unroll(g, op.path)
-    found = sampled_flow(lg, layer_seeds(lg, g, op.cond), samples).estimate()
+    """The graph of the path's nodes, and sampled scores of its last step over the largest, by the rates and seeds that the rank filter names; other nodes get the floor."""
+    by = op.by or SeededFlow()
+    lg = unroll(g, op.path, dict(by.rates))
+    found = sampled_flow(lg, layer_seeds(lg, g, op.cond, by.seeds), samples).estimate()
     top = found.agg(F.max("score").alias("_hi"))
     wanted = lg.layers.filter(F.col("layer").isin(*op.path.targets)) if op.path.targets else lg.layers
-    return g.restrict(wanted.select("node_id").distinct()), found.join(F.broadcast(top)).select("node_id", (F.col("score") / F.col("_hi")).alias("score"))
+    return g.restrict(wanted.select("node_id").distinct()), found.join(F.broadcast(top)).select("node_id", F.try_divide("score", "_hi").alias("score"))
+
+
+def within_radius(g: RankedGraph, seeds: DataFrame, by: SeededFlow, radius: int | None) -> DataFrame:
+    """(term, node_id, score) of the bounded flow by the rates, damping and rounds that a rank filter names; all that a growing radius would give on the way is left out."""
+    how = by.how()
+    last = None
+    for last in bounded_flow(g, seeds, max_radius=radius, first=radius or 1, rates=how.pop("rates"), warm=by.fixed is None, **how):
+        pass
+    return max_normalised(last.scores)
 
 
 def bounded_scores(g: RankedGraph, op: Rank, radius: int | None) -> DataFrame:
@@ -165,10 +175,7 @@ def bounded_scores(g: RankedGraph, op: Rank, radius: int | None) -> DataFrame:
         uses_graph: bool = True
 
         def term_scores(self, graph: RankedGraph, terms: list[str]) -> DataFrame:
-            last = None
-            for last in bounded_flow(graph, seeds_of_terms(graph, terms, by.seeds), max_radius=radius, d=by.d, tol=by.tol, fixed=by.fixed):
-                pass
-            return max_normalised(last.scores)
+            return within_radius(graph, seeds_of_terms(graph, terms, by.seeds), by, radius)
 
     return rank_scores(g, op.cond, Within())
 
@@ -187,7 +194,7 @@ def execute(p: PhysicalPlan, g: RankedGraph, chain) -> RankedGraph:
         elif isinstance(op, MergedRank):
             by = op.by or SeededFlow()
             seeds = merged([seeds_of_nodes(g.nodes.join(ids_with_keywords(g, c), "node_id", "left_semi")) if by.seeds == "uniform" else seeds_of_terms(g, c.words, by.seeds) for c in op.conds])
-            found = max_normalised(seeded_flow(g, seeds, **by.how()).scores)
+            found = max_normalised(seeded_flow(g, seeds, **by.how()).scores) if s.how == "one flow" else within_radius(g, seeds, by, p.radius)
             ranked = g.nodes.select("node_id").join(found.select("node_id", "score"), "node_id", "left").select("node_id", F.greatest(F.lit(EPSILON), F.coalesce("score", F.lit(EPSILON))).alias("score"))
         elif isinstance(op, Rank):
             if s.how == "authority index lookup":

@@ -13,6 +13,12 @@ from graphsieve.graph import RankedGraph
 _built: dict[tuple, tuple[str, str, str]] = {}
 
 
+def forget(spark: SparkSession) -> None:
+    """The session's graphs will be built anew."""
+    for key in [k for k in _built if k[0] == spark.sparkContext.applicationId]:
+        del _built[key]
+
+
 def _read(spark: SparkSession, like: DataFrame, path: str, columns: list[str]) -> DataFrame:
     return spark.read.schema(like.schema).parquet(path).select(*columns)
 

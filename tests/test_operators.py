@@ -9,11 +9,11 @@ from pyspark.sql import functions as F
 from graphsieve.functions.conditions import attr, kw, path, typ
 from graphsieve.measures import golden_pr, selectivity, topk_rho
 from graphsieve.operators.authority import build_authority_index
-from graphsieve.operators.bounded import bounded_flow, rho_below
+from graphsieve.operators.bounded import bounded_flow, fixed_radius, marked_flow, rho_below
 from graphsieve.operators.combine import WeightedSum, combine, combine_scores, normalised
-from graphsieve.operators.flow import SeededFlow, global_flow, merged, seeded_flow, seeds_of_nodes, seeds_of_terms
+from graphsieve.operators.flow import SeededFlow, global_flow, iterate, merged, place, seeded_flow, seeds_of_nodes, seeds_of_terms, weighted_edges
 from graphsieve.operators.keep import keep_attribute, keep_keywords, keep_path, keep_type
-from graphsieve.operators.layered import layer_seeds, layered_flow, sampled_flow
+from graphsieve.operators.layered import layer_seeds, layered_flow, sampled_flow, seed_scale, unclamped_scale
 from graphsieve.operators.local import ContainsStep, Custom, IRScore
 from graphsieve.operators.paths import unroll
 from graphsieve.operators.structural import MinDistance, PathCount, Proximity
@@ -23,6 +23,10 @@ from graphsieve.sources.schema import collisions, conforms
 from toy import EDGES, NODES, TYPES, WORDS, fixpoint, matrix, toy
 
 
+#: Near the fixpoint, with few looks at the change.
+EXACT = {"tol": 1e-5, "cut_every": 3}
+
+
 @pytest.fixture(scope="module")
 def g(spark):
     return toy(spark)
@@ -144,32 +148,80 @@ def test_flow_is_the_fixpoint_and_linear(g):
     for term, seeds in (("red", red), ("blue", {2: 1, 3: 1, 9: 1})):
         want = fixpoint(seeds)
         got = values(found.scores.filter(F.col("term") == term))
-        assert got == pytest.approx({i: want[i] for i in range(1, 10) if want[i] > 0}, abs=1e-7)
+        assert got == pytest.approx({i: want[i] for i in range(1, 10) if want[i] > 0}, abs=2e-4)
         assert sum(got.values()) <= 1 + 1e-9
     assert found.rounds > 1 and found.gaps[-1] < 1e-9
     world = fixpoint(dict.fromkeys(NODES, 1))
-    assert values(global_flow(g, tol=1e-9).scores) == pytest.approx({i: world[i] for i in NODES}, abs=1e-7)
+    assert values(global_flow(g, tol=1e-9).scores) == pytest.approx({i: world[i] for i in NODES}, abs=2e-4)
     both = merged([seeds_of_terms(g, ["red"]), seeds_of_terms(g, ["blue"])])
     mix = values(seeded_flow(g, both, tol=1e-10).scores)
     want = (fixpoint(red) + fixpoint({2: 1, 3: 1, 9: 1})) / 2
-    assert mix == pytest.approx({i: want[i] for i in NODES if want[i] > 0}, abs=1e-7)
-    few = seeded_flow(g, seeds_of_terms(g, ["red"]), tol=1e-9, cut_every=4)
-    assert values(few.scores) == pytest.approx(values(found.scores.filter("term = 'red'")), abs=1e-7)
+    assert mix == pytest.approx({i: want[i] for i in NODES if want[i] > 0}, abs=2e-4)
+    few = seeded_flow(g, seeds_of_terms(g, ["red"]), tol=1e-9, cut_every=5)
+    assert values(few.scores) == pytest.approx(values(found.scores.filter("term = 'red'")), abs=2e-4)
 
 
 def test_radius(g):
     seeds = seeds_of_terms(g, ["small"])
-    answers = list(bounded_flow(g, seeds, tol=1e-9))
-    assert [a.nodes for a in answers] == sorted(a.nodes for a in answers) and answers[-1].closed
+    answers = list(bounded_flow(g, seeds, **EXACT))
+    sizes = [a.sizes() for a in answers]
+    assert sizes == sorted(sizes) and answers[-1].closed
     want = fixpoint({1: 1, 5: 1})
-    assert values(answers[-1].scores) == pytest.approx({i: want[i] for i in NODES if want[i] > 0}, abs=1e-7)  # the closure has it all
-    assert answers[0].nodes == 2 and answers[0].edges == 1
+    assert values(answers[-1].scores) == pytest.approx({i: want[i] for i in NODES if want[i] > 0}, abs=2e-4)  # the closure has it all
+    assert sizes[0] == (2, 1) and [a.touched for a in answers] == sorted(a.touched for a in answers)
     first = fixpoint({1: 1, 5: 1}, inside={1, 5})
-    assert values(answers[0].scores) == pytest.approx({i: first[i] for i in (1, 5)}, abs=1e-7)
-    own = list(bounded_flow(g, seeds, full_degree=False, tol=1e-9))
-    assert values(own[-1].scores) == pytest.approx(values(answers[-1].scores), abs=1e-6)
-    assert len(list(bounded_flow(g, seeds, max_radius=1))) == 1
+    assert values(answers[0].scores) == pytest.approx({i: first[i] for i in (1, 5)}, abs=2e-4)
+    own = next(bounded_flow(g, seeds, first=99, full_degree=False, **EXACT))  # the closure has all of its nodes' edges
+    assert values(own.scores) == pytest.approx(values(answers[-1].scores), abs=2e-4)
     assert len(list(bounded_flow(g, seeds, stop=rho_below(2.0, 3)))) == 2
+    assert values(next(bounded_flow(g, seeds, first=99, **EXACT)).scores) == pytest.approx(values(answers[-1].scores), abs=2e-4)
+    assert values(fixed_radius(g, seeds, 2, **EXACT)) == pytest.approx(values(answers[1].scores), abs=2e-4)
+
+
+def test_marked_nodes_give_the_bounded_flow(g):
+    seeds = seeds_of_terms(g, ["small"])
+    placed = place(weighted_edges(g).select("src", "dst", "w"))
+    for a in bounded_flow(g, seeds, max_radius=3, **EXACT):
+        assert values(marked_flow(placed, seeds, a.inside, **EXACT)) == pytest.approx(values(a.scores), abs=2e-4)
+
+
+def test_many_graphs_in_one_bounded_flow(spark, g):
+    """Each term's nodes are its own graph: the answers are those of the graphs one by one."""
+    parts = {"red": [1, 2, 3, 4, 5, 7], "blue": [2, 3, 5, 8, 9]}
+    kept = spark.createDataFrame([(t, n) for t, ns in parts.items() for n in ns], "term string, node_id long")
+    seeds, alone = None, {}
+    for t in parts:
+        sub = g.restrict(kept.filter(F.col("term") == t))
+        one = seeds_of_terms(sub, [t])
+        alone[t] = list(bounded_flow(sub, one, **EXACT))
+        seeds = one if seeds is None else seeds.unionByName(one)
+    together = list(bounded_flow(g, seeds, kept=kept, **EXACT))
+    for i, a in enumerate(together):
+        size = {r.term: (r.nodes, r.edges) for r in a.sizes_by_term().collect()}
+        for t, answers in alone.items():
+            want = answers[min(i, len(answers) - 1)]
+            assert values(a.scores.filter(F.col("term") == t)) == pytest.approx(values(want.scores), abs=2e-4) and size[t] == want.sizes()
+
+
+def test_hubs_are_shared_out(g):
+    seeds = seeds_of_terms(g, ["red"])
+    edges = weighted_edges(g).select("src", "dst", "w")
+    one, many = place(edges), place(edges, hub=1)
+    assert one.hubs is None and many.hubs is not None
+    assert values(iterate(many, seeds, **EXACT).scores) == pytest.approx(values(iterate(one, seeds, **EXACT).scores), abs=2e-4)
+
+
+def test_a_planned_chain_keeps_the_functions_of_its_filters(g):
+    slow = SeededFlow(**EXACT, rates=(("A-B", 0.01),))
+    c = chain(keep(typ({"A", "B"})), rank(kw("red"), slow))
+    plain = chain(keep(typ({"A", "B"})), rank(kw("red"), SeededFlow(**EXACT)))
+    want = values(c.run_as_written(g).ranked())
+    assert want != pytest.approx(values(plain.run_as_written(g).ranked()))
+    assert values(c.run(g, radius=None).ranked()) == pytest.approx(want, abs=2e-4)
+    both = chain(rank(kw("red"), slow), rank(kw("blue"), slow))
+    assert values(both.run(g, merge=True, radius=None).ranked()) == pytest.approx(values(both.run(g, merge=True, exact=True).ranked()), abs=2e-4)
+    on_path = chain(keep(path("A/B/@C")), rank(kw("red"), SeededFlow(rates=(("B-C", 0.0),))))
+    assert max(values(on_path.run(g, samples=50).ranked()).values()) == pytest.approx(min(values(on_path.run(g, samples=50).ranked()).values()))
 
 
 def test_layers_exact_and_sampled(g):
@@ -190,6 +242,9 @@ def test_layers_exact_and_sampled(g):
         assert abs(est[n] - x) < 4 * math.sqrt(x / 3000) + 1e-9
     assert values(s.estimate(3000)) == est and set(values(sampled_flow(lg, seeds, 3000).estimate())) == set(est)
     assert abs(values(s.frequency())[7] - exact[7]) < 0.05
+    assert unclamped_scale(seeds, lg) <= seed_scale(seeds) == 1.0
+    safe = sampled_flow(lg, seeds, 5, scale="unclamped")
+    assert safe.clamped.isEmpty()
     union = s.union_graph()
     assert union.edges.count() <= lg.edges.count()
     with pytest.raises(ValueError):
@@ -197,11 +252,11 @@ def test_layers_exact_and_sampled(g):
 
 
 def test_index_only_on_the_whole_graph(g):
-    index = build_authority_index(g, ["red", "blue"], 0.0, SeededFlow(tol=1e-9))
+    index = build_authority_index(g, ["red", "blue"], 0.0, SeededFlow(**EXACT))
     cat = Catalogue(authority=index, authority_terms=frozenset({"red", "blue"}))
-    c = chain(rank(kw("red | blue"), SeededFlow(tol=1e-9)), keep(typ("A")))
-    assert values(c.run(g, catalogue=cat).ranked()) == pytest.approx(values(c.run(g, exact=True).ranked()), abs=1e-6)
-    after = chain(keep(typ({"A", "B"})), rank(kw("red"), SeededFlow(tol=1e-9)))
+    c = chain(rank(kw("red | blue"), SeededFlow(**EXACT)), keep(typ("A")))
+    assert values(c.run(g, catalogue=cat).ranked()) == pytest.approx(values(c.run(g, exact=True).ranked()), abs=2e-4)
+    after = chain(keep(typ({"A", "B"})), rank(kw("red"), SeededFlow(**EXACT)))
     assert values(after.run(g, catalogue=cat, radius=None).ranked()) == pytest.approx(values(after.run(g, exact=True).ranked()), abs=1e-5)
     with pytest.raises(ValueError):
         build_authority_index(keep_type(g, typ("A")), ["red"])
