@@ -112,6 +112,74 @@ def test_quality_groups_are_judged_by_their_own_rows(spark):
     assert not got[1000] and not got[1001] and sum(got.values()) >= 297
 
 
+def brute_vector(t):
+    """The vector of a text, by the definitions of the statistics."""
+    n, chars, _, dup, rep, _ = brute_quality(t)
+    words = re.findall("[^\x20\x09-\x0d]+", t or "")
+    marks, upper = len(re.findall(r"[!-/:-@\[-`{-~]", t or "")), len(re.findall("[A-Z]", t or ""))
+    return [math.log((chars + 500) / (n + 100)), math.log((marks + 15) / (chars + 500) + 0.03), math.log((n - len(set(words)) + rep + dup + 20) / (n + 100)), math.log((upper + 8.5) / (chars + 500) + 0.017)]
+
+
+def brute_mcd(x, rng, tries=200):
+    """Least determinant of the covariance of a half, by concentration from many random subsets."""
+    n, d = x.shape
+    h, best = (n + d + 1) // 2, (math.inf, None)
+    for _ in range(tries):
+        idx, last = rng.choice(n, d + 2, replace=False), math.inf
+        for _ in range(50):
+            m, c = x[idx].mean(0), np.cov(x[idx].T, bias=True) + quality.FLOOR * np.eye(d)
+            if (now := np.linalg.det(c)) >= last and len(idx) == h:
+                break
+            last = now
+            idx = np.argsort((((x - m) @ np.linalg.inv(c)) * (x - m)).sum(1), kind="stable")[:h]
+        best = min(best, (last, idx.tolist()))
+    return best[0], np.array(best[1])
+
+
+def test_quality_estimates_are_minimum_covariance_determinants(spark):
+    """Groups of over a hundred rows, a third of each far off: estimates against a search from many random starts."""
+    import random
+
+    from samples import prose
+
+    rng, r = random.Random(11), np.random.default_rng(3)
+    data = []
+    for g, lang in enumerate(("en", "de")):
+        for i in range(240):
+            t = prose(rng, lang, rng.randint(80, 400)).capitalize()
+            if i % 3 == 0:
+                t = " ".join(w + "!?"[: i % 2 + 1] for w in t.split())
+            data.append([1000 * g + i, t, lang, "s", None])
+    df = table(spark, data)
+    stats = quality.base_statistics(df, keep=("lang",)).withColumns(quality.vector())
+    vectors = stats.select(F.xxhash64("lang").alias("g"), *quality.STATS).distinct()
+    got = {r_.g: r_ for r_ in quality.robust_estimates(vectors, 2).collect()}
+    for lang in ("en", "de"):
+        x = np.array(sorted({tuple(np.round(np.array(brute_vector(t)) * quality.SCALE)) for _, t, la, *_ in data if la == lang})) / quality.SCALE
+        det, idx = brute_mcd(x, r)
+        m, c = x[idx].mean(0), np.cov(x[idx].T, bias=True) + quality.FLOOR * np.eye(4)
+        near = x[(((x - m) @ np.linalg.inv(c)) * (x - m)).sum(1) <= quality.HALF_SHORT * quality.NEAR]
+        e = got[df.sparkSession.range(1).select(F.xxhash64(F.lit(lang))).first()[0]]
+        mean, cov = np.array([e[f"u{i}"] for i in range(4)]), np.array([[e[f"v{max(i, j)}{min(i, j)}"] for j in range(4)] for i in range(4)])
+        assert abs(e["n"] - len(near)) <= 3
+        assert mean == pytest.approx(near.mean(0), abs=0.01)
+        assert cov == pytest.approx(np.cov(near.T, bias=True) * quality.NEAR_SHORT, abs=0.15 * np.cov(near.T).diagonal().max())
+
+
+@pytest.mark.parametrize("change", [lambda w: w * 3, lambda w: w + "@,", lambda w: w.upper(), None])
+def test_quality_an_outlier_in_one_statistic_goes(spark, change):
+    import random
+
+    from samples import prose
+
+    rng = random.Random(13)
+    data = [[i, prose(rng, "en", rng.randint(80, 400)).capitalize() + ".", "en", f"s{i % 2}", None] for i in range(400)]
+    odd = prose(rng, "en", 150)
+    odd = " ".join(map(change, odd.split())) if change else " ".join(rng.choice(["the", "of", "and", "that", "with", "this"]) for _ in range(150))
+    got = {r.doc_id: r.kept for r in quality.quality_verdicts(table(spark, [*data, [9999, odd, "en", "s1", None]])).collect()}
+    assert not got[9999] and sum(got[i] for i in range(400)) >= 398
+
+
 def test_quality_main_path_is_native(spark):
     plan = quality.quality_verdicts(table(spark))._jdf.queryExecution().toString()
     assert "Python" not in plan and "Arrow" not in plan and "Pandas" not in plan
