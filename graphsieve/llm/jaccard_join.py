@@ -9,7 +9,8 @@
    skipped where sizes and positions leave no room for the overlap needed, and of the pairs that remain a list
    passes on a spanning forest, so that a list of m sets gives fewer than m edges.
 4. The components of these edges are clusters: sets that could be linked are in one cluster.  A cluster's sets meet in
-   one task, or, where they are many, in one task for each pair of tiles; never is a pair of sets a row.
+   one task, or, where they have many elements, in one task for each pair of tiles whose sizes leave room for links;
+   never is a pair of sets a row.
 5. Within a task sets are taken by size.  A set's links are derived from the answers of a highly similar set taken
    before it: only the elements by which the two differ are looked up.  jaccard_links passes on every link, jaccard_join
    each set's number of links and those that connect something new; jaccard_components, which needs no more than the
@@ -24,7 +25,7 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from graphsieve.llm.common import LOWER, ids, per_batch, ready, rows, shuffle_width, stored, texts
@@ -33,7 +34,8 @@ from graphsieve.llm.exchange import deflate, inflate
 KEY_BITS = 40
 BLOCK = 256
 CHAIN_FROM = 1 << 14
-TILE = 2048
+#: Sets of a tile, each of about so many elements; of larger sets a tile has fewer.
+TILE, ELEMENTS = 2048, 256
 BATCH_BYTES = 4 << 20
 
 
@@ -92,6 +94,10 @@ class Shingler:
             self.known = WordHashes()
 
 
+def signed(h: int) -> int:
+    return h - 2**64 if h >= 2**63 else h
+
+
 def signature(s: np.ndarray) -> int:
     return xxhash.xxh3_64_intdigest(s.tobytes()) - 2**63
 
@@ -193,8 +199,8 @@ def frequency_table(counted: DataFrame, width: int, max_frequent: int) -> tuple[
 
 
 def indexed(docs: DataFrame, k: int, limit: Threshold, width: int, table) -> DataFrame:
-    """A stored table of two kinds of rows: for each document its set's name and size; for each batch and part a chunk of index entries."""
-    fields = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("sig", pa.int64()), ("part", pa.int32()), ("keys", pa.large_binary())])
+    """A stored table of two kinds of rows: for each document its set's name and size, and its text's hash, which is Spark's xxhash64; for each batch and part a chunk of index entries."""
+    fields = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("sig", pa.int64()), ("text_hash", pa.int64()), ("part", pa.int32()), ("keys", pa.large_binary())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingles, (names, classes) = Shingler(k), table.value
@@ -222,11 +228,11 @@ def indexed(docs: DataFrame, k: int, limit: Threshold, width: int, table) -> Dat
             parts, keys = keyed(h, width)
             got = chunked(parts, [keys, sig, n, pos], width)
             none = [None] * len(got)
-            return rows(fields, [none, none, none, [p for p, _ in got], [c for _, c in got]])
+            return rows(fields, [none, none, none, none, [p for p, _ in got], [c for _, c in got]])
 
         for b in cut(batches):
-            sizes, sigs, kept = [], [], []
-            for t in texts(b):
+            sizes, sigs, kept, raw = [], [], [], texts(b)
+            for t in raw:
                 s = shingles.of(t)
                 g = signature(s) if len(s) else None
                 sizes.append(len(s))
@@ -242,7 +248,7 @@ def indexed(docs: DataFrame, k: int, limit: Threshold, width: int, table) -> Dat
                 entries.append([s[prefix], np.full(p, g, np.int64), np.full(p, len(s), np.uint32), np.arange(p, dtype=np.uint32)])
                 size += p
             none = [None] * b.num_rows
-            yield rows(fields, [b.column(0), sizes, sigs, none, none])
+            yield rows(fields, [b.column(0), sizes, sigs, [signed(xxhash.xxh64_intdigest(t, seed=42)) for t in raw], none, none])
             shingles.fresh()
             if size > 500_000:
                 yield flush()
@@ -253,7 +259,7 @@ def indexed(docs: DataFrame, k: int, limit: Threshold, width: int, table) -> Dat
             yield flush()
 
     ready(docs.sparkSession)
-    return stored(docs.mapInArrow(run, "doc_id long, n long, sig long, part int, keys binary"))
+    return stored(docs.mapInArrow(run, "doc_id long, n long, sig long, text_hash long, part int, keys binary"))
 
 
 class Forest:
@@ -406,31 +412,57 @@ class Group:
 
 
 def involved_sets(docs: DataFrame, wanted: DataFrame, k: int, max_broadcast_ids: int) -> DataFrame:
-    """(sig, comp, set) for the wanted (doc_id, sig, comp), from their texts; the ids are broadcast while they are few, else the texts are joined."""
-    n = wanted.count()
-    chosen = docs.join(F.broadcast(wanted) if n <= max_broadcast_ids else wanted, "doc_id").select("sig", "comp", "text")
-    fields = pa.schema([("sig", pa.int64()), ("comp", pa.int64()), ("set", pa.large_binary())])
+    """(sig, comp, set) for the wanted (doc_id, sig, comp), from the texts of the rows with these ids, null among them; the ids are broadcast while they are few, else the texts are joined.
+
+    A set is known by its own signature and not by the id of its row, so ids may repeat or be null.
+    """
+    few = wanted.count() <= max_broadcast_ids
+    small = (lambda df: F.broadcast(df)) if few else (lambda df: df)
+    chosen = docs.filter("doc_id is not null").join(small(wanted.select("doc_id").dropna().distinct()), "doc_id", "left_semi").select("text")
+    if not wanted.filter("doc_id is null").isEmpty():
+        chosen = chosen.unionByName(docs.filter("doc_id is null").select("text"))
+    fields = pa.schema([("sig", pa.int64()), ("set", pa.large_binary())])
 
     def make():
         shingles = Shingler(k)
 
         def step(b: pa.RecordBatch) -> list:
             shingles.fresh()
-            return [b.column(0), b.column(1), [shingles.of(t).tobytes() for t in texts(b)]]
+            sets = [s for s in map(shingles.of, texts(b)) if len(s)]
+            return [list(map(signature, sets)), [s.tobytes() for s in sets]]
 
         return step
 
-    return stored(per_batch(chosen, "sig long, comp long, set binary", fields, make).dropDuplicates(["sig"]))
+    found = per_batch(chosen, "sig long, set binary", fields, make)
+    return stored(found.join(small(wanted.select("sig", "comp")), "sig").dropDuplicates(["sig"]))
 
 
-def verified_links(sets: DataFrame, limit: Threshold, tile: int = TILE, give: str = "forest") -> DataFrame:
-    """(a, b, common): links that connect each cluster's components ("forest"); each link once ("links"); or the forest of all links, and for each set of a task (a, null, number of its links there), each link once ("counts").  A cluster of more than `tile` sets is met tile pair by tile pair."""
-    sizes = sets.groupBy("comp").agg(F.count(F.lit(1)).alias("size")).withColumn("tiles", F.ceil(F.col("size") / tile).cast("int"))
-    placed = sets.join(sizes.select("comp", "tiles"), "comp").withColumn("t", F.pmod(F.xxhash64("sig"), F.col("tiles")).cast("int"))
+def tiled(sets: DataFrame, limit: Threshold, tile: int) -> DataFrame:
+    """(comp, i, j, tiles, t, sig, set): each set once for every pair of tiles in which it meets others.
+
+    A cluster's sets lie in tiles by size, each of about `tile` sets and ELEMENTS elements for each of them.  A tile
+    meets those whose sizes leave room for links, and its neighbours.  A cluster of one tile meets in one task.
+    """
+    sized = sets.withColumn("n", (F.octet_length("set") / 8).cast("long"))
+    by_size = sized.groupBy("comp", "n").agg(F.count(F.lit(1)).alias("count")).withColumn("w", F.col("count") * F.greatest("n", F.lit(ELEMENTS)))
+    by_size = by_size.withColumn("before", F.sum("w").over(Window.partitionBy("comp").orderBy("n")) - F.col("w"))
+    share = F.pmod(F.xxhash64("sig"), F.lit(1 << 20)) / F.lit(float(1 << 20))
+    placed = sized.join(by_size, ["comp", "n"]).withColumn("_t", F.floor((F.col("before") + share * F.col("w")) / F.lit(tile * ELEMENTS)).cast("int")).select("comp", "_t", "n", "sig", "set")
+    # tiles are numbered without gaps, so that each but the last has a next one
+    held = placed.groupBy("comp", "_t").agg(F.min("n").alias("lo"), F.max("n").alias("hi"))
+    held = stored(held.withColumns({"t": F.row_number().over(Window.partitionBy("comp").orderBy("_t")) - 1, "tiles": F.count(F.lit(1)).over(Window.partitionBy("comp")).cast("int")}))
+    placed = placed.join(held.select("comp", "_t", "t", "tiles"), ["comp", "_t"])
     one = placed.filter("tiles = 1").select("comp", F.lit(0).alias("i"), F.lit(0).alias("j"), "tiles", "t", "sig", "set")
-    # tile t meets every tile: the pairs (t, u), u >= t, and (u, t), u < t; a tile meets itself in each of its pairs
-    pair = F.explode(F.transform(F.sequence(F.lit(0), F.col("tiles") - 1), lambda u: F.struct(F.least("t", u).alias("i"), F.greatest("t", u).alias("j"))))
-    many = placed.filter("tiles > 1").select("comp", "sig", "set", "tiles", "t", pair.alias("p")).filter("p.i <> p.j").select("comp", F.col("p.i").alias("i"), F.col("p.j").alias("j"), "tiles", "t", "sig", "set")
+    held = held.filter("tiles > 1")
+    x, y = (held.select("comp", F.col("t").alias(a), F.col("lo").alias(f"lo_{a}"), F.col("hi").alias(f"hi_{a}")) for a in "ij")
+    meets = (F.col("i") < F.col("j")) & ((F.col("j") - F.col("i") == 1) | (F.col("lo_j") * limit.t <= 100 * F.col("hi_i")))
+    pairs = x.join(y, "comp").filter(meets).select("comp", F.explode(F.array("i", "j")).alias("t"), "i", "j")
+    many = placed.filter("tiles > 1").join(pairs, ["comp", "t"]).select("comp", "i", "j", "tiles", "t", "sig", "set")
+    return one.unionByName(many)
+
+
+def verified_links(sets: DataFrame, limit: Threshold, tile: int = TILE, give: str = "forest") -> DataFrame:
+    """(a, b, common): links that connect each cluster's components ("forest"); each link once ("links"); or the forest of all links, and for each set of a task (a, null, number of its links there), each link once ("counts").  A cluster of more than one tile is met tile pair by tile pair."""
 
     def run(g: pd.DataFrame) -> pd.DataFrame:
         group = Group([int(s) for s in g["sig"]], [np.frombuffer(b, np.uint64) for b in g["set"]], limit)
@@ -447,7 +479,7 @@ def verified_links(sets: DataFrame, limit: Threshold, tile: int = TILE, give: st
         return pd.DataFrame({c: pd.Series([e[k] for e in ends], dtype="Int64") for k, c in enumerate(("a", "b", "common"))})
 
     ready(sets.sparkSession)
-    return one.unionByName(many).groupBy("comp", "i", "j").applyInPandas(run, "a long, b long, common long")
+    return tiled(sets, limit, tile).groupBy("comp", "i", "j").applyInPandas(run, "a long, b long, common long")
 
 
 def prepared(docs: DataFrame, id_col: str, text_col: str, words: int, limit: Threshold, max_frequent: int, max_broadcast_ids: int) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -458,21 +490,21 @@ def prepared(docs: DataFrame, id_col: str, text_col: str, words: int, limit: Thr
     table = spark.sparkContext.broadcast(frequency_table(frequent_shingles(plain.select("text"), words, width, 3), width, max_frequent))
     index = indexed(plain, words, limit, width, table)
     table.destroy()
-    of_docs = index.filter("part is null").select("doc_id", "n", "sig")
+    of_docs = index.filter("part is null").select("doc_id", "n", "sig", "text_hash")
     clusters = components(candidate_edges(index, limit))
     sigs = of_docs.filter("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("least"))
-    wanted = stored(clusters.select(F.col("node").alias("sig"), "comp").join(sigs, "sig").select(F.col("least").alias("doc_id"), "sig", "comp").dropna())
+    wanted = stored(clusters.select(F.col("node").alias("sig"), "comp").join(sigs, "sig").select(F.col("least").alias("doc_id"), "sig", "comp"))
     return of_docs, sigs, involved_sets(plain, wanted, words, max_broadcast_ids)
 
 
 def labelled(of_docs: DataFrame, sigs: DataFrame, links: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id, sig."""
+    """doc_id, n_shingles, component_id, sig, text_hash, comp: the last names the component, null for an empty set."""
     linked = components(links.select("a", "b"))
     # least id of each component of sets, then of each set, then of each document
     named = sigs.join(linked.select(F.col("node").alias("sig"), "comp"), "sig", "left").withColumn("comp", F.coalesce("comp", "sig"))
     best = named.groupBy("comp").agg(F.min("least").alias("component_id"))
-    by_sig = named.select("sig", "comp").join(best, "comp").select("sig", "component_id")
-    return of_docs.join(by_sig, "sig", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), "sig")
+    by_sig = named.select("sig", "comp").join(best, "comp").select("sig", "comp", "component_id")
+    return of_docs.join(by_sig, "sig", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), "sig", "text_hash", "comp")
 
 
 def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 4, percent: int = 85, max_frequent: int = 4_000_000, max_broadcast_ids: int = 2_000_000, tile: int = TILE) -> DataFrame:
@@ -486,7 +518,22 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     """
     limit = Threshold(percent)
     of_docs, sigs, sets = prepared(docs, id_col, text_col, words, limit, max_frequent, max_broadcast_ids)
-    return labelled(of_docs, sigs, verified_links(sets, limit, tile)).drop("sig")
+    return labelled(of_docs, sigs, verified_links(sets, limit, tile)).drop("sig", "text_hash", "comp")
+
+
+def jaccard_representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 4, percent: int = 85, max_frequent: int = 4_000_000, max_broadcast_ids: int = 2_000_000, tile: int = TILE) -> DataFrame:
+    """doc_id, text_hash, rows, stays: a row for each different pair of id and text (by Spark's xxhash64; null text is empty), and how many rows of docs it stands for.
+
+    Of each component the row of the least id stays, of rows of that id the one of the least text_hash; rows without
+    an id stay only where a component has no other.  Empty sets are no copies of one another and stay.
+    """
+    limit = Threshold(percent)
+    of_docs, sigs, sets = prepared(docs, id_col, text_col, words, limit, max_frequent, max_broadcast_ids)
+    named = stored(labelled(of_docs, sigs, verified_links(sets, limit, tile)))
+    place = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_hash")
+    best = named.filter("comp is not null").groupBy("comp").agg(F.min(place).alias("best"))
+    stays = F.col("comp").isNull() | (F.col("doc_id").eqNullSafe(F.col("best.doc_id")) & (F.col("text_hash") == F.col("best.text_hash")))
+    return named.join(best, "comp", "left").groupBy("doc_id", "text_hash").agg(F.count(F.lit(1)).alias("rows"), F.bool_or(stays).alias("stays"))
 
 
 def jaccard_links(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 4, percent: int = 85, max_frequent: int = 4_000_000, max_broadcast_ids: int = 2_000_000, tile: int = TILE) -> DataFrame:
