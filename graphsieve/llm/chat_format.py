@@ -26,7 +26,15 @@ STATES = 2 * len(ROLES)
 #: How speakers are marked at the start of a line.
 MARKERS = {"system": ("system", "instructions"), "user": ("user", "human", "q"), "assistant": ("assistant", "ai", "bot", "a")}
 CHUNK = 1024
-MARK_RE = re.compile(r"^\s*(?:[#>*\[(]+\s*)?([A-Za-z]{1,16})\s*[\])*]*\s*[:>]\s*(?=\S|$)")
+#: After a single letter only a colon counts: "a > b" has no speaker.
+_MARK = r"^\s*(?:[#>*\[(]+\s*)?(?=[A-Za-z]{2}|[A-Za-z]\s*[\])*]*\s*:)([A-Za-z]{1,16})\s*[\])*]*\s*[:>]"
+MARK_RE = re.compile(_MARK + r"\s*(?=\S|$)")
+#: What is taken off a turn's first line: the marker and one space, so that the text's own indentation stays.
+OFF_RE = re.compile(_MARK + " ?")
+#: Conversations by crc32 of their id; those of one fold are not learned from.
+FOLDS, HELD = 5, 2
+#: Turns in a row whose cells are ordered together.
+TURN_BLOCK = 1024
 #: The canonical form of a turn.
 OPEN, CLOSE = "<|{}|>\n", "\n<|end|>\n"
 N_MARK = 5  # none, one for each role, another speaker
@@ -116,10 +124,16 @@ def edge_roles(model: Model, first: np.ndarray, rest: list[np.ndarray]) -> list[
     return out[::-1]
 
 
+def held_out(conv: Column) -> Column:
+    """Whether a conversation is held out; those without an id are not."""
+    return F.coalesce(F.pmod(F.crc32(conv.cast("string").cast("binary")), F.lit(FOLDS)) == HELD, F.lit(False))
+
+
 def transcript_lines(turns: DataFrame, seed: int = 7) -> DataFrame:
     """Lines of raw transcripts from turns: markers in several styles, and none for some turns, by hash.  The true role stays beside each line for training and measuring.
 
-    (conv_id, turn, tie, line_no, line, role): tie orders rows of one conversation that share a turn number.
+    (conv_id, turn, tie, copy, line_no, line, role): tie orders rows of one conversation that share a turn number, copy
+    tells equal rows apart.  A stored table, so that copy stays what it is.
     """
     tie = F.xxhash64("conv_id", "turn", "role", "text")
     pick = F.pmod(F.xxhash64("tie", F.lit(seed)), F.lit(10))
@@ -129,9 +143,9 @@ def transcript_lines(turns: DataFrame, seed: int = 7) -> DataFrame:
         one = F.element_at(F.array(*map(F.lit, names)), (F.pmod(F.col("tie"), F.lit(len(names))) + 1).cast("int"))
         name = F.when(F.col("role") == role, one).otherwise(name)
     style = F.when(pick < 5, F.concat(F.initcap(name), F.lit(": "))).when(pick < 7, F.concat(F.lit("["), name, F.lit("]: "))).when(pick < 9, F.concat(F.lit("### "), F.initcap(name), F.lit(": "))).otherwise(F.lit(""))
-    rows = turns.select("conv_id", "turn", F.lower("role").alias("role"), F.coalesce("text", F.lit("")).alias("text"), tie.alias("tie")).withColumn("style", F.coalesce(style, F.lit("")))
-    cut = rows.select("conv_id", "turn", "role", "tie", F.posexplode(F.split(F.concat("style", "text"), "\n")).alias("line_no", "line"))
-    return cut.select("conv_id", "turn", "tie", "line_no", "line", "role")
+    rows = turns.select("conv_id", "turn", F.lower("role").alias("role"), F.coalesce("text", F.lit("")).alias("text"), tie.alias("tie"), F.monotonically_increasing_id().alias("copy")).withColumn("style", F.coalesce(style, F.lit("")))
+    cut = rows.select("conv_id", "turn", "role", "tie", "copy", F.posexplode(F.split(F.concat("style", "text"), "\n")).alias("line_no", "line"))
+    return stored(cut.select("conv_id", "turn", "tie", "copy", "line_no", "line", "role"))
 
 
 def fit(lines: DataFrame) -> Model:
@@ -161,44 +175,55 @@ def fit(lines: DataFrame) -> Model:
     return Model(start, step, mark, length, question)
 
 
+#: The order of a conversation's lines.
+ORDER = ["_turn", "_cell", "_big", "_sub", "tie", "copy", "line_no"]
+
+
 def chunked(lines: DataFrame, size: int = CHUNK) -> DataFrame:
-    """lines with `chunk`, rising with their order in a conversation; chunks have about `size` lines, whatever a conversation or a turn number has.
+    """lines with `chunk`, rising with their order in a conversation; chunks have about `size` lines, whatever a conversation, a turn number or equal rows have.
 
-    Cells of lines are counted first, by turn and, in turns of very many lines, by ranges of the tie hash; only the
-    counts of cells are ordered within a conversation.
+    Cells of lines are counted first: by turn; in turns of very many lines by ranges of the tie hash; lines of one tie
+    that are very many by copy.  Only the counts of cells are ordered, those of TURN_BLOCK turns together, and the
+    counts of such blocks of turns within a conversation.
     """
     base = lines.select("*", F.coalesce(F.col("turn"), F.lit(-1)).alias("_turn"), F.coalesce(F.col("conv_id"), F.lit(-(2**63))).alias("_conv"))
-    per_turn = base.groupBy("_conv", "_turn").agg(F.ceil(F.count(F.lit(1)) / size).cast("long").alias("_cells"))
+    per_tie = base.groupBy("_conv", "_turn", "tie").agg(F.count(F.lit(1)).alias("_ties"))
+    per_turn = per_tie.groupBy("_conv", "_turn").agg(F.ceil(F.sum("_ties") / size).cast("long").alias("_cells"))
+    big = per_tie.filter(F.col("_ties") > size).select("_conv", "_turn", "tie", F.ceil(F.col("_ties") / size).cast("long").alias("_subs"))
     unit = F.col("tie") / F.lit(2.0**64) + 0.5
     celled = base.join(per_turn, ["_conv", "_turn"]).withColumn("_cell", F.least(F.floor(unit * F.col("_cells")), F.col("_cells") - 1)).drop("_cells")
-    cells = celled.groupBy("_conv", "_turn", "_cell").agg(F.count(F.lit(1)).alias("_n"))
-    before = F.sum("_n").over(Window.partitionBy("_conv").orderBy("_turn", "_cell")) - F.col("_n")
-    return celled.join(cells.select("_conv", "_turn", "_cell", F.floor(before / size).cast("long").alias("chunk")), ["_conv", "_turn", "_cell"])
+    celled = celled.join(big, ["_conv", "_turn", "tie"], "left").withColumns({"_big": F.when(F.col("_subs").isNull(), F.lit(-(2**63))).otherwise(F.col("tie")), "_sub": F.coalesce(F.pmod(F.xxhash64("copy"), F.col("_subs")), F.lit(0))}).drop("_subs")
+    cell = ["_conv", "_turn", "_cell", "_big", "_sub"]
+    cells = stored(celled.groupBy(*cell).agg(F.count(F.lit(1)).alias("_n")).withColumn("_block", F.floor(F.col("_turn") / TURN_BLOCK)))
+    blocks = cells.groupBy("_conv", "_block").agg(F.sum("_n").alias("_all"))
+    blocks = blocks.select("_conv", "_block", (F.sum("_all").over(Window.partitionBy("_conv").orderBy("_block")) - F.col("_all")).alias("_first"))
+    within = F.sum("_n").over(Window.partitionBy("_conv", "_block").orderBy("_turn", "_cell", "_big", "_sub")) - F.col("_n")
+    before = cells.withColumn("_within", within).join(blocks, ["_conv", "_block"])
+    return celled.join(before.select(*cell, F.floor((F.col("_first") + F.col("_within")) / size).cast("long").alias("chunk")), cell)
 
 
 def parse_transcripts(lines: DataFrame, model: Model, size: int = CHUNK) -> DataFrame:
     """Recovered turns of transcripts: conv_id, chunk, turn_no, role, n_lines, n_right, continued, rendered.
 
-    A turn is a line where the model lets one begin and those that go on.  `rendered` is its canonical
-    form without the marker; a turn that goes on from the chunk before is `continued` and has no opening of its own, and
+    A turn is a line where the model lets one begin and those that go on.  `rendered` is its canonical form; only a
+    marker of the turn's own role on the line that begins it is left out, all other text stays.  A turn that goes on from the chunk before is `continued` and has no opening of its own, and
     the last turn of a chunk is closed by the next chunk, so the pieces of a conversation in order are its canonical
     transcript.
     n_right counts lines whose role column (if known) agrees; it is no input of the parse.  Null ids form one
-    conversation, null turns come first, null lines are empty; equal rows are lines each.
+    conversation, null turns come first, null lines are empty; equal rows are lines each.  An empty table gives an
+    empty table.  lines is read several times: give a stored table.  Other columns of it are not read.
     """
     spark = lines.sparkSession
     model_ = spark.sparkContext.broadcast(model)
     text = F.coalesce("line", F.lit(""))
-    data = stored(chunked(lines, size).select("_conv", "chunk", "_turn", "tie", "line_no", text.alias("line"), "role", *feature_columns(text)))
+    data = stored(chunked(lines.select("conv_id", "turn", "tie", "copy", "line_no", "line", "role"), size).select("_conv", "chunk", *ORDER, text.alias("line"), "role", *feature_columns(text)))
     cut = data.groupBy("_conv", "chunk").agg(F.count(F.lit(1)).alias("n")).groupBy("_conv").agg(F.count(F.lit(1)).alias("chunks"))
     long = data.join(cut.filter("chunks > 1").select("_conv"), "_conv", "left_semi")
-    order = ["_turn", "tie", "line_no"]
-
     def emitted(g: pd.DataFrame) -> np.ndarray:
         return model_.value.emit(g["mark"].to_numpy(), g["length"].to_numpy(), g["question"].to_numpy())
 
     def matrices(g: pd.DataFrame) -> pd.DataFrame:
-        g, m = g.sort_values(order, kind="stable"), model_.value
+        g, m = g.sort_values(ORDER, kind="stable"), model_.value
         e = emitted(g)
         opening = m.start + e[0]
         for x in e[1:]:
@@ -211,7 +236,7 @@ def parse_transcripts(lines: DataFrame, model: Model, size: int = CHUNK) -> Data
         return pd.DataFrame({"_conv": g["_conv"], "chunk": g["chunk"], "before": [-1, *last[:-1]], "last": last, "more": [True] * (len(g) - 1) + [False]})
 
     def decode(g: pd.DataFrame) -> pd.DataFrame:
-        g = g.sort_values(order, kind="stable")
+        g = g.sort_values(ORDER, kind="stable")
         before, last, more = (g[c].iloc[0] for c in ("before", "last", "more"))
         before, last = (None if pd.isna(v) or v < 0 else int(v) for v in (before, last))
         states = model_.value.decode(emitted(g), before, last)
@@ -221,7 +246,9 @@ def parse_transcripts(lines: DataFrame, model: Model, size: int = CHUNK) -> Data
         at = np.flatnonzero(np.concatenate([[True], new[1:], [True]]))
         found, out = g["line"].tolist(), []
         for i, (a, z) in enumerate(zip(at[:-1], at[1:], strict=True)):
-            whole = [MARK_RE.sub("", x) if mk else x for x, mk in zip(found[a:z], marks[a:z], strict=True)]
+            whole = found[a:z]
+            if new[a] and marks[a] == roles[a] + 1:
+                whole = [OFF_RE.sub("", whole[0], count=1), *whole[1:]]
             role, goes_on = ROLES[roles[a]], bool(more) and z == len(g)
             out.append((i, role, z - a, int(sum(t == role for t in true[a:z])), not new[a], (CLOSE if a == 0 and new[0] and before is not None else "") + (OPEN.format(role) if new[a] else "\n") + "\n".join(whole) + ("" if goes_on else CLOSE)))
         got = pd.DataFrame(out, columns=["turn_no", "role", "n_lines", "n_right", "continued", "rendered"])
@@ -238,4 +265,4 @@ def parse_transcripts(lines: DataFrame, model: Model, size: int = CHUNK) -> Data
 
 def op8_chat_formatting(spark, sf_dir: str) -> DataFrame:
     lines = transcript_lines(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
-    return parse_transcripts(lines, fit(lines))
+    return parse_transcripts(lines, fit(lines.filter(~held_out(F.col("conv_id"))))).withColumn("held_out", held_out(F.col("conv_id")))

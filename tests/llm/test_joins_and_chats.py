@@ -6,6 +6,7 @@ from itertools import product
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from graphsieve.llm import chat_format as cf
 from graphsieve.llm import jaccard_join as jj
@@ -79,6 +80,28 @@ def test_components_of_odd_tables(spark):
     assert sorted(map(str, (r.component_id for r in none))) == ["7", "7", "None"]
 
 
+def near_texts():
+    """A text that is linked with two that are not linked with each other, and one like the first."""
+    w = [f"w{i}" for i in range(120)]
+    a = " ".join(w)
+    return a, " ".join([*w[:-6], *(f"x{i}" for i in range(6))]), " ".join([*(f"y{i}" for i in range(6)), *w[6:]]), " ".join([*w[:-1], "z"])
+
+
+def test_a_set_whose_rows_have_no_id_still_links(spark):
+    a, x, y, _ = near_texts()
+    got = jj.jaccard_join(table(spark, [[3, x, None, None, None], [None, a, None, None, None], [5, y, None, None, None]])).collect()
+    assert sorted((str(r.doc_id), r.component_id, r.n_links) for r in got) == [("3", 3, 1), ("5", 3, 1), ("None", 3, 2)]
+
+
+def test_a_repeated_id_has_all_its_texts(spark):
+    a, x, _, like = near_texts()
+    other = " ".join(f"v{i}" for i in range(100))
+    rows_ = [[1, other, None, None, None], [1, a, None, None, None], [2, like, None, None, None]]
+    for data in (rows_, [rows_[1], rows_[0], rows_[2]]):
+        got = sorted((r.doc_id, r.n_shingles, r.component_id) for r in jj.jaccard_components(table(spark, data)).collect())
+        assert got == [(1, 97, 1), (1, 117, 1), (2, 117, 1)]
+
+
 def test_lists_skip_only_what_cannot_be_linked():
     limit, rng = jj.Threshold(85), np.random.default_rng(1)
     n = np.sort(rng.integers(5, 60, 700))
@@ -221,6 +244,32 @@ def test_marked_transcripts_are_recovered_whatever_the_chunks(spark):
     assert text(whole)[5].count("<|end|>") == len(re.findall(r"<\|(?:user|assistant|system)\|>", text(whole)[5]))
 
 
+def test_no_text_is_lost_and_roles_of_held_out_conversations_are_found(spark):
+    rng = random.Random(2)
+    odd = ["http://example.com is here", "Note: keep this", "  indented: yes", "a > b and b > c", "", "x" * 3000]
+    text = lambda: "\n".join([f"begin {rng.randint(0, 9)}" + " word" * rng.randint(1, 12), *rng.sample(odd, rng.randint(0, 3))])
+    turns = [(c, t, ["user", "assistant"][t % 2], text()) for c in range(60) for t in range(8)]
+    lines = cf.transcript_lines(spark.createDataFrame(turns, TURNS))
+    got = cf.parse_transcripts(lines, cf.fit(lines.filter(~cf.held_out(lines.conv_id))), size=16).withColumn("held", cf.held_out(F.col("conv_id"))).collect()
+    found = {}
+    for r in sorted(got, key=lambda r: (r.conv_id, r.chunk, r.turn_no)):
+        found[r.conv_id] = found.get(r.conv_id, "") + r.rendered
+    body = lambda s: re.sub(r"<\|(?:user|assistant|system)\|>\n|\n<\|end\|>", "", s).rstrip("\n")
+    for c in range(60):
+        assert body(found[c]) == "\n".join(t[3] for t in turns if t[0] == c).rstrip("\n")
+    held = [r for r in got if r.held]
+    assert held and sum(r.n_right for r in held) > 0.9 * sum(r.n_lines for r in held)
+
+
+def test_very_many_equal_rows_are_cut_into_chunks(spark):
+    turns = [(1, 0, "user", "same text\nin two lines")] * 300 + [(1, 1, "assistant", "answer")]
+    lines = cf.transcript_lines(spark.createDataFrame(turns, TURNS).repartition(3))
+    cut = cf.chunked(lines, 32).groupBy("chunk").count().collect()
+    assert len(cut) >= 12 and max(r["count"] for r in cut) <= 96
+    got = cf.parse_transcripts(lines, cf.fit(lines), size=32).collect()
+    assert sum(r.n_lines for r in got) == 601 and sum(r.rendered.count("in two lines") for r in got) == 300
+
+
 def test_odd_transcripts(spark):
     turns = [(None, None, None, None), (None, 0, "user", None), (1, None, "user", "a"), (1, 0, "USER", ""), (1, 0, "USER", ""), (1, 1, "narrator", "x\n\ny"), (2, 0, "assistant", "z" * 5000)]
     from pyspark.sql import functions as F
