@@ -11,12 +11,14 @@ length, by salted counts, and the rank alone tells recipe, copy and offset.
 
 from __future__ import annotations
 
+import itertools
 import zlib
 from dataclasses import dataclass, field
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -24,7 +26,8 @@ from graphsieve.llm.bpe import byte_bpe
 from graphsieve.llm.common import ids, per_batch, stored, texts
 
 END_ID = 2
-RANK_GROUP = 4000
+#: Pieces of one length are ranked in groups of about so many, and groups in runs.
+RANK_GROUP, GROUP_RUN = 1024, 4096
 
 
 @dataclass
@@ -95,40 +98,47 @@ def slots(recipes: list[Recipe]) -> pd.DataFrame:
 
 
 def token_pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_tokens: int = 1024, json_path: str | None = None, ranks_path: str | None = None) -> DataFrame:
-    """(doc_id, piece, start, length, ids_crc32): ids of each text and an end id, cut from the end into max_tokens, so that only the first piece may be shorter."""
-    fields = pa.schema([("doc_id", pa.int64()), ("piece", pa.int32()), ("start", pa.int64()), ("length", pa.int64()), ("ids_crc32", pa.int64())])
+    """(doc_id, piece, start, length, ids_crc32, row): ids of each text and an end id, cut from the end into max_tokens, so that only the first piece may be shorter; row is a number of its own for each piece, as the table is stored."""
+    fields = pa.schema([("doc_id", pa.int64()), ("piece", pa.int32()), ("start", pa.int64()), ("length", pa.int64()), ("ids_crc32", pa.int64()), ("row", pa.int64())])
 
     def make():
         bpe, end = byte_bpe(json_path, ranks_path), np.array([END_ID], dtype="<u4")
+        number = itertools.count(TaskContext.get().partitionId() << 40)
 
         def step(b: pa.RecordBatch) -> list:
-            out: list[list] = [[], [], [], [], []]
+            out: list[list] = [[], [], [], [], [], []]
             for doc, text in zip(ids(b, id_col), texts(b, text_col), strict=True):
                 all_ids = np.concatenate([bpe.ids(text.decode()), end])
                 first = len(all_ids) % max_tokens or max_tokens
                 for k, stop in enumerate(range(first, len(all_ids) + 1, max_tokens)):
                     start = max(0, stop - max_tokens) if k else 0
-                    for col, v in zip(out, (doc, k, start, stop - start, zlib.crc32(all_ids[start:stop].tobytes())), strict=True):
+                    for col, v in zip(out, (doc, k, start, stop - start, zlib.crc32(all_ids[start:stop].tobytes()), next(number)), strict=True):
                         col.append(v)
             return out
 
         return step
 
-    return per_batch(docs.select(F.col(id_col).cast("long").alias(id_col), text_col), "doc_id long, piece int, start long, length long, ids_crc32 long", fields, make)
+    return per_batch(docs.select(F.col(id_col).cast("long").alias(id_col), text_col), "doc_id long, piece int, start long, length long, ids_crc32 long, row long", fields, make)
 
 
 def place(pieces: DataFrame, best_fit: VectorBestFit) -> DataFrame:
-    """pieces (doc_id, piece, length, ...) with sequence_id and offset.  Reads pieces three times: give a stored table."""
+    """pieces (length, row, ...) with sequence_id and offset.  Reads pieces three times: give a stored table.
+
+    Any order ranks the pieces of a length; that by row splits even a very large number of equal rows.
+    """
     spark = pieces.sparkSession
     histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}  # max_tokens rows at most
     where = slots(best_fit.plan(histogram))
     if where.empty:
         return pieces.withColumns({"sequence_id": F.lit(None).cast("long"), "offset": F.lit(None).cast("long")})
     groups = pd.DataFrame([(k, -(-n // RANK_GROUP)) for k, n in histogram.items()], columns=["length", "salts"])
-    salted = pieces.join(F.broadcast(spark.createDataFrame(groups)), "length").withColumn("_salt", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.col("salts"))).drop("salts")
-    counts = salted.groupBy("length", "_salt").agg(F.count(F.lit(1)).alias("_n"))
-    before = counts.select("length", "_salt", (F.sum("_n").over(Window.partitionBy("length").orderBy("_salt")) - F.col("_n")).alias("_before"))
-    within = F.row_number().over(Window.partitionBy("length", "_salt").orderBy("doc_id", "piece", "ids_crc32", "start")) - 1
+    salted = pieces.join(F.broadcast(spark.createDataFrame(groups)), "length").withColumn("_salt", F.pmod(F.xxhash64("row"), F.col("salts"))).drop("salts")
+    counts = salted.groupBy("length", "_salt").agg(F.count(F.lit(1)).alias("_n")).withColumn("_run", F.floor(F.col("_salt") / GROUP_RUN))
+    runs = counts.groupBy("length", "_run").agg(F.sum("_n").alias("_all"))
+    runs = runs.select("length", "_run", (F.sum("_all").over(Window.partitionBy("length").orderBy("_run")) - F.col("_all")).alias("_first"))
+    in_run = F.sum("_n").over(Window.partitionBy("length", "_run").orderBy("_salt")) - F.col("_n")
+    before = counts.withColumn("_in_run", in_run).join(runs, ["length", "_run"]).select("length", "_salt", (F.col("_first") + F.col("_in_run")).alias("_before"))
+    within = F.row_number().over(Window.partitionBy("length", "_salt").orderBy("row")) - 1
     ranked = salted.withColumn("_within", within).join(before, ["length", "_salt"]).withColumn("_rank", F.col("_before") + F.col("_within")).drop("_salt", "_before", "_within")
     table = F.broadcast(spark.createDataFrame(where))
     r, s = ranked.alias("r"), table.alias("s")
