@@ -4,8 +4,6 @@ from __future__ import annotations
 
 import os
 import re
-import tempfile
-import uuid
 from collections.abc import Callable, Iterator
 from pathlib import Path
 
@@ -14,6 +12,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from graphsieve.functions.scratch import new_path
+
 #: ASCII white space: what separates words and what lines are stripped of.
 SPACE = b"\x20\x09\x0a\x0b\x0c\x0d"
 #: A-Z to a-z, every other byte unchanged.
@@ -28,7 +28,7 @@ MANY_ARRAYS = WORKER_MEMORY | {"MALLOC_MMAP_THRESHOLD_": "4194304", "MALLOC_TRIM
 NO_ID = -(2**63)
 
 
-def ready(spark: SparkSession, memory: dict[str, str] = WORKER_MEMORY, arrow_bytes: int = ARROW_BYTES) -> None:
+def ready(spark: SparkSession, memory: dict[str, str] = WORKER_MEMORY) -> None:
     """Let Python workers import this package from where the driver has it, and bound their Arrow batches by bytes."""
     root, env = str(Path(__file__).resolve().parents[2]), spark.sparkContext.environment
     paths = [p for p in env.get("PYTHONPATH", "").split(os.pathsep) if p]
@@ -36,8 +36,8 @@ def ready(spark: SparkSession, memory: dict[str, str] = WORKER_MEMORY, arrow_byt
         env["PYTHONPATH"] = os.pathsep.join([root, *paths])
     env.update(memory)
     key = "spark.sql.execution.arrow.maxBytesPerBatch"
-    if bytes_of(spark.conf.get(key)) > arrow_bytes or arrow_bytes > ARROW_BYTES:
-        spark.conf.set(key, str(arrow_bytes))
+    if bytes_of(spark.conf.get(key)) > ARROW_BYTES:
+        spark.conf.set(key, str(ARROW_BYTES))
 
 
 def bytes_of(size: str) -> int:
@@ -47,19 +47,9 @@ def bytes_of(size: str) -> int:
     return n if n > 0 else 2**62
 
 
-def scratch(spark: SparkSession) -> str:
-    """A new path in the folder that spark.checkpoint.dir names; a folder of its own only where that is unset."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not base:
-        base = tempfile.mkdtemp(prefix="graphsieve-")
-        spark.sparkContext.setCheckpointDir(base)
-        base = spark.sparkContext.getCheckpointDir()
-    return f"{base}/graphsieve-{uuid.uuid4().hex}"
-
-
 def stored(df: DataFrame) -> DataFrame:
     """Write df once as a Parquet table in the shared scratch folder and read it back: lineage ends there."""
-    spark, path = df.sparkSession, scratch(df.sparkSession)
+    spark, path = df.sparkSession, new_path(df.sparkSession)
     df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 

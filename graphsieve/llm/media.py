@@ -22,6 +22,7 @@ from graphsieve.llm.common import ids, per_batch, texts
 
 UNIT = 576  # payloads are padded to a multiple of this, and images are this wide
 PAD = b"\xff"
+INFLATE_STEP = 1 << 16
 
 
 @dataclass(frozen=True)
@@ -146,12 +147,19 @@ def jpeg_at(b: bytes, at: int) -> tuple[int, str] | None:
 
 
 def gzip_at(b: bytes, at: int) -> tuple[int, str] | None:
-    d = zlib.decompressobj(31)
+    """Inflated in steps of bounded input and output, of which only the length is kept."""
+    d, n, pos, rest = zlib.decompressobj(31), 0, at, b""
     try:
-        n = len(d.decompress(b[at:]))
+        while not d.eof:
+            step = rest or b[pos : pos + INFLATE_STEP]
+            if not step:
+                return None
+            pos += 0 if rest else len(step)
+            n += len(d.decompress(step, INFLATE_STEP))
+            rest = d.unconsumed_tail
     except zlib.error:
         return None
-    return (len(b) - at - len(d.unused_data), f"{n}") if d.eof else None
+    return pos - at - len(d.unused_data), f"{n}"
 
 
 VALID = {"image/png": png_at, "audio/wav": wav_at, "image/bmp": bmp_at, "image/gif": gif_at, "image/jpeg": jpeg_at, "application/gzip": gzip_at}
