@@ -80,6 +80,31 @@ def targets_reached(values: DataFrame, steps: list[int]) -> DataFrame:
     return values.join(upto, F.col("sample") <= F.col("i")).groupBy("i").agg(F.count_distinct("node_id").alias("targets"))
 
 
+def positions_by(scores: DataFrame, keys: list[str], ks: list[int], digits: int = 9) -> DataFrame:
+    """(keys, k, node_id, pos): positions for each group of keys and each length of list; only the longest list's rows are ranked again."""
+    spark = scores.sparkSession
+    cut = scores.select(*keys, "node_id", F.round("score", digits).alias("s")).withColumn("rn", F.row_number().over(Window.partitionBy(*keys).orderBy(F.desc("s"), "node_id"))).filter(F.col("rn") <= max(ks))
+    each = cut.join(F.broadcast(spark.createDataFrame([(k,) for k in ks], "k int")), F.col("rn") <= F.col("k"))
+    place = F.rank().over(Window.partitionBy(*keys, "k").orderBy(F.desc("s"))) + (F.count(F.lit(1)).over(Window.partitionBy(*keys, "k", "s")) - 1) / 2
+    return each.select(*keys, "k", "node_id", place.alias("pos"))
+
+
+def rho_by(exact: DataFrame, approx: DataFrame, keys: list[str], more: list[str], ks: list[int]) -> DataFrame:
+    """(keys, more, k, rho): rank distance of approx (keys, more, node_id, score) from exact (keys, node_id, score), for every group of approx."""
+    groups = approx.select(*keys, *more).distinct()
+    x = positions_by(exact, keys, ks).join(groups, keys).withColumnRenamed("pos", "x")
+    both = x.join(positions_by(approx, [*keys, *more], ks).withColumnRenamed("pos", "y"), [*keys, *more, "k", "node_id"], "full_outer")
+    gap = F.coalesce("x", F.col("k") + 1.0) - F.coalesce("y", F.col("k") + 1.0)
+    k = F.col("k")
+    return both.groupBy(*keys, *more, "k").agg(F.sum(gap * gap).alias("g")).select(*keys, *more, "k", (F.sqrt("g") / F.sqrt(k * (k + 1) * (2 * k + 1) / 3)).alias("rho"))
+
+
+def golden_by(scores: DataFrame, keys: list[str], threshold: float = GOLDEN) -> DataFrame:
+    """(keys, node_id) of golden nodes of each group."""
+    top = scores.groupBy(*keys).agg(F.max("score").alias("_hi"))
+    return scores.join(top, keys).filter(F.round(F.col("score") / F.col("_hi"), 9) >= threshold).select(*keys, "node_id")
+
+
 @dataclass
 class Stopwatch:
     """Wall-clock seconds of named stages; a stage is timed around the actions inside it."""

@@ -26,6 +26,8 @@ TYPES = TypeGraph(
 #: A word cites if it is longer than this and this many documents hold it.
 LONGER_THAN, RARE = 3, (2, 3)
 PASSAGE_WORDS = 5
+#: Documents of a source are put in order by ranges of so many ids.
+ID_RANGE = 1 << 16
 
 
 def citations(postings: DataFrame) -> DataFrame:
@@ -36,6 +38,18 @@ def citations(postings: DataFrame) -> DataFrame:
     return pairs.select(F.col("a.node_id").alias("src"), F.col("b.node_id").alias("dst")).distinct()
 
 
+def followers(docs: DataFrame) -> DataFrame:
+    """(doc_id, next_id): the document after each one in its source, by id.
+
+    Only ids of one range are sorted together; between ranges the last id of one meets the first of the next.
+    """
+    ranged = docs.select("source", "doc_id", F.floor(F.col("doc_id") / ID_RANGE).alias("r"))
+    inside = ranged.select("doc_id", F.lead("doc_id").over(Window.partitionBy("source", "r").orderBy("doc_id")).alias("next_id")).dropna()
+    ends = ranged.groupBy("source", "r").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"))
+    between = ends.select(F.col("hi").alias("doc_id"), F.lead("lo").over(Window.partitionBy("source").orderBy("r")).alias("next_id")).dropna()
+    return inside.unionByName(between)
+
+
 def quotations(docs: DataFrame, passages: DataFrame) -> DataFrame:
     """(doc_id, item_id) where the text holds the passage: candidates share the hash of the passage's first words, and only those are compared."""
     words = lambda c: F.filter(F.split(c, r"\s+"), lambda w: w != "")
@@ -58,7 +72,7 @@ def document_graph(spark: SparkSession, sf_dir: str, quotes: bool = False) -> Ra
     def edge(df: DataFrame, src, dst, name: str) -> DataFrame:
         return df.select(src.alias("src"), dst.alias("dst"), F.lit(name).alias("edge_type"), F.lit(1).cast("long").alias("mult")).dropna()
 
-    follow = docs.select(ident.alias("x"), F.lead(ident).over(Window.partitionBy("source").orderBy("doc_id")).alias("y"))
+    follow = followers(docs).select(ident.alias("x"), TYPES.number_id("Document", F.col("next_id")).alias("y"))
     edges = citations(postings).select("src", "dst", F.lit("cites").alias("edge_type"), F.lit(1).cast("long").alias("mult"))
     parts = [edge(follow, F.col("x"), F.col("y"), "next"), edge(follow, F.col("y"), F.col("x"), "previous")]
     for k, c in (("Source", "source"), ("Lang", "lang")):
@@ -75,3 +89,23 @@ def document_graph(spark: SparkSession, sf_dir: str, quotes: bool = False) -> Ra
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     attrs = {"Document": docs.select(ident.alias("node_id"), "doc_id", "lang", "source", "n_chars").join(labels, "doc_id", "left")}
     return RankedGraph(TYPES, nodes, edges, postings, attrs)
+
+
+def oracle_ctes() -> str:
+    """n, e and p (nodes, edges, postings) of this graph without quotations as DuckDB common table expressions, with the same ids."""
+    big = 1 << 55
+    doc = f"{TYPES.code('Document') * big} + doc_id"
+    named = lambda k, c: f"{TYPES.code(k) * big} + CAST('0x' || substr(md5({c}), 1, 13) AS BIGINT)"
+    rate = {t.name: t.rate for t in TYPES.edges}
+    edge = lambda name, src, dst, rows: f"SELECT {src} AS src, {dst} AS dst, '{name}' AS edge_type, {rate[name]} AS alpha FROM {rows}"
+    parts = [edge("cites", "x", "y", "cites"), edge("next", "x", "y", "follow"), edge("previous", "y", "x", "follow")]
+    for k, c in (("Source", "source"), ("Lang", "lang")):
+        rows = f"documents WHERE {c} IS NOT NULL"
+        parts += [edge(f"of_{c}", doc, named(k, c), rows), edge(f"{c}_of", named(k, c), doc, rows)]
+    nodes = [f"SELECT {doc} AS node_id, 'Document' AS node_type, CAST(doc_id AS VARCHAR) AS natural_key FROM documents", *(f"SELECT DISTINCT {named(k, c)}, '{k}', {c} FROM documents WHERE {c} IS NOT NULL" for k, c in (("Source", "source"), ("Lang", "lang")))]
+    return (
+        f"n AS MATERIALIZED ({' UNION ALL '.join(nodes)}), p AS MATERIALIZED (SELECT term, node_id, count(*) AS tf FROM (SELECT {doc} AS node_id, unnest(regexp_extract_all(lower(text), '\\p{{L}}+')) AS term FROM documents) GROUP BY 1, 2), "
+        f"rare AS (SELECT term FROM p WHERE length(term) > {LONGER_THAN} GROUP BY term HAVING count(*) BETWEEN {RARE[0]} AND {RARE[1]}), held AS (SELECT term, node_id FROM p JOIN rare USING (term)), "
+        f"cites AS (SELECT DISTINCT a.node_id AS x, b.node_id AS y FROM held a JOIN held b ON a.term = b.term AND a.node_id > b.node_id), "
+        f"follow AS (SELECT * FROM (SELECT {doc} AS x, lead({doc}) OVER (PARTITION BY source ORDER BY doc_id) AS y FROM documents) WHERE y IS NOT NULL), e AS MATERIALIZED ({' UNION ALL '.join(parts)})"
+    )

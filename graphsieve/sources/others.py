@@ -64,6 +64,12 @@ def nearest(x: pd.DataFrame, y: pd.DataFrame, k: int) -> pd.DataFrame:
     return out[np.isfinite(out["cosine"])]
 
 
+def neighbour_keys(g: RankedGraph) -> DataFrame:
+    """(vec_id, near_id) of the edges of a vector graph."""
+    ids = g.attrs["Vector"].select("node_id", "vec_id")
+    return g.edges.join(ids.withColumnRenamed("node_id", "src"), "src").join(ids.select(F.col("node_id").alias("dst"), F.col("vec_id").alias("near_id")), "dst").select("vec_id", "near_id")
+
+
 def vector_graph(spark: SparkSession, sf_dir: str, k: int = 5, block: int = BLOCK) -> RankedGraph:
     """Vectors with edges to their k nearest by cosine among those of the same label, exactly: each block of a label's vectors meets each."""
     v = spark.read.parquet(f"{sf_dir}/embeddings.parquet").filter("embedding is not null")

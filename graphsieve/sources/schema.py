@@ -31,7 +31,8 @@ class TypeGraph:
         return F.lit(self.code(node_type) << KEY_BITS) + key.cast("long")
 
     def text_id(self, node_type: str, key: Column) -> Column:
-        return F.lit(self.code(node_type) << KEY_BITS) + F.xxhash64(key).bitwiseAND(F.lit((1 << KEY_BITS) - 1))
+        """By the first 52 bits of the key's md5, which any SQL engine can compute."""
+        return F.lit(self.code(node_type) << KEY_BITS) + F.conv(F.substring(F.md5(key.cast("string")), 1, 13), 16, 10).cast("long")
 
     def within(self, kept: frozenset) -> list[str]:
         """Edge types with both ends among kept node types."""

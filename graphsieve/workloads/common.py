@@ -39,8 +39,8 @@ def vector_graph(spark, sf_dir: str) -> RankedGraph:
     return stored_graph(others.vector_graph, spark, sf_dir)
 
 
-def listing(g: RankedGraph, scores: DataFrame, k: int | None = 50) -> DataFrame:
-    """(node_type, natural_key, score): the best by score rounded to DIGITS, ties by id; k is the size of a top-k report."""
+def listing(g: RankedGraph, scores: DataFrame, k: int | None = None) -> DataFrame:
+    """(node_type, natural_key, score) of every scored node, rounded to DIGITS; k is the size of a top-k report, ties by id."""
     out = scores.select("node_id", F.round("score", DIGITS).alias("score")).join(g.nodes, "node_id")
     if k is not None:
         out = out.orderBy(F.desc("score"), "node_id").limit(k)
@@ -51,10 +51,10 @@ def members(g: RankedGraph) -> DataFrame:
     return g.nodes.select("node_type", "natural_key")
 
 
-def sql_listing(ctes: str, scores: str, k: int | None = 50) -> str:
-    """The same of a query of (node_id, score)."""
+def sql_listing(ctes: str, scores: str, k: int | None = None, graph: str | None = None) -> str:
+    """The same of a query of (node_id, score); graph: CTEs with n, the commerce graph's if not given."""
     tail = f"ORDER BY score DESC, node_id LIMIT {k}" if k is not None else ""
-    return f"WITH {oracle_ctes()}{', ' + ctes if ctes else ''}, fin AS (SELECT s.node_id, n.node_type, n.natural_key, round(s.score, {DIGITS}) AS score FROM ({scores}) s JOIN n ON n.node_id = s.node_id {tail}) SELECT node_type, natural_key, score FROM fin"
+    return f"WITH {graph or oracle_ctes()}{', ' + ctes if ctes else ''}, fin AS (SELECT s.node_id, n.node_type, n.natural_key, round(s.score, {DIGITS}) AS score FROM ({scores}) s JOIN n ON n.node_id = s.node_id {tail}) SELECT node_type, natural_key, score FROM fin"
 
 
 def sql_members(ids: str, ctes: str = "") -> str:

@@ -7,29 +7,17 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from graphsieve.functions.conditions import Keywords, kw, path, typ
-from graphsieve.graph import RankedGraph
-from graphsieve.measures import golden, golden_groups, golden_pr, over_max, rho_table, selectivity
+from graphsieve.functions.conditions import kw, path, typ
+from graphsieve.measures import golden, over_max, selectivity
 from graphsieve.operators.authority import build_authority_index
-from graphsieve.operators.bounded import bounded_flow
-from graphsieve.operators.flow import SeededFlow, global_flow, max_normalised, seeded_flow, seeds_of_terms
+from graphsieve.operators.flow import SeededFlow, global_flow, max_normalised
 from graphsieve.operators.keep import ids_with_keywords, keep_keywords, keep_path, keep_type
-from graphsieve.operators.layered import conjunctive_seeds, layer_seeds, layered_flow, layered_flow_of_queries, sampled_flow
+from graphsieve.operators.layered import conjunctive_seeds, layer_seeds, layered_flow, layered_flow_of_queries
 from graphsieve.operators.paths import unroll
 from graphsieve.plans.chain import chain, keep, rank
 from graphsieve.plans.physical import Catalogue, explain_chain
-from graphsieve.workloads.common import commerce_graph, document_graph, listing, ROUNDS, sql_even, sql_flow, sql_has, sql_listing, sql_over_max
-
-ADJECTIVES = ("small", "hot", "red", "blue", "large", "old", "cold", "new")
-NOUNS = ("widget", "gear", "plate", "bolt", "rod", "ring", "gizmo", "anvil")
-#: Thirty keyword filters: each word, and fourteen pairs of an adjective and a noun.
-TEMPLATE_B = [*ADJECTIVES, *NOUNS, *(f"{ADJECTIVES[i % 8]} & {NOUNS[(i * 3 + i // 8) % 8]}" for i in range(14))]
-PATH_B = "Part/*/Customer"
-STEPS_I = (1, 2, 3, 5, 7)
-#: Twenty pairs of a keep word and a rank word for the document graph.
-WORDS_C = ("that", "with", "ther", "thon", "erth", "ered", "onnd", "reor", "aning", "tire", "atat")
-TEMPLATE_C = [(a, b) for i, a in enumerate(WORDS_C) for b in WORDS_C[i + 1 : i + 4]][:20]
-
+from graphsieve.workloads.common import commerce_graph, listing, ROUNDS, sql_even, sql_flow, sql_has, sql_listing, sql_over_max
+from graphsieve.workloads.studies import PART_WORDS
 
 def template_a(spark, d):
     """Rank first, by the index; then keep by path."""
@@ -47,6 +35,14 @@ def template_b(spark, d):
     return listing(out, out.scores, 20)
 
 
+def planned_overlay(spark, d):
+    """A planned chain whose rank filter has rates of its own: bounded flow up to the closure gives what the chain means."""
+    g = commerce_graph(spark, d)
+    own = SeededFlow(fixed=ROUNDS, rates=(("Order-Customer", 0.1), ("Order-Supplier", 0.6)))
+    out = chain(keep(typ("Part"), negate=True), rank(kw("urgent"), own)).run(g, radius=64)
+    return listing(out, out.scores)
+
+
 def template_c(spark, d):
     """Keep not parts, rank by a word: radius-bounded flow."""
     g = commerce_graph(spark, d)
@@ -54,38 +50,6 @@ def template_c(spark, d):
     return listing(out, out.scores, 20)
 
 
-def exact_and_sampled(g: RankedGraph, lg, words: str, samples: int = max(STEPS_I)):
-    seeds = layer_seeds(lg, g, kw(words))
-    return layered_flow(lg, seeds), sampled_flow(lg, seeds, samples)
-
-
-def sampling_quality(spark, d, words=("red", "red & widget", "anvil")) -> DataFrame:
-    """(query, i, golden, precision, recall, rho) of the estimate after i samples."""
-    g = commerce_graph(spark, d)
-    lg = unroll(g, path(PATH_B))
-    parts = []
-    for w in words:
-        exact, s = exact_and_sampled(g, lg, w)
-        for i in STEPS_I:
-            est = s.estimate(i)
-            row = golden_pr(exact, est).join(F.broadcast(rho_table(exact, est, 10)))
-            parts.append(row.select(F.lit(w).alias("query"), F.lit(i).alias("i"), "golden", F.round("precision", 4).alias("precision"), F.round("recall", 4).alias("recall"), F.round("rho", 4).alias("rho")))
-    return reduce(DataFrame.unionByName, parts)
-
-
-def quality_cube(spark, d):
-    """Mean quality by query and i, with subtotals."""
-    return sampling_quality(spark, d, ("red", "anvil")).cube("query", "i").agg(F.round(F.avg("recall"), 4).alias("recall"), F.round(F.avg("rho"), 4).alias("rho"))
-
-
-def golden_counts(spark, d, words=tuple(TEMPLATE_B[:9])):
-    """Queries in three groups by how many golden targets they have."""
-    g = commerce_graph(spark, d)
-    lg = unroll(g, path("Part/Order/Customer"))
-    parts = [golden(layered_flow(lg, layer_seeds(lg, g, kw(w)))).agg(F.lit(w).alias("query"), F.count(F.lit(1)).alias("golden")) for w in words]
-    return golden_groups(reduce(DataFrame.unionByName, parts)).select("query", "golden", "grp")
-
-
 def golden_of(words):
     def run(spark, d):
         g = commerce_graph(spark, d)
@@ -107,7 +71,7 @@ def template_b_sizes(spark, d):
 def seed_sizes(spark, d):
     """How many parts satisfy each of the thirty keyword filters."""
     g = keep_type(commerce_graph(spark, d), typ("Part"))
-    parts = [ids_with_keywords(g, kw(w)).agg(F.lit(w).alias("query"), F.count(F.lit(1)).alias("seeds")) for w in TEMPLATE_B]
+    parts = [ids_with_keywords(g, kw(w)).agg(F.lit(w).alias("query"), F.count(F.lit(1)).alias("seeds")) for w in PART_WORDS]
     return reduce(DataFrame.unionByName, parts)
 
 
@@ -115,45 +79,13 @@ def thirty_queries(spark, d):
     """(query, seeds, targets, golden) of the thirty keyword filters after the path, by exact layered flow in one job."""
     g = commerce_graph(spark, d)
     lg = unroll(g, path("Part/Order/Customer"))
-    seeds = conjunctive_seeds(lg, g, {w: [x.strip() for x in w.split("&")] for w in TEMPLATE_B})
+    seeds = conjunctive_seeds(lg, g, {w: [x.strip() for x in w.split("&")] for w in PART_WORDS})
     flow = layered_flow_of_queries(lg, seeds)
     top = flow.groupBy("query").agg(F.max("score").alias("_hi"), F.count(F.lit(1)).alias("targets"))
     good = flow.join(F.broadcast(top), "query").filter(F.round(F.col("score") / F.col("_hi"), 9) >= 0.7).groupBy("query").agg(F.count(F.lit(1)).alias("golden"))
     return seeds.groupBy("query").agg(F.count(F.lit(1)).alias("seeds")).join(top.drop("_hi"), "query", "left").join(good, "query", "left")
 
 
-def twenty_pairs(spark, d):
-    """(keep, rank, kept, seeds): how many documents each keep word leaves, and in how many of them the rank word is."""
-    g = document_graph(spark, d)
-    have = g.postings.filter(F.col("term").isin(*WORDS_C)).groupBy("node_id").agg(F.collect_set("term").alias("have"))
-    asked = F.broadcast(spark.createDataFrame(TEMPLATE_C, "keep string, rank string"))
-    both = have.join(asked, F.array_contains("have", F.col("keep")))
-    return both.groupBy("keep", "rank").agg(F.count(F.lit(1)).alias("kept"), F.count_if(F.array_contains("have", F.col("rank"))).alias("seeds"))
-
-
-def radius_rows(g: RankedGraph, word: str, max_radius: int | None, k: int, label: str) -> DataFrame:
-    """(query, radius, nodes, edges, rounds, rho): rho against the exact flow on the whole graph left by the keep filter."""
-    spark = g.nodes.sparkSession
-    g = g.settled(lambda df: df.persist())
-    seeds = seeds_of_terms(g, [word]).persist()
-    exact = seeded_flow(g, seeds).scores
-    rows = []
-    for a in bounded_flow(g, seeds, max_radius):
-        rho = float(rho_table(exact, a.scores, k).first()["rho"])
-        rows.append((label, a.radius, a.nodes, a.edges, a.rounds, round(rho, 4), a.closed))
-    return spark.createDataFrame(rows, "query string, radius int, nodes long, edges long, rounds int, rho double, closed boolean")
-
-
-def radius_quality(spark, d):
-    g = keep_type(commerce_graph(spark, d), typ("Part"), negate=True)
-    return radius_rows(g, "urgent", 3, 50, "not type Part > urgent")
-
-
-def radius_documents(spark, d):
-    g = keep_keywords(document_graph(spark, d), kw("that"))
-    return radius_rows(g, "ered", 3, 50, "that > ered")
-
-
 def fixed_final_rank(spark, d):
     """One fixed ranking at the end: the global flow of the unfiltered graph, on what the filters left."""
     g = commerce_graph(spark, d)
@@ -201,16 +133,11 @@ QUERIES = {
     "template_a_index_then_path": template_a,
     "template_b_path_then_rank": template_b,
     "template_c_keep_then_rank": template_c,
-    "experiment_sampling_quality": sampling_quality,
-    "experiment_quality_cube": quality_cube,
-    "experiment_golden_groups": golden_counts,
+    "chain_own_rates_planned": planned_overlay,
     "measure_golden_targets": golden_of("anvil"),
     "measure_selectivity_and_seeds": template_b_sizes,
     "measure_seed_sizes": seed_sizes,
     "experiment_template_b_thirty": thirty_queries,
-    "experiment_template_c_twenty": twenty_pairs,
-    "experiment_radius_commerce": radius_quality,
-    "experiment_radius_documents": radius_documents,
     "baseline_fixed_final_rank": fixed_final_rank,
     "baseline_keep_only": keep_only,
     "rewrites_agree": rewrites_agree,
@@ -223,7 +150,12 @@ def _sql_seeds(words: str) -> str:
     return f"SELECT '{words}' AS query, count(*) AS seeds FROM ({ids})"
 
 
-from graphsieve.workloads.ranks import sql_layered, sql_with  # noqa: E402
+from graphsieve.workloads.ranks import _SAMPLED, sql_layered, sql_with  # noqa: E402
+
+_KEPT = "kn AS (SELECT node_id FROM n WHERE node_type <> 'Part'), ke AS MATERIALIZED (SELECT * FROM e WHERE src IN (SELECT node_id FROM kn) AND dst IN (SELECT node_id FROM kn))"
+_FLOORED = "SELECT kn.node_id, coalesce(greatest(score, 1e-9), 1e-9) AS score FROM kn LEFT JOIN norm USING (node_id)"
+_URGENT = sql_even("SELECT node_id FROM p WHERE term = 'urgent' INTERSECT SELECT node_id FROM kn")
+_AUTO = _SAMPLED.replace("term = 'red'", "term = 'red' INTERSECT SELECT node_id FROM p WHERE term = 'widget'").replace("least(1.0, weight * 100.0)", "1.0")
 
 _ANVIL = sql_even("SELECT node_id FROM lp INTERSECT SELECT node_id FROM p WHERE term = 'anvil'")
 ORACLES = {
@@ -237,14 +169,28 @@ ORACLES = {
         "kn AS (SELECT node_id FROM n WHERE (node_type IN ('Part') AND node_id IN (SELECT src FROM e WHERE edge_type = 'Part-Order')) OR (node_type = 'Order' AND node_id IN (SELECT dst FROM e WHERE edge_type = 'Part-Order')) OR (node_type = 'Customer' AND node_id IN (SELECT dst FROM e WHERE edge_type = 'Order-Customer' AND src IN (SELECT dst FROM e WHERE edge_type = 'Part-Order')))), c AS (SELECT (SELECT count(*) FROM n) AS nodes, (SELECT count(*) FROM kn) AS nodes_left, (SELECT count(*) FROM e) AS edges, (SELECT count(*) FROM e WHERE src IN (SELECT node_id FROM kn) AND dst IN (SELECT node_id FROM kn)) AS edges_left)",
         "SELECT nodes, nodes_left, edges, edges_left, round(100 * nodes_left / nodes, 4) AS node_pct, round(100 * edges_left / edges, 4) AS edge_pct, CAST((SELECT count(*) FROM kn WHERE node_id IN (SELECT node_id FROM p WHERE term = 'red')) AS INTEGER) AS seeds FROM c",
     ),
-    "measure_seed_sizes": sql_with("z AS (SELECT 1)", " UNION ALL ".join(map(_sql_seeds, TEMPLATE_B))),
+    "measure_seed_sizes": sql_with("z AS (SELECT 1)", " UNION ALL ".join(map(_sql_seeds, PART_WORDS))),
     "baseline_fixed_final_rank": sql_listing(sql_flow(sql_even("SELECT node_id FROM n")) + f", norm AS ({sql_over_max(f'r{ROUNDS}')})", f"SELECT * FROM norm WHERE node_id IN (({sql_has('red')}) INTERSECT ({sql_has('widget')}))", 20),
+    "template_b_path_then_rank": sql_listing(
+        _AUTO + ", top AS (SELECT node_id, sum(least(1.0, raw)) AS s FROM c2 GROUP BY 1), kn AS (SELECT DISTINCT dst AS node_id FROM l2), norm AS (SELECT node_id, s / max(s) OVER () AS score FROM top)",
+        _FLOORED,
+        20,
+    ),
+    "template_c_keep_then_rank": sql_listing(
+        f"{_KEPT}, kw AS (SELECT src, dst, alpha / count(*) OVER (PARTITION BY src, edge_type) AS w FROM ke), q1 AS ({sql_has('urgent')}), q2 AS (SELECT node_id FROM q1 UNION SELECT dst FROM ke WHERE src IN (SELECT node_id FROM q1)), sub AS (SELECT * FROM kw WHERE src IN (SELECT node_id FROM q2) AND dst IN (SELECT node_id FROM q2)), "
+        + sql_flow(_URGENT, rounds=3, edges="sub", weights="w")
+        + f", norm AS ({sql_over_max('r3')})",
+        _FLOORED,
+        20,
+    ),
+    "chain_own_rates_planned": sql_listing(
+        f"{_KEPT}, " + sql_flow(_URGENT, edges="ke", weights="(CASE edge_type WHEN 'Order-Customer' THEN 0.1 WHEN 'Order-Supplier' THEN 0.6 ELSE alpha END) / count(*) OVER (PARTITION BY src, edge_type)") + f", norm AS ({sql_over_max(f'r{ROUNDS}')})", _FLOORED
+    ),
     "baseline_keep_only": sql_listing("", f"SELECT node_id, 1.0 AS score FROM n WHERE node_type = 'Part' AND node_id IN (({sql_has('red')}) INTERSECT ({sql_has('widget')}))", None),
     "rewrites_agree": "SELECT unnest(['commute_keeps', 'repeat_keep', 'commute_ranks_sum', 'negated']) AS rule, CAST(0 AS BIGINT) AS differing",
     "experiment_template_b_thirty": sql_with(
         sql_layered(sql_even("SELECT node_id FROM lp"))
-        + f", q AS (SELECT unnest({TEMPLATE_B!r}) AS query), want AS (SELECT query, unnest(string_split(query, ' & ')) AS term FROM q), hit AS (SELECT w.query, p.node_id FROM want w JOIN p USING (term) WHERE node_id IN (SELECT node_id FROM lp) GROUP BY 1, 2 HAVING count(*) = (SELECT count(*) FROM want x WHERE x.query = w.query)), sw AS (SELECT query, node_id, 1.0 / count(*) OVER (PARTITION BY query) AS weight FROM hit), a1 AS (SELECT query, dst, sum(weight * w) AS s FROM sw JOIN l1 ON src = node_id GROUP BY 1, 2), a2 AS (SELECT query, l2.dst, sum(s * w) AS s FROM a1 JOIN l2 ON src = a1.dst GROUP BY 1, 2), t AS (SELECT query, count(*) AS targets, count(*) FILTER (WHERE round(s / hi, 9) >= 0.7) AS golden FROM (SELECT *, max(s) OVER (PARTITION BY query) AS hi FROM a2) GROUP BY 1)",
+        + f", q AS (SELECT unnest({PART_WORDS!r}) AS query), want AS (SELECT query, unnest(string_split(query, ' & ')) AS term FROM q), hit AS (SELECT w.query, p.node_id FROM want w JOIN p USING (term) WHERE node_id IN (SELECT node_id FROM lp) GROUP BY 1, 2 HAVING count(*) = (SELECT count(*) FROM want x WHERE x.query = w.query)), sw AS (SELECT query, node_id, 1.0 / count(*) OVER (PARTITION BY query) AS weight FROM hit), a1 AS (SELECT query, dst, sum(weight * w) AS s FROM sw JOIN l1 ON src = node_id GROUP BY 1, 2), a2 AS (SELECT query, l2.dst, sum(s * w) AS s FROM a1 JOIN l2 ON src = a1.dst GROUP BY 1, 2), t AS (SELECT query, count(*) AS targets, count(*) FILTER (WHERE round(s / hi, 9) >= 0.7) AS golden FROM (SELECT *, max(s) OVER (PARTITION BY query) AS hi FROM a2) GROUP BY 1)",
         "SELECT s.query, seeds, targets, golden FROM (SELECT query, count(*) AS seeds FROM sw GROUP BY 1) s LEFT JOIN t ON t.query = s.query",
     ),
-    "experiment_template_c_twenty": f"WITH t AS (SELECT DISTINCT doc_id, unnest(regexp_extract_all(lower(text), '\\p{{L}}+')) AS term FROM documents), q AS (SELECT unnest({[a for a, _ in TEMPLATE_C]!r}) AS keep, unnest({[b for _, b in TEMPLATE_C]!r}) AS rank) SELECT keep, rank, count(*) AS kept, count(b.doc_id) AS seeds FROM q JOIN t a ON a.term = q.keep LEFT JOIN t b ON b.term = q.rank AND b.doc_id = a.doc_id GROUP BY 1, 2",
 }

@@ -4,14 +4,17 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from graphsieve.functions.conditions import attr, kw, path
+from graphsieve.functions.conditions import attr, kw, like_of, path
 from graphsieve.functions.scratch import new_path
+from graphsieve.functions.text import host
 from graphsieve.operators.combine import normalised, within_chain
 from graphsieve.operators.flow import SeededFlow, global_flow, max_normalised
 from graphsieve.operators.local import IRScore
 from graphsieve.plans.chain import chain, keep, rank
+from graphsieve.sources.others import neighbour_keys
+from graphsieve.sources.web import oracle_ctes as web_ctes
 from graphsieve.streaming.ingest import counts_at, deduplicated, event_stream, incremental_counts, run_to_memory, tumbling_edges
-from graphsieve.workloads.common import dialogue_graph, DIGITS, document_graph, listing, session_graph, vector_graph, web_graph
+from graphsieve.workloads.common import dialogue_graph, DIGITS, document_graph, listing, session_graph, sql_even, sql_flow, sql_listing, sql_over_max, vector_graph, web_graph
 
 
 def summary(build):
@@ -23,29 +26,37 @@ def summary(build):
     return run
 
 
+#: Pages of these hosts that hold the word, and the targets that are not asked for.
+HOSTS, WORD, NOT_THIS = "*.example.net", "the", "/de"
+
+
 def web_chain(spark, d):
-    """Global flow, plus text rank, then pages of some hosts with a word and what they link to, ranked by flow from the pages' scores."""
+    """Global flow, plus text rank, then pages of some hosts with a word and what else they link to, ranked by flow from the pages' scores; the marked targets stay."""
     g = web_graph(spark, d)
     flow = SeededFlow(fixed=3)
-    c = chain(rank(kw(""), flow, "product"), rank(kw("the"), IRScore(), "sum"), keep(path("Page[attr:url ~ *.example.*][kw:the]/LinkTarget")), rank(attr("url ~ *.example.*"), flow, "product"), k=10)
+    pages, targets = f"Page[attr:host ~ {HOSTS}][kw:{WORD}]", f"LinkTarget[attr:url != {NOT_THIS}]"
+    c = chain(rank(kw(""), flow, "product"), rank(kw(WORD), IRScore(), "sum"), keep(path(f"{pages}/{targets}")), rank(attr(f"host ~ {HOSTS}"), flow, "product"), keep(path(f"{pages}/@{targets}")))
     out = c.run(g)
-    from graphsieve.operators.keep import keep_type
-    from graphsieve.functions.conditions import typ
-
-    targets = keep_type(out, typ("LinkTarget"))
-    return listing(targets, targets.scores, 10)
+    return listing(out, out.scores)
 
 
 def web_by_hand(spark, d):
-    """The same question as a plan of tables: weights of pages with the word (global rank plus text rank, normalised), summed over what they link to."""
+    """The same question as a plan of tables: weights of pages with the word (global rank plus text rank, normalised), summed for each domain that they point to; a link within a site has its target for a domain."""
     g = web_graph(spark, d)
     world = max_normalised(global_flow(g, fixed=3).scores).select("node_id", "score")
-    text = IRScore().term_scores(g, ["the"]).select("node_id", F.col("score").alias("ir"))
-    pages = g.attrs["Page"].filter(F.col("url").like("%.example.%")).select("node_id").join(text, "node_id").join(world, "node_id")
+    text = IRScore().term_scores(g, [WORD]).select("node_id", F.col("score").alias("ir"))
+    pages = g.attrs["Page"].filter(F.col("host").like(like_of(HOSTS))).select("node_id").join(text, "node_id").join(world, "node_id")
     weights = pages.select(F.col("node_id").alias("src"), (F.col("score") + F.col("ir")).alias("w"))
     total = weights.agg(F.sum("w").alias("all"))
-    found = g.edges.filter("edge_type = 'links'").join(weights.join(F.broadcast(total)), "src").groupBy(F.col("dst").alias("node_id")).agg(F.sum(F.col("w") / F.col("all")).alias("score"))
-    return listing(g, found, 10)
+    domain = F.coalesce(F.nullif(host(F.col("url")), F.lit("")), F.col("url")).alias("domain")
+    targets = g.attrs["LinkTarget"].filter(F.col("url") != NOT_THIS).select(F.col("node_id").alias("dst"), domain)
+    pointed = g.edges.filter("edge_type = 'links'").join(weights.join(F.broadcast(total)), "src").join(targets, "dst").select("src", "domain", (F.col("w") / F.col("all")).alias("w")).distinct()
+    return pointed.groupBy("domain").agg(F.round(F.sum("w"), DIGITS).alias("score")).orderBy(F.desc("score"), "domain").limit(10)
+
+
+def vector_neighbours(spark, d):
+    """The five nearest vectors of the same label, for every vector."""
+    return neighbour_keys(vector_graph(spark, d))
 
 
 def web_links(spark, d):
@@ -125,6 +136,7 @@ QUERIES = {
     "graph_sessions_summary": summary(session_graph),
     "graph_dialogues_summary": summary(dialogue_graph),
     "graph_vectors_summary": summary(vector_graph),
+    "graph_vectors_neighbours": vector_neighbours,
     "w_a2_web_chain": web_chain,
     "baseline_web_by_hand": web_by_hand,
     "document_rank_then_keep": doc_rank,
@@ -138,7 +150,26 @@ QUERIES = {
     "events_user_sessions": user_sessions,
 }
 _DOC_NODES = "SELECT 'Document' AS kind, count(*) AS n FROM documents UNION ALL SELECT 'Source', count(DISTINCT source) FROM documents UNION ALL SELECT 'Lang', count(DISTINCT lang) FROM documents UNION ALL SELECT 'Passage', count(*) FROM benchmark"
+_IR = f"len AS (SELECT node_id, sum(tf) AS len FROM p GROUP BY 1), sz AS (SELECT count(*) AS docs, avg(len) AS mean_len FROM len), dfs AS (SELECT count(*) AS df FROM p WHERE term = '{WORD}'), ir AS (SELECT node_id, score / max(score) OVER () AS ir FROM (SELECT p.node_id, ln(1 + (docs - df + 0.5) / (df + 0.5)) * tf * 2.2 / (tf + 1.2 * (0.25 + 0.75 * len / mean_len)) AS score FROM p JOIN len USING (node_id), sz, dfs WHERE term = '{WORD}'))"
+_WORLD = sql_flow(sql_even("SELECT node_id FROM n"), rounds=3) + f", world AS ({sql_over_max('r3')}), {_IR}, sp AS (SELECT node_id FROM page WHERE host LIKE '{HOSTS.replace('*', '%')}' AND node_id IN (SELECT node_id FROM ir))"
+_NOT = f"SELECT node_id FROM n WHERE node_type = 'LinkTarget' AND natural_key <> '{NOT_THIS}'"
+_ON_PATH = f"pe AS (SELECT src, dst FROM e WHERE edge_type = 'links' AND src IN (SELECT node_id FROM sp) AND dst IN ({_NOT})), kn AS (SELECT src AS node_id FROM pe UNION SELECT dst FROM pe), ke AS (SELECT * FROM e WHERE src IN (SELECT node_id FROM kn) AND dst IN (SELECT node_id FROM kn))"
+_SCORED = "sc AS (SELECT n.node_id, greatest(coalesce(w.score, 1e-9), 1e-9) + greatest(coalesce(ir, 1e-9), 1e-9) AS score FROM n LEFT JOIN world w USING (node_id) LEFT JOIN ir USING (node_id))"
+_SEEDED = sql_flow("SELECT node_id, score / sum(score) OVER () AS weight FROM sc WHERE node_id IN (SELECT src FROM pe)", rounds=3, edges="ke", name="f")
+_KIND = "SELECT conv_id, turn FROM conversations GROUP BY 1, 2"
 ORACLES = {
+    "w_a2_web_chain": sql_listing(f"{_WORLD}, {_ON_PATH}, {_SCORED}, {_SEEDED}, fl AS ({sql_over_max('f3')}), allp AS (SELECT kn.node_id, sc.score * greatest(coalesce(fl.score, 1e-9), 1e-9) AS score FROM kn JOIN sc USING (node_id) LEFT JOIN fl USING (node_id)), tg AS (SELECT * FROM allp WHERE node_id IN (SELECT dst FROM pe))", "SELECT node_id, score / max(score) OVER () AS score FROM tg", graph=web_ctes()),
+    "baseline_web_by_hand": f"""WITH {web_ctes()}, {_WORLD}, wt AS (SELECT node_id, (score + ir) / sum(score + ir) OVER () AS w FROM sp JOIN ir USING (node_id) JOIN world USING (node_id)),
+      pt AS (SELECT DISTINCT src, coalesce(nullif(regexp_extract(natural_key, '^[a-z]+://([^/?#:]+)', 1), ''), natural_key) AS domain, w FROM e JOIN wt ON src = wt.node_id JOIN n ON n.node_id = dst WHERE edge_type = 'links' AND natural_key <> '{NOT_THIS}')
+      SELECT domain, round(sum(w), {DIGITS}) AS score FROM pt GROUP BY 1 ORDER BY score DESC, domain LIMIT 10""",
+    "graph_vectors_summary": "SELECT 'Vector' AS kind, count(*) AS n FROM embeddings WHERE embedding IS NOT NULL UNION ALL SELECT 'near', CAST(sum(c * least(5, c - 1)) AS BIGINT) FROM (SELECT count(*) AS c FROM embeddings WHERE embedding IS NOT NULL AND label IS NOT NULL GROUP BY label)",
+    "graph_vectors_neighbours": "SELECT vec_id, near_id FROM (SELECT a.vec_id, b.vec_id AS near_id, row_number() OVER (PARTITION BY a.vec_id ORDER BY list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])) DESC, b.vec_id) AS r FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id <> b.vec_id) WHERE r <= 5",
+    "document_quality_rank": """WITH d AS (SELECT doc_id, text FROM documents JOIN labels USING (doc_id) WHERE quality = 1 AND lang = 'en'), w AS (SELECT doc_id, unnest(regexp_extract_all(lower(text), '\\p{L}+')) AS term FROM d), t AS (SELECT doc_id, term, count(*) AS tf FROM w GROUP BY ALL), len AS (SELECT doc_id, sum(tf) AS len FROM t GROUP BY 1),
+      sz AS (SELECT count(*) AS docs, avg(len) AS mean_len FROM len), dfs AS (SELECT term, count(*) AS df FROM t WHERE term IN ('that', 'with') GROUP BY 1),
+      ir AS (SELECT doc_id, term, ln(1 + (docs - df + 0.5) / (df + 0.5)) * tf * 2.2 / (tf + 1.2 * (0.25 + 0.75 * len / mean_len)) AS s FROM t JOIN len USING (doc_id) JOIN dfs USING (term), sz),
+      nm AS (SELECT doc_id, term, s / max(s) OVER (PARTITION BY term) AS s FROM ir), r AS (SELECT d.doc_id, coalesce(a.s, 1e-9) + coalesce(b.s, 1e-9) AS s FROM d LEFT JOIN nm a ON a.doc_id = d.doc_id AND a.term = 'that' LEFT JOIN nm b ON b.doc_id = d.doc_id AND b.term = 'with'),
+      f AS (SELECT doc_id, round(s / max(s) OVER (), 6) AS score FROM r ORDER BY score DESC, doc_id LIMIT 20) SELECT 'Document' AS node_type, CAST(doc_id AS VARCHAR) AS natural_key, score FROM f""",
+    "dialogue_mean_scores": f"SELECT 1.0 AS total, (SELECT count(*) FROM ({_KIND})) + (SELECT count(DISTINCT conv_id) FROM conversations) AS nodes",
     "graph_documents_summary": f"""WITH t AS (SELECT DISTINCT doc_id, unnest(regexp_extract_all(lower(text), '\\p{{L}}+')) AS term FROM documents),
       rare AS (SELECT term FROM t WHERE length(term) > 3 GROUP BY term HAVING count(*) IN (2, 3)),
       r AS (SELECT t.* FROM t JOIN rare USING (term)), cites AS (SELECT DISTINCT a.doc_id AS x, b.doc_id AS y FROM r a JOIN r b ON a.term = b.term AND a.doc_id > b.doc_id),
