@@ -10,7 +10,6 @@ from pathlib import Path
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from graphsieve.functions.scratch import new_path
 
@@ -24,6 +23,8 @@ ARROW_BYTES = 4 << 20
 WORKER_MEMORY = {"ARROW_DEFAULT_MEMORY_POOL": "system", "MALLOC_ARENA_MAX": "1", "MALLOC_MMAP_THRESHOLD_": "131072", "MALLOC_TRIM_THRESHOLD_": "131072"}
 #: The same for workers that make very many arrays of middle size, for which the system's part costs more than it saves.
 MANY_ARRAYS = WORKER_MEMORY | {"MALLOC_MMAP_THRESHOLD_": "4194304", "MALLOC_TRIM_THRESHOLD_": "33554432"}
+#: Input bytes for each part of a dictionary, and the most parts there are.
+PART_BYTES, MOST_PARTS = 128 << 20, 1 << 15
 #: Stands for a null id where ids are compared.
 NO_ID = -(2**63)
 
@@ -87,13 +88,10 @@ def replaced(docs: DataFrame, taken: set[str]) -> list[str]:
     return [c for c in docs.columns if c.lower() not in low]
 
 
-def text_bytes(docs: DataFrame, text: str = "text") -> int:
-    """Bytes of all texts: sizes what is laid out in proportion to the corpus."""
-    return docs.agg(F.sum(F.octet_length(F.col(text))).alias("n")).first()["n"] or 0
-
-
-def shuffle_width(spark: SparkSession) -> int:
-    return int(spark.conf.get("spark.sql.shuffle.partitions"))
+def shuffle_width(docs: DataFrame) -> int:
+    """Parts that keys of docs are dealt to: the session's shuffle width, or more where the plan's size of docs asks for it."""
+    size = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), min(MOST_PARTS, size // PART_BYTES) if 0 <= size < 1 << 60 else 0)
 
 
 def pack(a: np.ndarray) -> bytes:

@@ -3,8 +3,8 @@
 A block is a run of documents of one task.  It holds its distinct keys in an order in which the keys of each
 dictionary part lie together, and its documents refer to keys by their place there.  Only keys travel to the parts,
 one chunk for each block and part, and one answer for each key travels back; so a very frequent key costs a row for
-each block and not for each document, and the traffic grows with the blocks' vocabularies.  The number of parts is
-the session's shuffle width, which is to be set in proportion to the input.
+each block and not for each document, and the traffic grows with the blocks' vocabularies.  The number of parts
+follows the session's shuffle width and the size of the input.
 """
 
 from __future__ import annotations
@@ -84,6 +84,34 @@ def blocks_of(docs: DataFrame, make: Callable[[], Callable[[list[pa.RecordBatch]
     return stored(docs.mapInArrow(run, SCHEMA))
 
 
+ASKED = pa.schema([("block", pa.string()), ("part", pa.int32()), ("answer", pa.large_binary())])
+
+
+def probed(held: DataFrame, questions: DataFrame, load: Callable[[bytes], object], answer: Callable[[object, bytes], bytes]) -> DataFrame:
+    """A stored table (block, part, answer): what each part's table, loaded from held (part, blob), says to the questions (block, part, keys) that are put to it; without one, to None.
+
+    A part's questions stream past its table in one task, one at a time, so neither they nor the tables of several
+    parts are ever in memory together.
+    """
+    spark = held.sparkSession
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    both = held.select(F.lit(None).cast("string").alias("block"), F.col("part").cast("int").alias("part"), F.col("blob").alias("keys")).unionByName(questions.select("block", F.col("part").cast("int").alias("part"), "keys"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, table = None, None
+        for b in batches:
+            for i in range(b.num_rows):
+                block, part, keys = (b.column(c)[i].as_py() for c in range(3))
+                if block is None:
+                    at, table = part, load(keys)
+                else:
+                    yield rows(ASKED, [[block], [part], [answer(table if at == part else None, keys)]])
+
+    ready(spark)
+    # a part's table comes first, then its questions
+    return stored(both.repartition(parts, "part").sortWithinPartitions(F.asc("part"), F.asc_nulls_first("block")).mapInArrow(run, "block string, part int, answer binary"))
+
+
 def with_answers(blocks: DataFrame, answers: DataFrame) -> DataFrame:
     """(block, body, answers): answers (block, part, answer) of each block gathered in the order of parts."""
     own = answers.groupBy("block").agg(F.transform(F.array_sort(F.collect_list(F.struct("part", "answer"))), lambda x: x["answer"]).alias("answers"))

@@ -485,7 +485,7 @@ def verified_links(sets: DataFrame, limit: Threshold, tile: int = TILE, give: st
 def prepared(docs: DataFrame, id_col: str, text_col: str, words: int, limit: Threshold, max_frequent: int, max_broadcast_ids: int) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Each document's set; each set's least document; and the sets of clusters."""
     spark = docs.sparkSession
-    width = shuffle_width(spark)
+    width = shuffle_width(docs)
     plain = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     table = spark.sparkContext.broadcast(frequency_table(frequent_shingles(plain.select("text"), words, width, 3), width, max_frequent))
     index = indexed(plain, words, limit, width, table)

@@ -3,9 +3,9 @@
 Training texts are counted as word and word-pair counts.  A count c is quantised to q = 1 + floor(log_b c) and the
 filter holds the n-gram once for each level 1..q; a reader probes level after level until one is missing, so that
 frequent n-grams cost a few more bits and no counter is stored.  The filter is made of segments: an n-gram's hash
-names its segment, each segment is filled by one task and sized by what it holds.  Segments are broadcast, as many at
-a time as fit in ``max_broadcast_bytes``; with more than that, blocks of documents pass over one group of segments
-after another and carry the levels found so far with them.
+names its segment, each segment is filled by one task and sized by what it holds.  Segments are broadcast together
+where they fit in ``max_broadcast_bytes``; where they do not, each block's n-grams travel to the segments' parts once
+and their levels back.
 
 Exact word counts, which the base score needs, come by the block exchange: a block sends its distinct words, with
 their training counts, to the parts of a dictionary, which adds them up and answers.
@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from graphsieve.llm.common import LOWER, ids, per_batch, ready, rows, shuffle_width, stored, texts
-from graphsieve.llm.exchange import blocks_of, by_part, deflate, inflate, with_answers
+from graphsieve.llm.exchange import blocks_of, deflate, inflate, probed, with_answers
 
 FOLDS, HELD = 7, 2
 #: White space is in no word, so this is no word's hash; it ends every text and stands before its first word.
@@ -86,11 +86,30 @@ def fill(keys: np.ndarray, levels: np.ndarray) -> np.ndarray:
     return np.packbits(bits)
 
 
+def by_code(parts: np.ndarray, keys: np.ndarray) -> np.ndarray:
+    """The order of keys (below 2**PAIR_BITS) by part and then by key."""
+    return np.argsort(parts.astype(np.uint64) << np.uint64(PAIR_BITS) | keys)
+
+
+def levels_in(bits: np.ndarray, begin: int, size: int, keys: np.ndarray) -> np.ndarray:
+    """Levels of keys in the segment of `size` bits that begins at bit `begin`, by repeated membership probes."""
+    out, open_, q, n = np.zeros(len(keys), np.uint8), np.arange(len(keys)), 0, np.uint64(size)
+    while len(open_) and q < 255 and size:
+        q += 1
+        start, step = walk(keys[open_], q)
+        for i in range(PROBES):
+            at = begin + bit_places(start, step, n, i)
+            inside = (bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1 > 0
+            open_, start, step = open_[inside], start[inside], step[inside]
+        out[open_] = q
+    return out
+
+
 class Filter:
-    """Segments of one kind in a broadcast group, end to end; part numbers not held find nothing."""
+    """Segments of one kind in a broadcast string, end to end; part numbers not held find nothing."""
 
     def __init__(self, table: list[tuple[str, int, int]], data: bytes, kind: str, width: int):
-        self.start, self.size = np.zeros(width, np.int64), np.zeros(width, np.uint64)
+        self.start, self.size = np.zeros(width, np.int64), np.zeros(width, np.int64)
         at = 0
         for k, part, n in table:
             if k == kind:
@@ -99,20 +118,13 @@ class Filter:
         self.bits = np.frombuffer(data, np.uint8)
 
     def levels(self, parts: np.ndarray, keys: np.ndarray) -> np.ndarray:
-        """Levels found, by repeated membership probes."""
-        out = np.zeros(len(keys), np.uint8)
-        open_ = np.flatnonzero(self.size[parts] > 0)
-        q = 0
-        while len(open_) and q < 255:
-            q += 1
-            begin, size = self.start[parts[open_]], self.size[parts[open_]]
-            start, step = walk(keys[open_], q)
-            for i in range(PROBES):
-                at = begin + bit_places(start, step, size, i)
-                inside = (self.bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1 > 0
-                open_, begin, size, start, step = open_[inside], begin[inside], size[inside], start[inside], step[inside]
-            out[open_] = q
-        return out
+        """Levels of keys, one segment after another, which a core's cache can hold."""
+        if len(parts) and (np.diff(parts) < 0).any():
+            order, out = np.argsort(parts, kind="stable"), np.empty(len(parts), np.uint8)
+            out[order] = self.levels(parts[order], keys[order])
+            return out
+        edges = np.searchsorted(parts, np.arange(len(self.size) + 1))
+        return np.concatenate([np.zeros(0, np.uint8), *(levels_in(self.bits, int(self.start[p]), int(self.size[p]), keys[edges[p] : edges[p + 1]]) for p in np.flatnonzero(np.diff(edges)))])
 
 
 def word_blocks(docs: DataFrame, width: int) -> DataFrame:
@@ -173,7 +185,7 @@ def pair_chunks(blocks: DataFrame, width: int) -> DataFrame:
                 # pairs by places first: as many hashes as there are distinct pairs
                 pairs, counts = np.unique(before.astype(np.uint64) * np.uint64(len(h)) + tokens[mine], return_counts=True)
                 parts, keys = pair_key(pair_hash(h[(pairs // np.uint64(len(h))).astype(np.int64)], h[(pairs % np.uint64(len(h))).astype(np.int64)]), width)
-                order = np.lexsort((keys, parts))
+                order = by_code(parts, keys)
                 keys, counts, edges = keys[order], counts[order].astype(np.uint32), np.searchsorted(parts[order], np.arange(width + 1))
                 got = [(p, deflate(np.diff(keys[a:z], prepend=np.uint64(0)), counts[a:z])) for p, (a, z) in enumerate(zip(edges[:-1], edges[1:], strict=True)) if z > a]
                 yield rows(fields, [[p for p, _ in got], [k for _, k in got]])
@@ -223,21 +235,46 @@ def block_pairs(body: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
     return np.unique(contexts(tokens, ends, end_place(h)).astype(np.uint64) * np.uint64(len(h)) + tokens, return_inverse=True)
 
 
-def found_levels(h: np.ndarray, distinct: np.ndarray, words: Filter, pairs: Filter, width: int, before: bytes | None) -> list[np.ndarray]:
-    """Levels of a block's words and of its distinct pairs; before: what earlier groups of segments gave."""
+def pair_codes(h: np.ndarray, distinct: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Order of a block's distinct pairs by part, and their parts and keys in that order."""
     size = np.uint64(len(h))
     parts, keys = pair_key(pair_hash(h[(distinct // size).astype(np.int64)], h[(distinct % size).astype(np.int64)]), width)
-    lev = [words.levels((h % np.uint64(width)).astype(np.int64), h), pairs.levels(parts, keys)]
-    return lev if before is None else [np.maximum(x, y) for x, y in zip(lev, inflate(before), strict=True)]
+    order = by_code(parts, keys)
+    return order, parts[order], keys[order]
+
+
+def found_levels(h: np.ndarray, distinct: np.ndarray, words: Filter, pairs: Filter, width: int) -> list[np.ndarray]:
+    """Levels of a block's words, which lie in order of parts, and of its distinct pairs."""
+    order, parts, keys = pair_codes(h, distinct, width)
+    out = np.empty(len(distinct), np.uint8)
+    out[order] = pairs.levels(parts, keys)
+    return [words.levels((h % np.uint64(width)).astype(np.int64), h), out]
+
+
+def questions(blocks: DataFrame, width: int) -> DataFrame:
+    """(block, part, keys): a block's word hashes for parts 0 to width - 1, and its pairs' keys for the parts after."""
+    fields = pa.schema([("block", pa.string()), ("part", pa.int32()), ("keys", pa.large_binary())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for i in range(b.num_rows):
+                body = inflate(b.column(1)[i].as_py())
+                h = body[-1]
+                _, parts, keys = pair_codes(h, block_pairs(body)[0], width)
+                out = []
+                for first, p, k in ((0, (h % np.uint64(width)).astype(np.int64), h), (width, parts, keys)):
+                    edges = np.searchsorted(p, np.arange(width + 1))
+                    out += [(first + x, deflate(np.diff(k[a:z], prepend=np.uint64(0)))) for x, (a, z) in enumerate(zip(edges[:-1], edges[1:], strict=True)) if z > a]
+                yield rows(fields, [[b.column(0)[i].as_py()] * len(out), [p for p, _ in out], [k for _, k in out]])
+
+    ready(blocks.sparkSession)
+    return blocks.filter("part is null").select("block", "body").mapInArrow(run, "block string, part int, keys binary")
 
 
-def segment_groups(sizes: list[tuple[str, int, int]], bound: int) -> list[list[tuple[str, int, int]]]:
-    groups: list[list] = [[]]
-    for kind, part, n in sizes:
-        if groups[-1] and sum(x[2] for x in groups[-1]) + n > bound:
-            groups.append([])
-        groups[-1].append((kind, part, n))
-    return groups
+def segment_levels(bits: np.ndarray | None, keys: bytes) -> bytes:
+    """A segment's answer to a question."""
+    k = np.cumsum(inflate(keys)[0])
+    return deflate(np.zeros(len(k), np.uint8) if bits is None else levels_in(bits, 0, 8 * len(bits), k))
 
 
 def text_scores(body: list[np.ndarray], distinct: np.ndarray, back: np.ndarray, answers: list[bytes], lev: list[np.ndarray], n: int, v: int) -> list[list]:
@@ -263,43 +300,53 @@ def lm_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", m
     learned from.  Pairs seen fewer than least_pair times are left to the words' part of the model.  Null text is empty and has one token, the end.  Equal rows count and are scored each.  An empty
     table gives an empty table.  Other columns of docs are not read.
     """
-    width = shuffle_width(docs.sparkSession)
+    width = shuffle_width(docs)
     blocks = word_blocks(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")), width)
     words, pairs = word_parts(blocks), pair_segments(blocks, width, least_pair)
     total = words.agg(F.sum("tokens").alias("n"), F.sum("types").alias("v")).first()
     n, v = total["n"] or 0, total["v"] or 0
-    out = with_answers(blocks, words.filter("kind = 'answer'").select("block", "part", "answer")).withColumn("found", F.lit(None).cast("binary"))
+    out = with_answers(blocks, words.filter("kind = 'answer'").select("block", "part", "answer"))
     segments = words.filter("kind = 'segment'").select(F.lit("w").alias("kind"), "part", "answer").unionByName(pairs.select(F.lit("p").alias("kind"), "part", "answer"))
-    groups = segment_groups([tuple(r) for r in segments.select("kind", "part", F.octet_length("answer")).orderBy("kind", "part").collect()], max_broadcast_bytes)
-    carried = pa.schema([("block", pa.string()), ("body", pa.large_binary()), ("answers", pa.list_(pa.large_binary())), ("found", pa.large_binary())])
     fields = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
+    schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
+    ready(docs.sparkSession)
+    if (segments.agg(F.sum(F.octet_length("answer"))).first()[0] or 0) <= max_broadcast_bytes:
+        table, shared = load_segments(segments)
 
-    def passed(table: list, shared, last: bool):
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def broadcast(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             words_, pairs_ = (Filter(table, shared.value, k, width) for k in "wp")
             for b in batches:
                 for i in range(b.num_rows):
-                    block, blob, answers, before = (b.column(c)[i].as_py() for c in ("block", "body", "answers", "found"))
-                    body = inflate(blob)
+                    body = inflate(b.column("body")[i].as_py())
                     distinct, back = block_pairs(body)
-                    lev = found_levels(body[-1], distinct, words_, pairs_, width, before)
-                    yield rows(fields, text_scores(body, distinct, back, answers, lev, n, v)) if last else rows(carried, [[block], [blob], [answers], [deflate(*lev)]])
+                    yield rows(fields, text_scores(body, distinct, back, b.column("answers")[i].as_py(), found_levels(body[-1], distinct, words_, pairs_, width), n, v))
 
-        return run
+        return out.mapInArrow(broadcast, schema)
 
-    ready(docs.sparkSession)
-    for group in groups[:-1]:
-        shared = load_group(segments, group)
-        out = stored(out.mapInArrow(passed(group, shared, False), "block string, body binary, answers array<binary>, found binary"))
-        shared.destroy()
-    return out.mapInArrow(passed(groups[-1], load_group(segments, groups[-1]), True), "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
-
-
-def load_group(segments: DataFrame, group: list[tuple[str, int, int]]):
-    """The group's segments in its order, broadcast as one string."""
-    spark = segments.sparkSession
-    named = spark.createDataFrame([(k, p) for k, p, _ in group] or [("w", -1)], "kind string, part int")
-    return spark.sparkContext.broadcast(b"".join(bytes(r["answer"]) for r in segments.join(F.broadcast(named), ["kind", "part"]).orderBy("kind", "part").toLocalIterator()))
+    held = segments.select(F.when(F.col("kind") == "w", F.col("part")).otherwise(F.col("part") + width).alias("part"), F.col("answer").alias("blob"))
+    told = probed(held, questions(blocks, width), lambda blob: np.frombuffer(blob, np.uint8), segment_levels)
+    own = told.groupBy("block").agg(F.transform(F.array_sort(F.collect_list(F.struct("part", "answer"))), lambda x: x["answer"]).alias("levels"))
+
+    def gathered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for i in range(b.num_rows):
+                body = inflate(b.column("body")[i].as_py())
+                distinct, back = block_pairs(body)
+                got = np.concatenate([inflate(x)[0] for x in b.column("levels")[i].as_py()])
+                words_, pairs_ = got[: len(body[-1])], np.empty(len(distinct), np.uint8)
+                pairs_[pair_codes(body[-1], distinct, width)[0]] = got[len(body[-1]) :]
+                yield rows(fields, text_scores(body, distinct, back, b.column("answers")[i].as_py(), [words_, pairs_], n, v))
+
+    return out.join(own, "block", "left").mapInArrow(gathered, schema)
+
+
+def load_segments(segments: DataFrame):
+    """(kind, part, bytes) of each segment, and all of them broadcast as one string in that order."""
+    table, data = [], []
+    for r in segments.orderBy("kind", "part").toLocalIterator():
+        data.append(bytes(r["answer"]))
+        table.append((r["kind"], r["part"], len(data[-1])))
+    return table, segments.sparkSession.sparkContext.broadcast(b"".join(data))
 
 
 def op4_lm_scoring(spark, sf_dir: str) -> DataFrame:

@@ -87,7 +87,7 @@ def token_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     Null texts are empty and have no tokens; null ids stay null; equal rows are counted each.  An empty table gives an
     empty table.  Other columns of docs are not read.
     """
-    width = shuffle_width(docs.sparkSession)
+    width = shuffle_width(docs)
     docs = docs.select(F.col(id_col).cast("long").alias(id_col), text_col)
     blocks = frequency_blocks(docs, width, id_col, text_col, json_path, ranks_path)
     answered = with_answers(blocks, piece_answers(blocks, width, json_path, ranks_path))
