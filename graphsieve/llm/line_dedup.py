@@ -5,9 +5,8 @@ with partial aggregation, the documents that hold each key and the largest id am
 documents end there.  The remaining hashes are split into shards of a fixed number of keys; for each shard a task
 builds a minimal perfect hash (a cascade of bit arrays: a key rests on the first level where no other key shares its
 bit, its index is the rank of that bit) and lays fingerprints, counts and largest ids out at the keys' indices.
-The second pass broadcasts shards, as many as fit in ``max_broadcast_bytes``, and each document probes them; with
-more shards than fit, the corpus is passed over once for each group of shards and the dropped line numbers are
-gathered by document, so that a worker never holds more than the bound.
+The second pass broadcasts the shards where they fit in ``max_broadcast_bytes``, and each document probes them; where
+they do not, each block of documents sends its distinct line hashes to the shards once, and their answers come back.
 """
 
 from __future__ import annotations
@@ -24,9 +23,12 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
 from graphsieve.llm.common import LOWER, NO_ID, SPACE, ids, per_batch, ready, replaced, rows, stored, texts
+from graphsieve.llm.exchange import blocks_of, by_part, deflate, inflate, probed, with_answers
 
 KEY_BYTES = 8 + 4 + 8 + 1  # fingerprint, count, largest id, and the levels' bits
 GAMMA = 2.0
+#: Shards there are at most; with more keys each shard has more.
+MOST_SHARDS = 1 << 15
 
 
 def line_key(line: bytes) -> bytes:
@@ -46,17 +48,24 @@ def mixed(h: np.ndarray, level: int) -> np.ndarray:
 
 
 class PerfectHash:
-    """Minimal perfect hash of distinct 64-bit hashes: levels of bits, each with its running rank."""
-
-    def __init__(self, levels: list[np.ndarray]):
-        self.levels = levels
-        self.ranks, total = [], 0
-        for bits in levels:
-            run = np.concatenate([[0], np.cumsum(bits, dtype=np.int64)])
-            self.ranks.append(run[:-1] + total)
+    """Minimal perfect hash of distinct 64-bit hashes: levels of packed bits (width, bytes), each with a running rank for every 64 bits."""
+
+    def __init__(self, levels: list[tuple[int, np.ndarray]]):
+        self.levels, self.words, self.ranks, total = levels, [], [], 0
+        for _, packed in levels:
+            self.words.append(np.concatenate([packed, np.zeros(-len(packed) % 8 + 8, np.uint8)]).view(">u8").astype(np.uint64))
+            run = np.cumsum(np.bitwise_count(self.words[-1]), dtype=np.int64)
+            self.ranks.append((run - np.bitwise_count(self.words[-1])).astype(np.uint32))
             total += int(run[-1])
+        self.before = np.concatenate([[0], np.cumsum([int(np.bitwise_count(w).sum()) for w in self.words])]).astype(np.int64)
         self.size = total
 
+    def rank(self, level: int, at: np.ndarray) -> np.ndarray:
+        """How many bits are set before place `at` of a level, and in the levels before it."""
+        word, bit = at >> 6, (at & 63).astype(np.uint64)
+        ahead = np.where(bit > 0, self.words[level][word] >> ((np.uint64(64) - bit) & np.uint64(63)), np.uint64(0))
+        return self.before[level] + self.ranks[level][word] + np.bitwise_count(ahead)
+
     @staticmethod
     def build(keys: np.ndarray) -> PerfectHash:
         levels, left = [], keys
@@ -64,17 +73,17 @@ class PerfectHash:
             width = max(8, int(GAMMA * len(left)))
             at = mixed(left, len(levels)) % np.uint64(width)
             alone = np.bincount(at.astype(np.int64), minlength=width) == 1
-            levels.append(alone)
+            levels.append((width, np.packbits(alone)))
             left = left[~alone[at.astype(np.int64)]]
         return PerfectHash(levels)
 
     def find(self, keys: np.ndarray) -> np.ndarray:
         """The index of each key; -1 for some keys, and any index for others, that were not built in."""
         out, open_ = np.full(len(keys), -1, dtype=np.int64), np.arange(len(keys))
-        for n, (bits, rank) in enumerate(zip(self.levels, self.ranks, strict=True)):
-            at = (mixed(keys[open_], n) % np.uint64(len(bits))).astype(np.int64)
-            hit = bits[at]
-            out[open_[hit]] = rank[at[hit]]
+        for n, (width, packed) in enumerate(self.levels):
+            at = (mixed(keys[open_], n) % np.uint64(width)).astype(np.int64)
+            hit = (packed[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1 > 0
+            out[open_[hit]] = self.rank(n, at[hit])
             open_ = open_[~hit]
         return out
 
@@ -95,8 +104,8 @@ class Shard:
         return Shard(mph, prints, c, big)
 
     def blob(self) -> bytes:
-        head = np.array([len(self.prints), len(self.mph.levels), *map(len, self.mph.levels)], dtype=np.int64)
-        return b"".join([np.int64(len(head)).tobytes(), head.tobytes(), *(np.packbits(x).tobytes() for x in self.mph.levels), self.prints.tobytes(), self.counts.tobytes(), self.largest.tobytes()])
+        head = np.array([len(self.prints), len(self.mph.levels), *(w for w, _ in self.mph.levels)], dtype=np.int64)
+        return b"".join([np.int64(len(head)).tobytes(), head.tobytes(), *(x.tobytes() for _, x in self.mph.levels), self.prints.tobytes(), self.counts.tobytes(), self.largest.tobytes()])
 
     @staticmethod
     def load(blob: bytes) -> Shard:
@@ -105,7 +114,7 @@ class Shard:
         at, levels, n = 8 + 8 * k, [], int(head[0])
         for width in head[2:]:
             size = (int(width) + 7) // 8
-            levels.append(np.unpackbits(np.frombuffer(blob, np.uint8, size, at), count=int(width)).astype(bool))
+            levels.append((int(width), np.frombuffer(blob, np.uint8, size, at)))
             at += size
         return Shard(PerfectHash(levels), np.frombuffer(blob, np.uint64, n, at), np.frombuffer(blob, np.uint32, n, at + 8 * n), np.frombuffer(blob, np.int64, n, at + 12 * n))
 
@@ -186,10 +195,40 @@ def prober(shared, shards: int, min_chars: int):
     return drops
 
 
-def groups_of(shards: int, keys: int, bound: int) -> list[tuple[int, int]]:
-    """Ranges of shards such that each range's arrays stay below the bound."""
-    each = max(1, int(bound / (KEY_BYTES * max(1, keys / shards) * 1.2)))
-    return [(a, min(shards, a + each)) for a in range(0, shards, each)]
+def line_blocks(docs: DataFrame, shards: int, min_chars: int) -> DataFrame:
+    """Body: ids, sha256 of texts, how many eligible lines each has, their numbers and the places of their keys.  Chunks: the keys' hashes for each shard."""
+
+    def make():
+        def block(batches: list[pa.RecordBatch]):
+            keys: dict[bytes, int] = {}
+            doc, marks, sizes, number, place = [], [], [], [], []
+            for b in batches:
+                for d, t in zip(ids(b), texts(b), strict=True):
+                    had = len(number)
+                    for n, line in enumerate(t.split(b"\n")):
+                        if eligible(k := line_key(line), min_chars):
+                            number.append(n)
+                            place.append(keys.setdefault(k, len(keys)))
+                    doc.append(NO_ID if d is None else d)
+                    marks.append(hashlib.sha256(t).digest())
+                    sizes.append(len(number) - had)
+            hi, lo = hashes(list(keys))
+            order, at, edges = by_part(hi.view(np.int64) % shards, shards)  # as pmod does
+            hi, lo = hi[order], lo[order]
+            chunks = [(s, deflate(hi[a:z], lo[a:z])) for s, (a, z) in enumerate(zip(edges[:-1], edges[1:], strict=True)) if z > a]
+            where = at[np.array(place, np.int64)] if place else np.zeros(0, np.int64)
+            return chunks, deflate(np.array(doc, np.int64), np.frombuffer(b"".join(marks), np.uint8), np.array(sizes, np.int64), np.array(number, np.int32), where)
+
+        return block
+
+    return blocks_of(docs, make)
+
+
+def shard_answer(shard: Shard | None, keys: bytes) -> bytes:
+    """Of each line hash whether the shard holds it, and the largest id."""
+    hi, lo = inflate(keys)
+    at = shard.probe(hi, lo) if shard is not None else np.full(len(hi), -1)
+    return deflate(at >= 0, shard.largest[np.maximum(at, 0)] if shard is not None else np.zeros(len(hi), np.int64))
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = 20, min_docs: int = 3, keys_per_shard: int = 100_000, max_broadcast_bytes: int = 128 << 20) -> DataFrame:
@@ -204,14 +243,10 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     spark = docs.sparkSession
     lines = stored(repeated_lines(docs, id_col, text_col, min_chars, min_docs))
     n = lines.count()
-    shards = max(1, -(-n // keys_per_shard))
+    shards = min(MOST_SHARDS, max(1, -(-n // keys_per_shard)))
     built = stored(build_shards(lines, shards))
     kept = replaced(docs, {"n_lines", "n_dropped"})
     base = docs.select(*kept)
-    groups = groups_of(shards, n, max_broadcast_bytes)
-
-    def load(a: int, b: int):
-        return spark.sparkContext.broadcast({r["shard"]: bytes(r["blob"]) for r in built.filter(F.col("shard").between(a, b - 1)).toLocalIterator()})
 
     def render(shared, dropped_col: str | None):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -235,32 +270,32 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
     schema = StructType([*base.schema.fields, StructField("n_lines", LongType()), StructField("n_dropped", LongType())])
     ready(spark)
-    if len(groups) == 1:
-        return base.mapInArrow(render(load(*groups[0]), None), schema)
+    if 1.2 * KEY_BYTES * n <= max_broadcast_bytes:
+        shared = spark.sparkContext.broadcast({r["shard"]: bytes(r["blob"]) for r in built.toLocalIterator()})
+        return base.mapInArrow(render(shared, None), schema)
 
-    # more shards than a worker may hold: one pass for each group; equal (id, text) rows have equal results
+    # more shards than a worker may hold; equal (id, text) rows have equal results
     fields = pa.schema([("_i", pa.int64()), ("_h", pa.binary()), ("_gone", pa.list_(pa.int32()))])
     mark = lambda t: F.unhex(F.sha2(F.coalesce(t, F.lit("")), 256))
     keyed = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
 
-    def passed(shared):
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            drops = prober(shared, shards, min_chars)
-            for b in batches:
-                raw, docs_ = texts(b), [NO_ID if d is None else d for d in ids(b)]
-                gone = drops(docs_, [t.split(b"\n") for t in raw])
-                hit = [i for i, g in enumerate(gone) if g]
-                yield rows(fields, [[docs_[i] for i in hit], [hashlib.sha256(raw[i]).digest() for i in hit], [gone[i] for i in hit]])
-
-        return run
-
-    found = None
-    for a, b in groups:
-        shared = load(a, b)
-        part = stored(keyed.mapInArrow(passed(shared), "_i long, _h binary, _gone array<int>"))
-        shared.destroy()
-        found = part if found is None else found.unionByName(part)
-    gone = found.distinct().groupBy("_i", "_h").agg(F.array_sort(F.flatten(F.collect_list("_gone"))).alias("_gone"))
+    blocks = line_blocks(keyed, shards, min_chars)
+    told = probed(built.select(F.col("shard").cast("int").alias("part"), "blob"), blocks.filter("part is not null"), Shard.load, shard_answer)
+
+    def gathered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for body, answers in zip(b.column("body").to_pylist(), b.column("answers").to_pylist(), strict=True):
+                doc, marks, sizes, number, place = inflate(body)
+                got = [inflate(x) for x in answers or []]
+                known = np.concatenate([np.zeros(0, bool), *(g[0] for g in got)])
+                largest = np.concatenate([np.zeros(0, np.int64), *(g[1] for g in got)])
+                goes = known[place] & (largest[place] != np.repeat(doc, sizes))
+                ends = np.concatenate([[0], np.cumsum(sizes)])
+                out = [(d, m, number[a:z][goes[a:z]].tolist()) for d, m, a, z in zip(doc.tolist(), marks.reshape(-1, 32), ends[:-1], ends[1:], strict=True) if goes[a:z].any()]
+                yield rows(fields, [[x[0] for x in out], [x[1].tobytes() for x in out], [x[2] for x in out]])
+
+    found = with_answers(blocks, told).mapInArrow(gathered, "_i long, _h binary, _gone array<int>")
+    gone = stored(found).dropDuplicates(["_i", "_h"])
     joined = base.withColumns({"_i": F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)), "_h": mark(F.col(text_col))}).join(gone, ["_i", "_h"], "left").select(*kept, "_gone")
     return joined.mapInArrow(render(None, "_gone"), schema)
 

@@ -227,11 +227,35 @@ def test_lm_base_score_is_exact_and_filter_only_overcounts(spark):
         have.setdefault(r.doc_id, []).append((r.held_out, r.n_tokens, r.n_known, r.train_tokens, round(r.base_score, 6)))
         assert r.score < 0
     assert {k: sorted(x) for k, x in have.items()} == {k: sorted(x) for k, x in want.items()}
-    many = lm.lm_scores(table(spark, data), max_broadcast_bytes=300).collect()  # several passes, the same scores
+    many = lm.lm_scores(table(spark, data), max_broadcast_bytes=300).collect()  # by exchange, the same scores
     assert sorted((r.doc_id, round(r.score, 9)) for r in many) == sorted((r.doc_id, round(r.score, 9)) for r in got)
     assert lm.lm_scores(table(spark, [])).count() == 0
 
 
+def test_lm_scores_are_those_of_the_model_on_quantised_counts(spark):
+    """The model written out word by word on exact counts, each taken at the middle of its level; the filter may only add a little."""
+    data = rows()
+    tok = lambda t: [*(t or "").encode().translate(lm.LOWER).split(), b"\n"]
+    train = [tok(t) for i, t, *_ in data if zlib.crc32(str(i).encode()) % 7 != 2]
+    words, pairs = Counter(w for t in train for w in t), Counter(p for t in train for p in zip([b"\n", *t], t, strict=False))
+    n, v = sum(words.values()), len(words)
+    middle = lambda c, base: float(lm.value(lm.level(np.array([c]), base), base)[0]) if c else 0.0
+    want = {}
+    for i, t, *_ in data:
+        total, before = 0.0, b"\n"
+        for w in tok(t):
+            seen = middle(words[before], lm.WORD_BASE)
+            joint = min(middle(pairs[before, w], lm.PAIR_BASE), seen)
+            trust = min(seen / (seen + lm.CONTEXT), lm.TRUST)
+            total += math.log10(trust * joint / max(seen, 1) + (1 - trust) * (middle(words[w], lm.WORD_BASE) + 1) / (n + v + 1))
+            before = w
+        want.setdefault(i, []).append(total)
+    close = 0
+    for r in lm.lm_scores(table(spark, data)).collect():
+        close += min(abs(r.score - x) for x in want[r.doc_id]) <= 0.01 * abs(r.score)
+    assert close >= 0.95 * len(data)
+
+
 def test_pairs_seen_once_are_in_the_filter(spark):
     import xxhash
 
