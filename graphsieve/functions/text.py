@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column
+import re
+
+from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -11,6 +13,21 @@ def tokens(text: Column) -> Column:
     return F.regexp_extract_all(F.lower(text), F.lit(r"\p{L}+"), F.lit(0))
 
 
+class TermCounts:
+    """A table function's body: (term, tf) of a text, for SQL of users; jobs of this library explode tokens() instead."""
+
+    def eval(self, text: str):
+        counts: dict[str, int] = {}
+        for w in re.findall(r"[^\W\d_]+", (text or "").lower()):
+            counts[w] = counts.get(w, 0) + 1
+        yield from counts.items()
+
+
+def register_term_counts(spark: SparkSession, name: str = "term_counts") -> None:
+    """LATERAL term_counts(text) in SQL."""
+    spark.udtf.register(name, F.udtf(TermCounts, returnType="term string, tf int"))
+
+
 def host(url: Column) -> Column:
     return F.regexp_extract(url, r"^[a-z]+://([^/?#:]+)", 1)
 

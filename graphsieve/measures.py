@@ -14,6 +14,8 @@ from pyspark.sql import functions as F
 from graphsieve.graph import RankedGraph
 
 GOLDEN = 0.7
+#: Added before scores are rounded: short decimals lie on the border of two roundings, where the order of a sum decides.
+OFF_BORDER = 1.23456789e-10
 
 
 def positions(scores: DataFrame, k: int, digits: int = 9) -> DataFrame:
@@ -83,7 +85,7 @@ def targets_reached(values: DataFrame, steps: list[int]) -> DataFrame:
 def positions_by(scores: DataFrame, keys: list[str], ks: list[int], digits: int = 9) -> DataFrame:
     """(keys, k, node_id, pos): positions for each group of keys and each length of list; only the longest list's rows are ranked again."""
     spark = scores.sparkSession
-    cut = scores.select(*keys, "node_id", F.round("score", digits).alias("s")).withColumn("rn", F.row_number().over(Window.partitionBy(*keys).orderBy(F.desc("s"), "node_id"))).filter(F.col("rn") <= max(ks))
+    cut = scores.select(*keys, "node_id", F.round(F.col("score") + OFF_BORDER, digits).alias("s")).withColumn("rn", F.row_number().over(Window.partitionBy(*keys).orderBy(F.desc("s"), "node_id"))).filter(F.col("rn") <= max(ks))
     each = cut.join(F.broadcast(spark.createDataFrame([(k,) for k in ks], "k int")), F.col("rn") <= F.col("k"))
     place = F.rank().over(Window.partitionBy(*keys, "k").orderBy(F.desc("s"))) + (F.count(F.lit(1)).over(Window.partitionBy(*keys, "k", "s")) - 1) / 2
     return each.select(*keys, "k", "node_id", place.alias("pos"))

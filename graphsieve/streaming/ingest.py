@@ -50,6 +50,11 @@ def counts_at(spark: SparkSession, target: str) -> DataFrame:
     return spark.read.parquet(target).groupBy("user_id", "event_type").agg(F.sum("mult").alias("mult"))
 
 
+def late_rows(q: StreamingQuery) -> int:
+    """Rows that came behind the watermark and were dropped, over the batches that the query still remembers."""
+    return sum(op.numRowsDroppedByWatermark for p in q.recentProgress for op in p.stateOperators)
+
+
 def run_to_memory(df: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
     """A bounded run of a streaming query, its rows as a table in memory; for tests and small results."""
     q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

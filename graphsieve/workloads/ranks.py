@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import functions as F
 
 from graphsieve.functions.conditions import attr, kw, path, typ
-from graphsieve.operators.authority import build_authority_index, combined_lookup
+from graphsieve.operators.authority import build_authority_index, combined_lookup, inverted_index, write_index
 from graphsieve.operators.bounded import fixed_radius
 from graphsieve.operators.flow import SeededFlow, global_flow, max_normalised, merged, seeded_flow, seeds_of_nodes, seeds_of_terms
-from graphsieve.operators.keep import ids_with_attribute, keep_type
+from graphsieve.operators.keep import ids_with_attribute, keep_keywords, keep_type
 from graphsieve.operators.layered import layer_seeds, layered_flow, leading_to, node_sample_flow, sampled_flow, union_flow
 from graphsieve.operators.local import Custom, ir_scores
 from graphsieve.operators.paths import unroll
@@ -144,6 +146,17 @@ def index_lookup(spark, d):
     return listing(g, combined_lookup(index, {"red": 2.0, "widget": 1.0}))
 
 
+def bucketed_lookup(spark, d):
+    """The same from tables bucketed by term: seeds by the keyword index, their mix by the authority index."""
+    g = commerce_graph(spark, d)
+    name = uuid.uuid4().hex
+    inverted_index(g, f"keywords_{name}", 4)
+    write_index(build_authority_index(g, ["red", "widget"], 0.01, SeededFlow(fixed=ROUNDS)), f"authority_{name}", 4)
+    index = spark.table(f"authority_{name}")
+    held = keep_keywords(g, kw("red | widget"), index=spark.table(f"keywords_{name}"))
+    return listing(held, combined_lookup(index, {"red": 2.0, "widget": 1.0}))
+
+
 def own_function(spark, d):
     """A user's own rank function: how many parts an order has, over the largest number."""
 
@@ -198,6 +211,7 @@ QUERIES = {
     "bounded_flow_radius_1": radius(1),
     "bounded_flow_radius_2": radius(2),
     "authority_index_linear_mix": index_lookup,
+    "authority_index_bucketed": bucketed_lookup,
 }
 
 _WEIGHT = "weight AS MATERIALIZED (SELECT src, dst, edge_type, alpha / count(*) OVER (PARTITION BY src, edge_type) AS w FROM e)"
@@ -282,6 +296,7 @@ ORACLES = {
     "bounded_flow_radius_1": sql_radius(1),
     "bounded_flow_radius_2": sql_radius(2),
     "authority_index_linear_mix": sql_listing(sql_flow(_RED, name="a") + ", " + sql_flow(sql_even(sql_has("widget")), name="b") + f", ix AS (SELECT node_id, 2 * score AS s FROM ({sql_over_max(f'a{ROUNDS}')}) WHERE score > 0.01 UNION ALL SELECT node_id, score FROM ({sql_over_max(f'b{ROUNDS}')}) WHERE score > 0.01)", "SELECT node_id, sum(s) AS score FROM ix GROUP BY node_id"),
+    "authority_index_bucketed": sql_listing(sql_flow(_RED, name="a") + ", " + sql_flow(sql_even(sql_has("widget")), name="b") + f", ix AS (SELECT node_id, 2 * score AS s FROM ({sql_over_max(f'a{ROUNDS}')}) WHERE score > 0.01 UNION ALL SELECT node_id, score FROM ({sql_over_max(f'b{ROUNDS}')}) WHERE score > 0.01)", f"SELECT node_id, sum(s) AS score FROM ix WHERE node_id IN (({sql_has('red')}) UNION ({sql_has('widget')})) GROUP BY node_id"),
     "edge_sampling_ablation": sql_listing(sql_layered(_RED_SEED) + ", g1 AS (SELECT * FROM l1 WHERE " + _EDGE_U.format(0) + " < 0.25), g2 AS (SELECT * FROM l2 WHERE " + _EDGE_U.format(1) + " < 0.25), z1 AS (SELECT dst AS node_id, sum(weight * w) AS score FROM s0 JOIN g1 ON src = s0.node_id GROUP BY 1)", "SELECT dst AS node_id, sum(score * w) / 0.0625 AS score FROM z1 JOIN g2 ON src = z1.node_id GROUP BY 1", None),
     "sampled_flow_pruned_to_golden": sql_listing(_PRUNED, f"SELECT node_id, sum(least(1.0, raw)) / {SAMPLES * SCALE} AS score FROM c2 GROUP BY node_id", None),
 }

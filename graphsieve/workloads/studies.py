@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from graphsieve.functions.conditions import kw, path, typ
 from graphsieve.functions.scratch import settle
 from graphsieve.graph import RankedGraph
-from graphsieve.measures import golden_by, golden_groups, rho_by, topk_rho
+from graphsieve.measures import golden_by, golden_groups, OFF_BORDER, rho_by, topk_rho
 from graphsieve.operators.bounded import bounded_flow
 from graphsieve.operators.flow import iterate, place, seeded_flow, seeds_of_terms
 from graphsieve.operators.keep import keep_keywords, keep_type
@@ -206,7 +206,7 @@ QUERIES = {
 
 def positions_sql(table: str, keys: str, ks: str) -> str:
     """(keys, k, node_id, pos) of table (keys, node_id, score)."""
-    cut = f"SELECT {keys}, node_id, s, row_number() OVER (PARTITION BY {keys} ORDER BY s DESC, node_id) AS rn FROM (SELECT {keys}, node_id, round(score, 9) AS s FROM {table})"
+    cut = f"SELECT {keys}, node_id, s, row_number() OVER (PARTITION BY {keys} ORDER BY s DESC, node_id) AS rn FROM (SELECT {keys}, node_id, round(score + {OFF_BORDER}, 9) AS s FROM {table})"
     return f"SELECT {keys}, k, node_id, rank() OVER (PARTITION BY {keys}, k ORDER BY s DESC) + (count(*) OVER (PARTITION BY {keys}, k, s) - 1) / 2 AS pos FROM ({cut}) JOIN (SELECT unnest({ks}) AS k) ON rn <= k"
 
 

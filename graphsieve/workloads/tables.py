@@ -6,14 +6,15 @@ from pyspark.sql import functions as F
 
 from graphsieve.functions.conditions import attr, kw, like_of, path
 from graphsieve.functions.scratch import new_path
-from graphsieve.functions.text import host
+from graphsieve.functions.text import host, register_term_counts
 from graphsieve.operators.combine import normalised, within_chain
 from graphsieve.operators.flow import SeededFlow, global_flow, max_normalised
 from graphsieve.operators.local import IRScore
+from graphsieve.operators.temporal import as_of
 from graphsieve.plans.chain import chain, keep, rank
 from graphsieve.sources.others import neighbour_keys
 from graphsieve.sources.web import oracle_ctes as web_ctes
-from graphsieve.streaming.ingest import counts_at, deduplicated, event_stream, incremental_counts, run_to_memory, tumbling_edges
+from graphsieve.streaming.ingest import counts_at, deduplicated, event_stream, incremental_counts, run_to_memory, sessions, sliding_edges, tumbling_edges
 from graphsieve.workloads.common import dialogue_graph, DIGITS, document_graph, listing, session_graph, sql_even, sql_flow, sql_listing, sql_over_max, vector_graph, web_graph
 
 
@@ -99,6 +100,33 @@ def streamed_unique(spark, d):
     return out.groupBy("event_type").agg(F.count(F.lit(1)).alias("events"))
 
 
+def streamed_sliding(spark, d):
+    """Hours that begin every quarter, from a stream, as they stand when the input has ended."""
+    root = new_path(spark)
+    out = run_to_memory(sliding_edges(event_stream(spark, f"{d}/events.parquet", "1 day")), f"sliding_{root[-8:]}", f"{root}/progress", "complete")
+    return out.groupBy("event_type").agg(F.count(F.lit(1)).alias("cells"), F.sum("mult").alias("events"))
+
+
+def streamed_sessions(spark, d):
+    """Sessions of users from a stream, as they stand when the input has ended."""
+    root = new_path(spark)
+    out = run_to_memory(sessions(event_stream(spark, f"{d}/events.parquet", "1 day")), f"sessions_{root[-8:]}", f"{root}/progress", "complete")
+    return out.groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions"), F.sum("events").alias("events"))
+
+
+def last_error(spark, d):
+    """Each purchase with the time of the user's last error before it."""
+    e = spark.read.parquet(f"{d}/events.parquet").select("user_id", "event_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("t"))
+    bought = e.filter("event_type = 'purchase'").select("user_id", "t", "event_id")
+    return as_of(bought, e.filter("event_type = 'error'").select("user_id", "t", F.col("t").alias("at")), "user_id", "t", "at", "last_error").select("event_id", "user_id", F.coalesce("last_error", F.lit(0).cast("long")).alias("last_error"))
+
+
+def part_terms(spark, d):
+    """Words of part names by the table function."""
+    register_term_counts(spark)
+    return spark.sql("SELECT p_partkey, t.term, t.tf FROM parquet.`{}`, LATERAL term_counts(p_name) t".format(f"{d}/part.parquet"))
+
+
 def windows(spark, d):
     """Tumbling hours of events by kind."""
     e = spark.read.parquet(f"{d}/events.parquet")
@@ -146,6 +174,10 @@ QUERIES = {
     "stream_incremental_edges": incremental,
     "stream_tumbling_hours": streamed_hours,
     "stream_deduplicated": streamed_unique,
+    "stream_sliding_hours": streamed_sliding,
+    "stream_sessions": streamed_sessions,
+    "events_as_of_last_error": last_error,
+    "terms_by_table_function": part_terms,
     "events_tumbling_hours": windows,
     "events_user_sessions": user_sessions,
 }
@@ -182,6 +214,10 @@ ORACLES = {
     "stream_incremental_edges": "SELECT user_id, event_type, count(*) AS mult FROM events GROUP BY 1, 2",
     "stream_tumbling_hours": "SELECT event_type, count(*) AS cells, CAST(sum(n) AS BIGINT) AS events FROM (SELECT event_type, user_id, date_trunc('hour', ts) AS h, count(*) AS n FROM events GROUP BY ALL) GROUP BY 1",
     "stream_deduplicated": "SELECT event_type, count(DISTINCT event_id) AS events FROM events GROUP BY 1",
+    "stream_sliding_hours": "SELECT event_type, count(*) AS cells, CAST(sum(n) AS BIGINT) AS events FROM (SELECT event_type, user_id, time_bucket(INTERVAL 15 MINUTE, ts) - to_minutes(15 * k) AS h, count(*) AS n FROM events, (SELECT unnest([0, 1, 2, 3]) AS k) GROUP BY ALL) GROUP BY 1",
+    "stream_sessions": "SELECT user_id, CAST(sum(new) AS BIGINT) AS sessions, count(*) AS events FROM (SELECT user_id, CASE WHEN coalesce(ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) >= INTERVAL 30 MINUTE, TRUE) THEN 1 ELSE 0 END AS new FROM events) GROUP BY 1",
+    "events_as_of_last_error": "SELECT a.event_id, a.user_id, coalesce(max(epoch_us(b.ts)), 0) AS last_error FROM (SELECT * FROM events WHERE event_type = 'purchase') a LEFT JOIN (SELECT * FROM events WHERE event_type = 'error') b ON a.user_id = b.user_id AND b.ts <= a.ts GROUP BY 1, 2",
+    "terms_by_table_function": "SELECT p_partkey, term, CAST(count(*) AS INTEGER) AS tf FROM (SELECT p_partkey, unnest(regexp_extract_all(lower(p_name), '[a-z]+')) AS term FROM part) GROUP BY 1, 2",
     "events_tumbling_hours": "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H') AS hour, event_type, count(*) AS n FROM events GROUP BY 1, 2",
     "events_user_sessions": "SELECT user_id, CAST(sum(new) AS BIGINT) AS sessions, count(*) AS events FROM (SELECT user_id, CASE WHEN coalesce(ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) > INTERVAL 30 MINUTE, TRUE) THEN 1 ELSE 0 END AS new FROM events) GROUP BY 1",
     "document_rank_then_keep": """WITH w AS (SELECT doc_id, unnest(regexp_extract_all(lower(text), '\\p{L}+')) AS term FROM documents), t AS (SELECT doc_id, term, count(*) AS tf FROM w GROUP BY ALL), len AS (SELECT doc_id, sum(tf) AS len FROM t GROUP BY 1),

@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from graphsieve.functions.conditions import attr, kw, path, typ
-from graphsieve.measures import golden_pr, selectivity, topk_rho
+from graphsieve.measures import golden, golden_by, golden_pr, rho_by, selectivity, topk_rho
 from graphsieve.operators.authority import build_authority_index
 from graphsieve.operators.bounded import bounded_flow, fixed_radius, marked_flow, rho_below
 from graphsieve.operators.combine import WeightedSum, combine, combine_scores, normalised
@@ -16,6 +16,7 @@ from graphsieve.operators.keep import keep_attribute, keep_keywords, keep_path,
 from graphsieve.operators.layered import layer_seeds, layered_flow, sampled_flow, seed_scale, unclamped_scale
 from graphsieve.operators.local import ContainsStep, Custom, IRScore
 from graphsieve.operators.paths import unroll
+from graphsieve.operators.temporal import as_of
 from graphsieve.operators.structural import MinDistance, PathCount, Proximity
 from graphsieve.plans.chain import chain, keep, rank
 from graphsieve.plans.physical import Catalogue
@@ -298,3 +299,28 @@ def test_golden(spark):
 def test_selectivity(g):
     r = selectivity(g, keep_type(g, typ({"A", "B"}))).first()
     assert (r.nodes, r.nodes_left, r.edges, r.edges_left, r.edge_pct) == (9, 6, 10, 5, 50.0)
+
+
+def test_measures_by_query_are_those_of_each_query(spark):
+    import random
+
+    rng = random.Random(4)
+    exact = [(q, n, rng.randint(1, 12) / 4) for q in "ab" for n in range(30)]
+    approx = [(q, i, n, rng.randint(1, 12) / 4) for q in "ab" for i in (1, 2) for n in rng.sample(range(40), 25)]
+    e = spark.createDataFrame(exact, "query string, node_id long, score double")
+    a = spark.createDataFrame(approx, "query string, i int, node_id long, score double")
+    rho = {(r.query, r.i, r.k): r.rho for r in rho_by(e, a, ["query"], ["i"], [5, 20]).collect()}
+    gold = {(r.query, r.node_id) for r in golden_by(e, ["query"]).collect()}
+    for q in "ab":
+        mine = e.filter(F.col("query") == q)
+        assert {(q, r.node_id) for r in golden(mine).collect()} == {g_ for g_ in gold if g_[0] == q}
+        for i in (1, 2):
+            for k in (5, 20):
+                assert rho[q, i, k] == pytest.approx(topk_rho(mine, a.filter((F.col("query") == q) & (F.col("i") == i)), k))
+
+
+def test_as_of_takes_the_last_row_before(spark):
+    left = spark.createDataFrame([(1, 5, "a"), (1, 1, "b"), (2, 9, "c"), (1, 7, None)], "k int, t int, x string")
+    right = spark.createDataFrame([(1, 2, 20), (1, 5, 50), (1, 5, 51), (2, 10, 90)], "k int, t int, v int")
+    got = {(r.k, r.t, r.x): r.found for r in as_of(left, right, "k", "t", "v", "found").collect()}
+    assert got == {(1, 5, "a"): 51, (1, 1, "b"): None, (2, 9, "c"): None, (1, 7, None): 51}

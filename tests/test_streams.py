@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from graphsieve.functions.scratch import new_path
-from graphsieve.streaming.ingest import deduplicated, event_stream, run_to_memory, sessions, sliding_edges, tumbling_edges
+from graphsieve.streaming.ingest import deduplicated, event_stream, late_rows, run_to_memory, sessions, sliding_edges, tumbling_edges
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -42,3 +42,11 @@ def test_sessions_and_late_rows(spark, folder):
     # with a watermark of one second, the repeated early events come too late for windows that are closed
     strict = drained(spark, tumbling_edges(event_stream(spark, folder, "1 second"), "1 minute"), "append")
     assert strict.agg(F.sum("mult")).first()[0] < 60
+    again = new_path(spark)
+    for part in (spark.read.parquet(folder).filter("event_id >= 30"), *[spark.read.parquet(folder).filter("event_id < 5")] * 2):
+        part.coalesce(1).write.mode("append").parquet(again)
+    # a watermark holds from the second batch after the one that moved it
+    counted = tumbling_edges(event_stream(spark, again, "1 second"), "1 minute").writeStream.format("memory").queryName(f"t{uuid.uuid4().hex}").outputMode("append")
+    q = counted.option("checkpointLocation", new_path(spark)).trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert late_rows(q) == 5
