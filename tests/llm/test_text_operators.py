@@ -200,6 +200,47 @@ def test_language_of_held_out_texts(spark):
     assert all(0 <= r.score <= 1 for r in got.values())
 
 
+def test_language_by_brute_force(spark):
+    """Dictionaries and choices made again in plain Python, a fresh compressor for each frame."""
+    import random
+
+    import xxhash
+    import zstandard as z
+    from samples import prose
+
+    rng = random.Random(8)
+    data = [[i, prose(rng, lang, rng.randint(1, 400)), lang, None, None] for i in range(160) for lang in [rng.choice(["en", "de"])]]
+    plain = lambda t: " ".join(re.sub("[^a-z\x80-\U0010ffff]", " ", t.lower()).split()).encode()
+    content = {}
+    for lang in ("de", "en"):
+        pieces = {w[a : a + 600] for i, t, la, *_ in data if la == lang and zlib.crc32(str(i).encode()) % 4 != 2 for w in [plain(t)] for a in range(0, len(w), 600)}
+        best = sorted(pieces, key=lambda p: (len(p) < 600, xxhash.xxh3_64_intdigest(p)))[: -(-(32 << 10) // 600)]
+        content[lang] = b" ".join(best)[: 32 << 10]
+    df = table(spark, data)
+    assert li.learned(df) == content
+
+    def size(text, lang, level, frame):
+        total = 0
+        for a in range(0, len(text), frame):
+            params = z.ZstdCompressionParameters.from_level(level, source_size=frame, dict_size=len(content[lang]), write_content_size=False, write_checksum=False, write_dict_id=False, format=z.FORMAT_ZSTD1_MAGICLESS)
+            d = z.ZstdCompressionDict(content[lang], dict_type=z.DICT_TYPE_RAWCONTENT)
+            out = z.ZstdCompressor(dict_data=d, compression_params=params).compress(text[a : a + frame])
+            back = z.ZstdDecompressor(dict_data=d, format=z.FORMAT_ZSTD1_MAGICLESS).decompress(out, max_output_size=frame)
+            assert back == text[a : a + frame]
+            total += len(out)
+        return total
+
+    for r in li.predict_language(df, content).collect():
+        t = plain(r.text)
+        s = {lang: size(t, lang, 12, 600) for lang in content}
+        low, next_ = sorted(s.values())
+        if next_ - low < 0.02 * next_:
+            s = {lang: s[lang] + size(t, lang, 19, 120) for lang in content}
+            low, next_ = sorted(s.values())
+        assert r.lang_pred == min(s, key=lambda k: (s[k], k))
+        assert r.margin == pytest.approx((next_ - low) / next_ if next_ else 1.0) and r.rejected == (r.margin < 0.002)
+
+
 def test_language_edges(spark):
     odd = table(spark, rows())
     got = li.predict_language(clashing(odd), li.learned(odd)).collect()
@@ -317,3 +358,27 @@ def test_sniffing_corrects_types_and_carves(spark):
     assert (8, "image/png", 44, png) in cut if len(png) <= 2304 else True
     for kind, blob in (("image/png", png), ("audio/wav", wav), ("image/bmp", bmp)):
         assert media.samples(kind, blob) == p
+
+
+def test_very_long_texts(spark):
+    """Texts of megabytes: one of words, one line without a space, one of very many short lines."""
+    import random
+
+    from samples import prose
+
+    from graphsieve.llm import jaccard_join, packing, token_counts
+    from graphsieve.llm.bpe import byte_bpe
+
+    rng = random.Random(9)
+    long = [prose(rng, "en", 300_000), "x" * 1_500_000, "a line that comes again and again\n" * 40_000]
+    data = [[i, t, "en", "s", None] for i, t in enumerate([*long, long[0] + " more", "short"])]
+    df = table(spark, data)
+    assert sorted((r.doc_id, r.n_tokens) for r in token_counts.token_counts(df).collect()) == [(i, len(byte_bpe(None, None).ids(t))) for i, t, *_ in data]
+    pieces = packing.pack_documents(df).collect()
+    assert max(r.length for r in pieces) <= 1024 and {r.doc_id for r in pieces} == set(range(5))
+    assert sorted(((r.doc_id, r.n_lines, r.n_dropped, r.text) for r in ld.dedup_lines(df).collect()), key=str) == brute_dedup(data)
+    assert {r.doc_id: r.component_id for r in jaccard_join.jaccard_components(df).collect()} == {0: 0, 1: 1, 2: 2, 3: 0, 4: 4}
+    stats = {r.doc_id: tuple(r)[1:7] for r in quality.quality_verdicts(df).collect()}
+    assert all(stats[i] == brute_quality(t) for i, t, *_ in data)
+    assert lm.lm_scores(df).filter("score < 0").count() == 5
+    assert {r.lang_pred for r in li.predict_language(df, li.learned(df)).collect()} == {"en"}
