@@ -69,6 +69,13 @@ def layered(expr):
     return run
 
 
+def layered_anywhere(spark, d):
+    """Seeds in every layer of the path that hold one of the words."""
+    g = commerce_graph(spark, d)
+    lg = unroll(g, path(PATH))
+    return listing(g, layered_flow(lg, layer_seeds(lg, g, kw("red | urgent | building"), layer="any")))
+
+
 def red_samples(spark, d, prune=False):
     g = commerce_graph(spark, d)
     lg = unroll(g, path(PATH))
@@ -198,6 +205,7 @@ QUERIES = {
     "flow_by_multiplicity": flow_of(lambda g: seeds_of_terms(g, ["red"]), by_mult=True),
     "layered_flow": layered(kw("red")),
     "layered_global_flow": layered(None),
+    "layered_flow_seeds_anywhere": layered_anywhere,
     "sampled_flow": sampled,
     "sampled_flow_progress": sampled_progress,
     "sampled_flow_targets_reached": sampled_reach,
@@ -285,6 +293,11 @@ ORACLES = {
     "flow_by_multiplicity": sql_fl(_RED, weights="alpha * mult / sum(mult) OVER (PARTITION BY src, edge_type)"),
     "layered_flow": sql_listing(sql_layered(_RED_SEED), "SELECT * FROM y2"),
     "layered_global_flow": sql_listing(sql_layered(sql_even("SELECT node_id FROM lp")), "SELECT * FROM y2"),
+    "layered_flow_seeds_anywhere": sql_listing(
+        _LAYERS
+        + ", lays AS (SELECT 0 AS layer, node_id FROM lp UNION ALL SELECT DISTINCT 1, dst FROM l1 UNION ALL SELECT DISTINCT 2, dst FROM l2), hits AS (SELECT DISTINCT node_id FROM p WHERE term IN ('red', 'urgent', 'building')), sd AS (SELECT layer, node_id, 1.0 / count(*) OVER () AS weight FROM lays WHERE node_id IN (SELECT node_id FROM hits)), y1 AS (SELECT node_id, sum(s) AS score FROM (SELECT dst AS node_id, weight * w AS s FROM sd JOIN l1 ON src = node_id WHERE layer = 0 UNION ALL SELECT node_id, weight FROM sd WHERE layer = 1) GROUP BY 1)",
+        "SELECT node_id, sum(s) AS score FROM (SELECT dst AS node_id, score * w AS s FROM y1 JOIN l2 ON src = y1.node_id UNION ALL SELECT node_id, weight FROM sd WHERE layer = 2) GROUP BY 1",
+    ),
     "sampled_flow": sql_listing(_SAMPLED, f"SELECT node_id, sum(least(1.0, raw)) / {SAMPLES * SCALE} AS score FROM c2 GROUP BY node_id", None),
     "sampled_flow_progress": sql_with(_SAMPLED, f"SELECT CAST(i AS INTEGER) AS i, count(*) AS targets, round(sum(score), 6) AS total FROM (SELECT i, node_id, sum(least(1.0, raw)) / (i * {SCALE}) AS score FROM c2, (SELECT unnest(range(1, {SAMPLES + 1})) AS i) WHERE sample <= i GROUP BY 1, 2) GROUP BY i"),
     "sampled_flow_targets_reached": sql_with(_SAMPLED, "SELECT CAST(i AS INTEGER) AS i, count(DISTINCT node_id) AS targets FROM c2, (SELECT unnest([1, 2, 3, 5, 7]) AS i) WHERE sample <= i GROUP BY i"),

@@ -182,8 +182,8 @@ def test_radius(g):
 def test_marked_nodes_give_the_bounded_flow(g):
     seeds = seeds_of_terms(g, ["small"])
     placed = place(weighted_edges(g).select("src", "dst", "w"))
-    for a in bounded_flow(g, seeds, max_radius=3, **EXACT):
-        assert values(marked_flow(placed, seeds, a.inside, **EXACT)) == pytest.approx(values(a.scores), abs=2e-4)
+    for a in bounded_flow(g, seeds, max_radius=3, warm=False, fixed=5):
+        assert values(marked_flow(placed, seeds, a.inside, fixed=5)) == pytest.approx(values(a.scores), abs=2e-4)
 
 
 def test_many_graphs_in_one_bounded_flow(spark, g):
@@ -194,9 +194,9 @@ def test_many_graphs_in_one_bounded_flow(spark, g):
     for t in parts:
         sub = g.restrict(kept.filter(F.col("term") == t))
         one = seeds_of_terms(sub, [t])
-        alone[t] = list(bounded_flow(sub, one, **EXACT))
+        alone[t] = list(bounded_flow(sub, one, warm=False, fixed=5))
         seeds = one if seeds is None else seeds.unionByName(one)
-    together = list(bounded_flow(g, seeds, kept=kept, **EXACT))
+    together = list(bounded_flow(g, seeds, kept=kept, warm=False, fixed=5))
     for i, a in enumerate(together):
         size = {r.term: (r.nodes, r.edges) for r in a.sizes_by_term().collect()}
         for t, answers in alone.items():
@@ -209,7 +209,7 @@ def test_hubs_are_shared_out(g):
     edges = weighted_edges(g).select("src", "dst", "w")
     one, many = place(edges), place(edges, hub=1)
     assert one.hubs is None and many.hubs is not None
-    assert values(iterate(many, seeds, **EXACT).scores) == pytest.approx(values(iterate(one, seeds, **EXACT).scores), abs=2e-4)
+    assert values(iterate(many, seeds, fixed=5).scores) == pytest.approx(values(iterate(one, seeds, fixed=5).scores), abs=2e-4)
 
 
 def test_a_planned_chain_keeps_the_functions_of_its_filters(g):
