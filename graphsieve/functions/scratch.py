@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
@@ -11,13 +13,15 @@ FOLDER = "graphsieve"
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that spark.checkpoint.dir names.  Where it is unset a local master gets a temporary folder, and a cluster an error: executors of other machines would not see what one of them wrote."""
+    """The folder that spark.checkpoint.dir names.  Where it is unset a local master gets a temporary folder for as long as the process runs, and a cluster an error: executors of other machines would not see what one of them wrote."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if base:
         return base
     if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
         raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
-    spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix=f"{FOLDER}-"))
+    own = tempfile.mkdtemp(prefix=f"{FOLDER}-")
+    atexit.register(shutil.rmtree, own, ignore_errors=True)
+    spark.sparkContext.setCheckpointDir(own)
     return spark.sparkContext.getCheckpointDir()
 
 
