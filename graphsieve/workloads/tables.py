@@ -14,7 +14,7 @@ from graphsieve.operators.temporal import as_of
 from graphsieve.plans.chain import chain, keep, rank
 from graphsieve.sources.others import neighbour_keys
 from graphsieve.sources.web import oracle_ctes as web_ctes
-from graphsieve.streaming.ingest import counts_at, deduplicated, event_stream, incremental_counts, run_to_memory, sessions, sliding_edges, tumbling_edges
+from graphsieve.streaming.ingest import counts_at, deduplicated, event_stream, incremental_counts, run_to_memory, run_to_table, sessions, sliding_edges, tumbling_edges
 from graphsieve.workloads.common import dialogue_graph, DIGITS, document_graph, listing, session_graph, sql_even, sql_flow, sql_listing, sql_over_max, vector_graph, web_graph
 
 
@@ -110,7 +110,7 @@ def streamed_sliding(spark, d):
 def streamed_sessions(spark, d):
     """Sessions of users from a stream, as they stand when the input has ended."""
     root = new_path(spark)
-    out = run_to_memory(sessions(event_stream(spark, f"{d}/events.parquet", "1 day")), f"sessions_{root[-8:]}", f"{root}/progress", "complete")
+    out = run_to_table(sessions(event_stream(spark, f"{d}/events.parquet", "1 day")), f"{root}/sessions", f"{root}/progress", "complete")
     return out.groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions"), F.sum("events").alias("events"))
 
 

@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from graphsieve.functions.scratch import new_path
-from graphsieve.streaming.ingest import deduplicated, event_stream, late_rows, run_to_memory, sessions, sliding_edges, tumbling_edges
+from graphsieve.streaming.ingest import deduplicated, event_stream, late_rows, run_to_memory, run_to_table, sessions, sliding_edges, tumbling_edges
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -50,3 +50,25 @@ def test_sessions_and_late_rows(spark, folder):
     q = counted.option("checkpointLocation", new_path(spark)).trigger(availableNow=True).start()
     q.awaitTermination()
     assert late_rows(q) == 5
+
+
+def at_rest(make, path, spark, *how):
+    root = new_path(spark)
+    return make(event_stream(spark, path)), f"{root}/table", f"{root}/progress", *how
+
+
+def not_in_memory(*a, **b):
+    raise AssertionError("rows came to the driver")
+
+
+def test_streamed_sessions_do_not_come_to_the_driver(spark, folder, monkeypatch):
+    from graphsieve.workloads import tables
+
+    monkeypatch.setattr(tables, "run_to_memory", not_in_memory)
+    got = tables.QUERIES["stream_sessions"](spark, "/root/testdata/sf0.001")
+    assert got.agg(F.sum("events")).first()[0] == spark.read.parquet("/root/testdata/sf0.001/events.parquet").count()
+    before = spark.conf.get("spark.sql.streaming.stateStore.providerClass")
+    # two files are two batches: the last one's table is the whole
+    out = run_to_table(*at_rest(lambda e: sessions(e, "5 minutes"), folder, spark, "complete"))
+    assert out.agg(F.sum("events")).first()[0] == 60 and out.count() == 3
+    assert spark.conf.get("spark.sql.streaming.stateStore.providerClass") == before
