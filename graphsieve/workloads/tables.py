@@ -86,10 +86,14 @@ def incremental(spark, d):
     return counts_at(spark, f"{root}/edges")
 
 
+#: What a row of windowed edges is known by.
+CELL = ["start", "user_id", "event_type"]
+
+
 def streamed_hours(spark, d):
     """Hourly counts by user and kind from a stream with a watermark, as they stand when the input has ended."""
     root = new_path(spark)
-    out = run_to_memory(tumbling_edges(event_stream(spark, f"{d}/events.parquet", "1 day")), f"hours_{root[-8:]}", f"{root}/progress", "complete")
+    out = run_to_table(tumbling_edges(event_stream(spark, f"{d}/events.parquet", "1 day")), f"{root}/hours", f"{root}/progress", "update", CELL)
     return out.groupBy("event_type").agg(F.count(F.lit(1)).alias("cells"), F.sum("mult").alias("events"))
 
 

@@ -72,3 +72,14 @@ def test_streamed_sessions_do_not_come_to_the_driver(spark, folder, monkeypatch)
     out = run_to_table(*at_rest(lambda e: sessions(e, "5 minutes"), folder, spark, "complete"))
     assert out.agg(F.sum("events")).first()[0] == 60 and out.count() == 3
     assert spark.conf.get("spark.sql.streaming.stateStore.providerClass") == before
+
+
+def test_streamed_hours_do_not_come_to_the_driver(spark, folder, monkeypatch):
+    from graphsieve.workloads import tables
+
+    monkeypatch.setattr(tables, "run_to_memory", not_in_memory)
+    got = tables.QUERIES["stream_tumbling_hours"](spark, "/root/testdata/sf0.001")
+    assert got.agg(F.sum("events")).first()[0] == spark.read.parquet("/root/testdata/sf0.001/events.parquet").count()
+    # the second file's batch changes cells of the first's
+    out = run_to_table(*at_rest(tumbling_edges, folder, spark, "update", tables.CELL))
+    assert out.agg(F.sum("mult")).first()[0] == 60 and out.count() == out.select(*tables.CELL).distinct().count() == 6
