@@ -100,7 +100,7 @@ def streamed_hours(spark, d):
 def streamed_unique(spark, d):
     """Events of a stream without repeated ids."""
     root = new_path(spark)
-    out = run_to_memory(deduplicated(event_stream(spark, f"{d}/events.parquet", "1 day")), f"unique_{root[-8:]}", f"{root}/progress")
+    out = run_to_table(deduplicated(event_stream(spark, f"{d}/events.parquet", "1 day")), f"{root}/unique", f"{root}/progress")
     return out.groupBy("event_type").agg(F.count(F.lit(1)).alias("events"))
 
 

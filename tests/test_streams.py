@@ -64,7 +64,7 @@ def not_in_memory(*a, **b):
 def test_streamed_sessions_do_not_come_to_the_driver(spark, folder, monkeypatch):
     from graphsieve.workloads import tables
 
-    monkeypatch.setattr(tables, "run_to_memory", not_in_memory)
+    monkeypatch.setattr(tables, "run_to_memory", not_in_memory, raising=False)
     got = tables.QUERIES["stream_sessions"](spark, "/root/testdata/sf0.001")
     assert got.agg(F.sum("events")).first()[0] == spark.read.parquet("/root/testdata/sf0.001/events.parquet").count()
     before = spark.conf.get("spark.sql.streaming.stateStore.providerClass")
@@ -77,9 +77,19 @@ def test_streamed_sessions_do_not_come_to_the_driver(spark, folder, monkeypatch)
 def test_streamed_hours_do_not_come_to_the_driver(spark, folder, monkeypatch):
     from graphsieve.workloads import tables
 
-    monkeypatch.setattr(tables, "run_to_memory", not_in_memory)
+    monkeypatch.setattr(tables, "run_to_memory", not_in_memory, raising=False)
     got = tables.QUERIES["stream_tumbling_hours"](spark, "/root/testdata/sf0.001")
     assert got.agg(F.sum("events")).first()[0] == spark.read.parquet("/root/testdata/sf0.001/events.parquet").count()
     # the second file's batch changes cells of the first's
     out = run_to_table(*at_rest(tumbling_edges, folder, spark, "update", tables.CELL))
     assert out.agg(F.sum("mult")).first()[0] == 60 and out.count() == out.select(*tables.CELL).distinct().count() == 6
+
+
+def test_streamed_unique_events_do_not_come_to_the_driver(spark, folder, monkeypatch):
+    from graphsieve.workloads import tables
+
+    monkeypatch.setattr(tables, "run_to_memory", not_in_memory, raising=False)
+    got = tables.QUERIES["stream_deduplicated"](spark, "/root/testdata/sf0.001")
+    assert got.agg(F.sum("events")).first()[0] == spark.read.parquet("/root/testdata/sf0.001/events.parquet").select("event_id").distinct().count()
+    out = run_to_table(*at_rest(deduplicated, folder, spark))
+    assert out.count() == out.select("event_id").distinct().count() == 50
