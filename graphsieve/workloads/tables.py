@@ -14,7 +14,7 @@ from graphsieve.operators.temporal import as_of
 from graphsieve.plans.chain import chain, keep, rank
 from graphsieve.sources.others import neighbour_keys
 from graphsieve.sources.web import oracle_ctes as web_ctes
-from graphsieve.streaming.ingest import counts_at, deduplicated, event_stream, incremental_counts, run_to_memory, run_to_table, sessions, sliding_edges, tumbling_edges
+from graphsieve.streaming.ingest import counts_at, deduplicated, event_stream, incremental_counts, run_to_table, sessions, sliding_from_panes, tumbling_edges
 from graphsieve.workloads.common import dialogue_graph, DIGITS, document_graph, listing, session_graph, sql_even, sql_flow, sql_listing, sql_over_max, vector_graph, web_graph
 
 
@@ -107,7 +107,7 @@ def streamed_unique(spark, d):
 def streamed_sliding(spark, d):
     """Hours that begin every quarter, from a stream, as they stand when the input has ended."""
     root = new_path(spark)
-    out = run_to_memory(sliding_edges(event_stream(spark, f"{d}/events.parquet", "1 day")), f"sliding_{root[-8:]}", f"{root}/progress", "complete")
+    out = sliding_from_panes(run_to_table(tumbling_edges(event_stream(spark, f"{d}/events.parquet", "1 day"), "15 minutes"), f"{root}/panes", f"{root}/progress", "update", CELL))
     return out.groupBy("event_type").agg(F.count(F.lit(1)).alias("cells"), F.sum("mult").alias("events"))
 
 

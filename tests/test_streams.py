@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from graphsieve.functions.scratch import new_path
-from graphsieve.streaming.ingest import deduplicated, event_stream, late_rows, run_to_memory, run_to_table, sessions, sliding_edges, tumbling_edges
+from graphsieve.streaming.ingest import deduplicated, event_stream, late_rows, run_to_memory, run_to_table, sessions, sliding_edges, sliding_from_panes, tumbling_edges
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -85,6 +85,17 @@ def test_streamed_hours_do_not_come_to_the_driver(spark, folder, monkeypatch):
     assert out.agg(F.sum("mult")).first()[0] == 60 and out.count() == out.select(*tables.CELL).distinct().count() == 6
 
 
+def test_streamed_sliding_hours_do_not_come_to_the_driver(spark, folder, monkeypatch):
+    from graphsieve.workloads import tables
+
+    monkeypatch.setattr(tables, "run_to_memory", not_in_memory, raising=False)
+    got = tables.QUERIES["stream_sliding_hours"](spark, "/root/testdata/sf0.001")
+    assert got.agg(F.sum("events")).first()[0] == 4 * spark.read.parquet("/root/testdata/sf0.001/events.parquet").count()
+    panes = run_to_table(*at_rest(lambda e: tumbling_edges(e, "15 minutes"), folder, spark, "update", tables.CELL))
+    got, want = sliding_from_panes(panes), drained(spark, sliding_edges(event_stream(spark, folder)))
+    assert got.columns == want.columns and got.count() == want.count() and got.exceptAll(want).isEmpty()
+
+
 def test_streamed_unique_events_do_not_come_to_the_driver(spark, folder, monkeypatch):
     from graphsieve.workloads import tables
 
