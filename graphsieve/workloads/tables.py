@@ -151,7 +151,9 @@ def session_rank(spark, d):
     g = session_graph(spark, d)
     from graphsieve.operators.flow import seeded_flow, seeds_of_terms
 
-    return listing(g, max_normalised(seeded_flow(g, seeds_of_terms(g, ["error"]), by_mult=True, fixed=4).scores).select("node_id", "score"), 20)
+    scores = max_normalised(seeded_flow(g, seeds_of_terms(g, ["error"]), by_mult=True, fixed=4).scores).select("node_id", "score")
+    # ties as the SQL has them: kinds before users, then by the key as text
+    return listing(g, scores).orderBy(F.desc("score"), "node_type", "natural_key").limit(20)
 
 
 def mean_scores(spark, d):

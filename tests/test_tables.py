@@ -29,6 +29,18 @@ def test_against_sql(spark, duck, name):
     assert same(got).equals(same(want))
 
 
+def test_session_ranks_break_ties_as_the_sql(spark, tmp_path):
+    """Thirty users of one event each tie: text keys come in the order of text."""
+    from graphsieve import workloads
+
+    rows = duckdb.connect()
+    rows.execute(f"COPY (SELECT i AS event_id, TIMESTAMP '2024-01-01' AS ts, i AS user_id, 'error' AS event_type, 1.0 AS value, '{{}}' AS props FROM range(1, 31) r(i)) TO '{tmp_path}/events.parquet' (FORMAT parquet)")
+    rows.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet'")
+    name = "session_flow_by_multiplicity"
+    got = {tuple(r) for r in workloads.QUERIES[name](spark, str(tmp_path)).collect()}
+    assert got == set(rows.execute(workloads.ORACLES[name]).fetchall()) and ("User", "9", max(r[2] for r in got if r[0] == "User")) not in got
+
+
 def test_entry(spark):
     import __spark_entry__ as e
 
