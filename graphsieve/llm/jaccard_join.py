@@ -10,7 +10,8 @@
    passes on a spanning forest, so that a list of m sets gives fewer than m edges.
 4. The components of these edges are clusters: sets that could be linked are in one cluster.  A cluster's sets meet in
    one task, or, where they have many elements, in one task for each pair of tiles whose sizes leave room for links;
-   never is a pair of sets a row.
+   never is a pair of sets a row.  A cluster of more than a tile is parted before, by the edges that are left when
+   sketches of its sets (parities of hashes) are compared too; they never rule out a link.
 5. Within a task sets are taken by size.  A set's links are derived from the answers of a highly similar set taken
    before it: only the elements by which the two differ are looked up.  jaccard_links passes on every link, jaccard_join
    each set's number of links and those that connect something new; jaccard_components, which needs no more than the
@@ -198,6 +199,20 @@ def frequency_table(counted: DataFrame, width: int, max_frequent: int) -> tuple[
 # index
 
 
+def prefixes(sets: list[np.ndarray], limit: Threshold, width: int, names: np.ndarray, classes: np.ndarray) -> list[np.ndarray]:
+    """The places of each set's prefix by (frequency class, hash); classes are looked up for a batch at once."""
+    if not sets:
+        return []
+    name = named(np.concatenate(sets), width)
+    cls = np.zeros(len(name), np.uint8)
+    if len(names):
+        at = np.minimum(np.searchsorted(names, name), len(names) - 1)
+        hit = names[at] == name
+        cls[hit] = classes[at[hit]]
+    # a set rises, so a stable sort by class gives (class, hash)
+    return [np.argsort(c, kind="stable")[: limit.prefix(len(c))] if c.any() else np.arange(limit.prefix(len(c))) for c in np.split(cls, np.cumsum([len(s) for s in sets])[:-1])]
+
+
 def indexed(docs: DataFrame, k: int, limit: Threshold, width: int, table) -> DataFrame:
     """A stored table of two kinds of rows: for each document its set's name and size, and its text's hash, which is Spark's xxhash64; for each batch and part a chunk of index entries."""
     fields = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("sig", pa.int64()), ("text_hash", pa.int64()), ("part", pa.int32()), ("keys", pa.large_binary())])
@@ -205,19 +220,6 @@ def indexed(docs: DataFrame, k: int, limit: Threshold, width: int, table) -> Dat
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingles, (names, classes) = Shingler(k), table.value
         seen: set[int] = set()
-
-        def classes_of(sets: list[np.ndarray]) -> list[np.ndarray]:
-            """The frequency class of each element, looked up for a batch at once."""
-            if not sets:
-                return []
-            name = named(np.concatenate(sets), width)
-            cls = np.zeros(len(name), np.uint8)
-            if len(names):
-                at = np.minimum(np.searchsorted(names, name), len(names) - 1)
-                hit = names[at] == name
-                cls[hit] = classes[at[hit]]
-            return np.split(cls, np.cumsum([len(s) for s in sets])[:-1])
-
         entries: list[list[np.ndarray]] = []
         size = 0
 
@@ -241,9 +243,7 @@ def indexed(docs: DataFrame, k: int, limit: Threshold, width: int, table) -> Dat
                     continue
                 seen.add(g)
                 kept.append((s, g))
-            for (s, g), cls in zip(kept, classes_of([s for s, _ in kept]), strict=True):
-                # s rises, so a stable sort by class gives (class, hash)
-                prefix = np.argsort(cls, kind="stable")[: limit.prefix(len(s))] if cls.any() else np.arange(limit.prefix(len(s)))
+            for (s, g), prefix in zip(kept, prefixes([s for s, _ in kept], limit, width, names, classes), strict=True):
                 p = len(prefix)
                 entries.append([s[prefix], np.full(p, g, np.int64), np.full(p, len(s), np.uint32), np.arange(p, dtype=np.uint32)])
                 size += p
@@ -283,12 +283,12 @@ class Forest:
         return True
 
 
-def list_edges(n: np.ndarray, pos: np.ndarray, limit: Threshold) -> list[tuple[int, int]]:
-    """A spanning forest of the pairs of a list, sorted by size, whose sizes and positions leave room for the overlap needed."""
+def list_edges(n: np.ndarray, pos: np.ndarray, limit: Threshold, near=None) -> list[tuple[int, int]]:
+    """A spanning forest of the pairs of a list, sorted by size, whose sizes and positions leave room for the overlap needed, and that near(i, j) does not rule out."""
     m = len(n)
     if m == 2:
         ok = 100 * n[0] >= limit.t * n[1] and 1 + min(n[0] - pos[0] - 1, n[1] - pos[1] - 1) >= limit.overlap(n[0], n[1])
-        return [(0, 1)] if ok else []
+        return [(0, 1)] if ok and (near is None or near(np.array([0]), np.array([1]))[0]) else []
     if m > CHAIN_FROM:  # every pair of fitting sizes lies on a run of neighbours of fitting sizes
         return [(i, i + 1) for i in np.flatnonzero(100 * n[:-1] >= limit.t * n[1:]).tolist()]
     rest = n - pos  # what a common element here may still give, itself included
@@ -307,7 +307,11 @@ def list_edges(n: np.ndarray, pos: np.ndarray, limit: Threshold) -> list[tuple[i
             room = np.minimum(rest[x, None], rest[None, y]) >= limit.overlap(n[x, None], n[None, y])
             room &= 100 * n[x, None] >= limit.t * n[None, y]
             i, j = np.nonzero(np.triu(room, 1) if bi == bj else room)
-            for p, q in zip((i + a).tolist(), (j + c).tolist(), strict=True):
+            i, j = i + a, j + c
+            if near is not None and len(i):
+                ok = near(i, j)
+                i, j = i[ok], j[ok]
+            for p, q in zip(i.tolist(), j.tolist(), strict=True):
                 if forest.join(p, q):
                     out.append((p, q))
     return out
@@ -335,6 +339,112 @@ def candidate_edges(index: DataFrame, limit: Threshold) -> DataFrame:
     return index.filter("part is not null").select("part", "keys").groupBy("part").applyInPandas(run, "a long, b long").distinct()
 
 
+# sketches
+
+
+def sketch_words(n: np.ndarray) -> np.ndarray:
+    """Words of 64 bits in the sketch of a set of n elements, a power of two: about a bit or half a bit for each element."""
+    return np.left_shift(1, np.clip(np.log2(np.maximum(n, 1)).astype(np.int64) - 6, 0, 6))
+
+
+def sketch(s: np.ndarray) -> np.ndarray:
+    """Parities of a set's elements by the low bits of their hashes: the bits by which two sketches differ are no more than the elements by which the sets do."""
+    out = np.zeros(int(sketch_words(np.array([len(s)]))[0]), np.uint64)
+    at = s & np.uint64(64 * len(out) - 1)
+    np.bitwise_xor.at(out, (at >> np.uint64(6)).astype(np.int64), np.uint64(1) << (at & np.uint64(63)))
+    return out
+
+
+class Sketches:
+    """Sketches laid one after another; sets of sizes n begin at the places `start`."""
+
+    def __init__(self, words: np.ndarray, start: np.ndarray, n: np.ndarray, limit: Threshold):
+        self.words, self.start, self.n, self.w, self.limit = words, start, n, sketch_words(n), limit
+
+    def near(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        """Whether sets i may be linked with sets j, none of them smaller than its i.  The longer sketch is folded to the shorter one's length."""
+        room = self.n[i] + self.n[j] - 2 * self.limit.overlap(self.n[i], self.n[j])
+        ok, wi, wj = np.ones(len(i), bool), self.w[i], self.w[j]
+        for c, f in set(zip(wi.tolist(), wj.tolist(), strict=True)):
+            t = np.flatnonzero((wi == c) & (wj == f))
+            x = self.words[self.start[i[t], None] + np.arange(c)]
+            y = np.bitwise_xor.reduce(self.words[self.start[j[t], None] + np.arange(f)].reshape(len(t), f // c, c), axis=1)
+            ok[t] = np.bitwise_count(x ^ y).sum(axis=1) <= room[t]
+        return ok
+
+
+def sketched_edges(sets: DataFrame, limit: Threshold, width: int, table) -> DataFrame:
+    """candidate_edges of (sig, set), without the pairs that sketches rule out."""
+    fields = pa.schema([("part", pa.int32()), ("keys", pa.large_binary())])
+
+    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names, classes = table.value
+        for b in cut(batches):
+            sigs, held = ids(b, "sig"), [np.frombuffer(x, np.uint64) for x in texts(b, "set")]
+            places = prefixes(held, limit, width, names, classes)
+            if not held:
+                continue
+            drawn = [sketch(s) for s in held]
+            h, owner = np.concatenate([s[p] for s, p in zip(held, places, strict=True)]), np.repeat(np.arange(len(held)), [len(p) for p in places])
+            pos = np.concatenate([np.arange(len(p), dtype=np.uint32) for p in places])
+            parts, keys = keyed(h, width)
+            order = np.lexsort((keys, parts))
+            parts, keys, owner, pos = parts[order], keys[order], owner[order], pos[order]
+            sig, n = np.array(sigs, np.int64), np.array([len(s) for s in held], np.uint32)
+            edges = np.searchsorted(parts, np.arange(width + 1))
+            got = []
+            for p, (a, z) in enumerate(zip(edges[:-1], edges[1:], strict=True)):
+                if z > a:  # a part gets each set's sketch once
+                    own, back = np.unique(owner[a:z], return_inverse=True)
+                    got.append((p, deflate(np.diff(keys[a:z], prepend=np.uint64(0)), back.astype(np.uint32), pos[a:z], sig[own], n[own], np.concatenate([drawn[o] for o in own.tolist()]))))
+            yield rows(fields, [[p for p, _ in got], [c for _, c in got]])
+
+    def run(g: pd.DataFrame) -> pd.DataFrame:
+        keys, who, pos, sig, n, words, before = [], [], [], [], [], [], 0
+        for c in g["keys"]:
+            steps, back, at, sigs, sizes, drawn = inflate(c)
+            for held, new in zip((keys, who, pos, sig, n, words), (np.cumsum(steps), back.astype(np.int64) + before, at, sigs, sizes, drawn), strict=True):
+                held.append(new)
+            before += len(sigs)
+        keys, who, pos, sig, n, words = map(np.concatenate, (keys, who, pos, sig, n, words))
+        n, pos = n.astype(np.int64), pos.astype(np.int64)
+        w = sketch_words(n)
+        drawn = Sketches(words, np.cumsum(w) - w, n, limit)
+        order = np.lexsort((pos, sig[who], n[who], keys))
+        keys, who, pos = keys[order], who[order], pos[order]
+        first = np.ones(len(keys), bool)
+        first[1:] = (keys[1:] != keys[:-1]) | (who[1:] != who[:-1])
+        keys, who, pos = keys[first], who[first], pos[first]
+        edge = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1], [True]]))
+        out: set[tuple[int, int]] = set()
+        for i in np.flatnonzero(np.diff(edge) > 1).tolist():
+            own = who[edge[i] : edge[i + 1]]
+            for p, q in list_edges(n[own], pos[edge[i] : edge[i + 1]], limit, lambda x, y, own=own: drawn.near(own[x], own[y])):
+                x, y = int(sig[own[p]]), int(sig[own[q]])
+                out.add((x, y) if x < y else (y, x))
+        pairs = sorted(out)
+        return pd.DataFrame({"a": pd.Series([p for p, _ in pairs], dtype="int64"), "b": pd.Series([q for _, q in pairs], dtype="int64")})
+
+    ready(sets.sparkSession)
+    return sets.select("sig", "set").mapInArrow(emit, "part int, keys binary").groupBy("part").applyInPandas(run, "a long, b long").distinct()
+
+
+def parted(sets: DataFrame, limit: Threshold, width: int, table, tile: int) -> DataFrame:
+    """Sets (sig, comp, set) with the clusters of more than a tile parted again by edges that sketches leave; a set without such an edge has no link and is left out.
+
+    By one common shingle of the prefix alone, clusters run together as documents become more, and each of their tiles
+    meets each: what moves would grow with the square of the input.
+    """
+    weight = F.sum(F.greatest((F.octet_length("set") / 8).cast("long"), F.lit(ELEMENTS)))
+    large = stored(sets.groupBy("comp").agg(weight.alias("w")).filter(F.col("w") > tile * ELEMENTS).select("comp"))
+    if large.isEmpty():
+        return sets
+    again = sets.join(F.broadcast(large), "comp", "left_semi")
+    clusters = components(sketched_edges(again, limit, width, table)).select(F.col("node").alias("sig"), "comp")
+    rest = sets.join(F.broadcast(large), "comp", "left_anti")
+    return rest.select("sig", "comp", "set").unionByName(stored(again.select("sig", "set").join(clusters, "sig").select("sig", "comp", "set")))
+
+
 # components
 
 
@@ -482,19 +592,20 @@ def verified_links(sets: DataFrame, limit: Threshold, tile: int = TILE, give: st
     return tiled(sets, limit, tile).groupBy("comp", "i", "j").applyInPandas(run, "a long, b long, common long")
 
 
-def prepared(docs: DataFrame, id_col: str, text_col: str, words: int, limit: Threshold, max_frequent: int, max_broadcast_ids: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+def prepared(docs: DataFrame, id_col: str, text_col: str, words: int, limit: Threshold, max_frequent: int, max_broadcast_ids: int, tile: int) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Each document's set; each set's least document; and the sets of clusters."""
     spark = docs.sparkSession
     width = shuffle_width(docs)
     plain = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     table = spark.sparkContext.broadcast(frequency_table(frequent_shingles(plain.select("text"), words, width, 3), width, max_frequent))
     index = indexed(plain, words, limit, width, table)
-    table.destroy()
     of_docs = index.filter("part is null").select("doc_id", "n", "sig", "text_hash")
     clusters = components(candidate_edges(index, limit))
     sigs = of_docs.filter("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("least"))
     wanted = stored(clusters.select(F.col("node").alias("sig"), "comp").join(sigs, "sig").select(F.col("least").alias("doc_id"), "sig", "comp"))
-    return of_docs, sigs, involved_sets(plain, wanted, words, max_broadcast_ids)
+    sets = parted(involved_sets(plain, wanted, words, max_broadcast_ids), limit, width, table, tile)
+    table.destroy()
+    return of_docs, sigs, sets
 
 
 def labelled(of_docs: DataFrame, sigs: DataFrame, links: DataFrame) -> DataFrame:
@@ -517,7 +628,7 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     rows stay rows.  An empty table gives an empty table.  Other columns of docs are not read.
     """
     limit = Threshold(percent)
-    of_docs, sigs, sets = prepared(docs, id_col, text_col, words, limit, max_frequent, max_broadcast_ids)
+    of_docs, sigs, sets = prepared(docs, id_col, text_col, words, limit, max_frequent, max_broadcast_ids, tile)
     return labelled(of_docs, sigs, verified_links(sets, limit, tile)).drop("sig", "text_hash", "comp")
 
 
@@ -528,7 +639,7 @@ def jaccard_representatives(docs: DataFrame, id_col: str = "doc_id", text_col: s
     an id stay only where a component has no other.  Empty sets are no copies of one another and stay.
     """
     limit = Threshold(percent)
-    of_docs, sigs, sets = prepared(docs, id_col, text_col, words, limit, max_frequent, max_broadcast_ids)
+    of_docs, sigs, sets = prepared(docs, id_col, text_col, words, limit, max_frequent, max_broadcast_ids, tile)
     named = stored(labelled(of_docs, sigs, verified_links(sets, limit, tile)))
     place = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_hash")
     best = named.filter("comp is not null").groupBy("comp").agg(F.min(place).alias("best"))
@@ -543,7 +654,7 @@ def jaccard_links(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     rest see jaccard_components.
     """
     limit = Threshold(percent)
-    _, sigs, sets = prepared(docs, id_col, text_col, words, limit, max_frequent, max_broadcast_ids)
+    _, sigs, sets = prepared(docs, id_col, text_col, words, limit, max_frequent, max_broadcast_ids, tile)
     least = lambda end: sigs.select(F.col("sig").alias(end), F.col("least").alias(f"_{end}"))
     named = verified_links(sets, limit, tile, "links").join(least("a"), "a").join(least("b"), "b")
     return named.select(F.least("_a", "_b").alias("a"), F.greatest("_a", "_b").alias("b"), F.col("common").alias("n_common"))
@@ -552,7 +663,7 @@ def jaccard_links(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 def jaccard_join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 4, percent: int = 85, max_frequent: int = 4_000_000, max_broadcast_ids: int = 2_000_000, tile: int = TILE) -> DataFrame:
     """jaccard_components with n_links, the number of other sets that a row's set is linked with: all links are found, and counted where they are found."""
     limit = Threshold(percent)
-    of_docs, sigs, sets = prepared(docs, id_col, text_col, words, limit, max_frequent, max_broadcast_ids)
+    of_docs, sigs, sets = prepared(docs, id_col, text_col, words, limit, max_frequent, max_broadcast_ids, tile)
     found = stored(verified_links(sets, limit, tile, "counts"))
     ends = found.filter("b is null").groupBy(F.col("a").alias("sig")).agg(F.sum("common").alias("n_links"))
     named = labelled(of_docs, sigs, found.filter("b is not null"))

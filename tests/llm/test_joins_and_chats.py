@@ -118,6 +118,39 @@ def test_lists_skip_only_what_cannot_be_linked():
     assert [whole.find(i) for i in range(700)] == [part.find(i) for i in range(700)]
 
 
+def test_sketches_rule_out_no_link():
+    rng = np.random.default_rng(3)
+    limit, ruled_out = jj.Threshold(85), 0
+    for size in (1, 2, 7, 40, 127, 128, 300, 1100, 9000):
+        base = rng.integers(0, 1 << 63, size, np.uint64)
+        sets = [np.unique(np.concatenate([base[: size - lost], rng.integers(0, 1 << 63, new, np.uint64)])) for lost in (0, size // 20, size // 8, size - 1) for new in (0, size // 20, size // 8, size)]
+        sets = sorted((s for s in sets if len(s)), key=len)
+        n, drawn = np.array([len(s) for s in sets]), [jj.sketch(s) for s in sets]
+        w = jj.sketch_words(n)
+        assert [len(d) for d in drawn] == w.tolist()
+        i, j = np.triu_indices(len(sets), 1)
+        near = jj.Sketches(np.concatenate(drawn), np.cumsum(w) - w, n, limit).near(i, j)
+        linked = np.array([limit.linked(n[a], n[b], len(np.intersect1d(sets[a], sets[b]))) for a, b in zip(i, j, strict=True)])
+        assert not (linked & ~near).any()
+        ruled_out += (~near).sum()
+    assert ruled_out > 300
+
+
+def test_a_cluster_of_unlike_texts_is_parted(spark):
+    """Texts that share a rare passage with the next one run together by lists alone; no tile of them meets another, and links stay."""
+    rng = random.Random(8)
+    words = lambda n: [f"w{rng.randrange(10**6)}" for _ in range(n)]
+    shared = [words(12) for _ in range(61)]
+    data = [(i, " ".join([*shared[i], *words(60), *shared[i + 1]])) for i in range(60)]
+    data += [(100 + i, data[i][1] + " more") for i in range(0, 60, 6)]
+    docs = spark.createDataFrame(data, "doc_id long, text string")
+    limit = jj.Threshold(85)
+    _, _, sets = jj.prepared(docs, "doc_id", "text", 4, limit, 1000, 1000, 2)
+    assert {r["count"] for r in sets.groupBy("comp").count().collect()} == {2}
+    got = sorted(tuple(r) for r in jj.jaccard_components(docs, tile=2).collect())
+    assert got == brute_components(data)
+
+
 def test_overlaps_are_derived_from_similar_sets():
     rng = random.Random(2)
     base = [rng.getrandbits(62) for _ in range(200)]
