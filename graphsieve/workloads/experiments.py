@@ -120,12 +120,12 @@ def rewrites_agree(spark, d):
     return reduce(DataFrame.unionByName, parts)
 
 
-def plans_chosen(spark, d):
-    """(template, plan): what the planner chooses for the three templates."""
+def plans_chosen(spark, d, word="red"):
+    """(template, plan): what the planner chooses for the three templates, with an authority index built of the tables; a word that no node holds is not indexed."""
     g = commerce_graph(spark, d)
-    index = spark.createDataFrame([("red", 1, 1.0)], "term string, node_id long, score double")
-    cat = Catalogue(authority=index, authority_terms=frozenset(["red"]), keywords=g.postings)
-    rows = [(n, explain_chain(c, g, catalogue=cat)) for n, c in {"a": chain(rank(kw("red")), keep(path("Part/Order"))), "b": chain(keep(path("Part/Order")), rank(kw("red"))), "c": chain(keep(kw("red")), rank(kw("widget")))}.items()]
+    index = build_authority_index(g, [word], 1e-3, SeededFlow(fixed=ROUNDS))
+    cat = Catalogue(authority=index, authority_terms=frozenset(r["term"] for r in index.select("term").distinct().collect()), keywords=g.postings)
+    rows = [(n, explain_chain(c, g, catalogue=cat)) for n, c in {"a": chain(rank(kw(word)), keep(path("Part/Order"))), "b": chain(keep(path("Part/Order")), rank(kw(word))), "c": chain(keep(kw(word)), rank(kw("widget")))}.items()]
     return spark.createDataFrame(rows, "template string, plan string")
 
 

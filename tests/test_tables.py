@@ -41,6 +41,13 @@ def test_session_ranks_break_ties_as_the_sql(spark, tmp_path):
     assert got == set(rows.execute(workloads.ORACLES[name]).fetchall()) and ("User", "9", max(r[2] for r in got if r[0] == "User")) not in got
 
 
+def test_plans_rest_on_an_index_of_the_tables(spark):
+    from graphsieve.workloads.experiments import plans_chosen
+
+    first = lambda **how: {r["template"]: r["plan"] for r in plans_chosen(spark, SF, **how).collect()}["a"]
+    assert "authority index lookup" in first() and "authority index lookup" not in first(word="nosuchword")
+
+
 def test_entry(spark):
     import __spark_entry__ as e
 
