@@ -324,3 +324,39 @@ def test_as_of_takes_the_last_row_before(spark):
     right = spark.createDataFrame([(1, 2, 20), (1, 5, 50), (1, 5, 51), (2, 10, 90)], "k int, t int, v int")
     got = {(r.k, r.t, r.x): r.found for r in as_of(left, right, "k", "t", "v", "found").collect()}
     assert got == {(1, 5, "a"): 51, (1, 1, "b"): None, (2, 9, "c"): None, (1, 7, None): 51}
+
+
+def small_graphs(spark, n=40):
+    """A random typed graph and two of its parts as kept (graph, node_id); seeds of two queries each."""
+    import random
+
+    from graphsieve.graph import RankedGraph
+    from graphsieve.sources.commerce import TYPES
+
+    r = random.Random(5)
+    edges = sorted({(r.randrange(n), r.randrange(n), r.choice(["Nation-Customer", "Customer-Order", "Order-Part"])) for _ in range(60)})
+    g = RankedGraph(TYPES, spark.createDataFrame([(i, "Part", str(i)) for i in range(n)], "node_id long, node_type string, natural_key string"), spark.createDataFrame([(*e, 1) for e in edges], "src long, dst long, edge_type string, mult long"), spark.createDataFrame([], "term string, node_id long, tf long"))
+    kept = [(0, i) for i in range(n)] + [(1, i) for i in range(n) if i % 5]
+    seeds = [(0, 0, 1), (0, 0, 7), (0, 1, 3), (1, 0, 1), (1, 1, 3), (1, 1, 9)]
+    size = {k: sum((a, b) == k for a, b, _ in seeds) for k in {(a, b) for a, b, _ in seeds}}
+    return g, spark.createDataFrame(kept, "graph int, node_id long"), spark.createDataFrame([(*s, 1.0 / size[s[:2]]) for s in seeds], "graph int, slot int, node_id long, weight double")
+
+
+@pytest.mark.parametrize(("hub", "rounds", "radius"), [(10**6, 4, 2), (2, 2, 3)])
+def test_all_radii_at_once_are_those_of_bounded_flow(spark, hub, rounds, radius):
+    from graphsieve.operators.bounded import all_radii, bounded_flow, level_sizes, sizes_within
+    from graphsieve.operators.flow import place_graphs
+    from graphsieve.workloads.studies import edges_of_graphs
+
+    g, kept, seeds = small_graphs(spark)
+    placed, degrees = place_graphs(edges_of_graphs(g, kept), hub)
+    assert (placed.hubs is None) == (hub > 2)
+    state = all_radii(placed, seeds, 2, (radius,), rounds)
+    levels, found = level_sizes(state, degrees, 2), state.collect()
+    placed.release()
+    name = F.concat_ws("/", "graph", "slot").alias("term")
+    mine = kept.join(F.broadcast(spark.createDataFrame([(0,), (1,)], "slot int"))).select(name, "node_id")
+    a = next(bounded_flow(g, seeds.select(name, "node_id", "weight"), first=radius, max_radius=radius, kept=mine, fixed=rounds))
+    got = {(f"{r['graph']}/{s}", r["node_id"]): r[f"y{radius}_{s}"] for r in found for s in (0, 1)}
+    assert {k: v for k, v in got.items() if v is not None} == pytest.approx({(r["term"], r["node_id"]): r["score"] for r in a.scores.collect()})
+    assert {f"{i}/{s}": sizes_within(v, radius)[:2] for (i, s), v in levels.items()} == {r["term"]: (r["nodes"], r["edges"]) for r in a.sizes_by_term().collect()}
