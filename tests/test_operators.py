@@ -360,3 +360,18 @@ def test_all_radii_at_once_are_those_of_bounded_flow(spark, hub, rounds, radius)
     got = {(f"{r['graph']}/{s}", r["node_id"]): r[f"y{radius}_{s}"] for r in found for s in (0, 1)}
     assert {k: v for k, v in got.items() if v is not None} == pytest.approx({(r["term"], r["node_id"]): r["score"] for r in a.scores.collect()})
     assert {f"{i}/{s}": sizes_within(v, radius)[:2] for (i, s), v in levels.items()} == {r["term"]: (r["nodes"], r["edges"]) for r in a.sizes_by_term().collect()}
+
+
+def test_terms_that_stop_for_themselves_have_the_scores_and_rounds_of_their_own_runs(spark):
+    from graphsieve.operators.flow import iterate, iterate_each
+    from graphsieve.workloads.studies import edges_of_graphs
+
+    g, kept, seeds = small_graphs(spark)
+    edges = edges_of_graphs(g, kept).withColumnRenamed("graph", "term").persist()
+    seeds = seeds.filter("slot = 0").select(F.col("graph").alias("term"), "node_id", "weight").persist()
+    got, rounds = iterate_each(edges, seeds, [0, 1, 2], cut_every=2, tol=0.05)
+    assert rounds[2] == 2 and got.filter("term = 2").isEmpty()
+    for t in (0, 1):
+        want = iterate(edges.filter(F.col("term") == t), seeds.filter(F.col("term") == t), cut_every=2, tol=0.05)
+        assert rounds[t] == want.rounds
+        assert {r["node_id"]: r["score"] for r in got.filter(F.col("term") == t).collect()} == pytest.approx({r["node_id"]: r["score"] for r in want.scores.collect()})
