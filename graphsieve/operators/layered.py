@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from graphsieve.functions.conditions import Keywords
-from graphsieve.functions.scratch import settle
+from graphsieve.functions.scratch import settle, settle_counted
 from graphsieve.functions.text import unit_hash
 from graphsieve.graph import RankedGraph
 from graphsieve.operators.flow import merged, seeds_of_terms
@@ -144,14 +144,15 @@ def direct_samples(lg: LayeredGraph, first: DataFrame, samples: int, seed: int)
     spark = lg.layers.sparkSession
     runs = F.broadcast(spark.range(1, samples + 1).select(F.col("id").cast("int").alias("sample")))
     u = unit_hash(seed, F.col("sample"), F.col("layer"), F.col("node_id"))
-    # a layer's visits are settled: the next layer, and what is asked about visits, read them again
+    # a layer's visits are settled: the next layer, and what is asked about visits, read them again; those of the first
+    # layer are each seed once for every sample, which files hardly show
     values = first.join(runs).select("query", "sample", F.lit(0).alias("layer"), "node_id", "p")
-    on = settle(values.filter(u < F.col("p")))
+    on = settle_counted(values.filter(u < F.col("p")))
     visits, clamped = [on.select("query", "sample", "layer", "node_id")], []
     for i in range(1, lg.depth):
         out = lg.step(i - 1, on.select("node_id").distinct())
         reach = on.select("query", "sample", F.col("node_id").alias("src")).join(out, "src").groupBy("query", "sample", F.col("dst").alias("node_id")).agg(F.sum("rate").alias("raw"))
-        values = settle(reach.select("query", "sample", F.lit(i).alias("layer"), "node_id", "raw", F.least(F.lit(1.0), "raw").alias("p")))
+        values = settle_counted(reach.select("query", "sample", F.lit(i).alias("layer"), "node_id", "raw", F.least(F.lit(1.0), "raw").alias("p")))
         clamped.append(values.filter("raw > 1").select("query", "sample", "layer", "node_id"))
         on = values.filter(u < F.col("p"))
         visits.append(on.select("query", "sample", "layer", "node_id"))

@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from graphsieve.functions.conditions import Attribute, Path, Step
-from graphsieve.functions.scratch import settle
+from graphsieve.functions.scratch import settle, settle_counted
 from graphsieve.graph import RankedGraph
 from graphsieve.operators.keep import ids_with_attribute, ids_with_keywords
 
@@ -64,7 +64,7 @@ def step_members(g: RankedGraph, p: Path, max_hops: int | None = None, settled:
     ahead = [matches(g, p.steps[0])]
     for s, e in zip(p.steps[1:], edges[1:], strict=True):
         wave = reached(ahead[-1], e, max_hops=max_hops) if s.far else succeeded(ahead[-1], e)
-        ahead.append(settle(wave.join(matches(g, s), "node_id", "left_semi")) if settled else wave.join(matches(g, s), "node_id", "left_semi"))
+        ahead.append(settle_counted(wave.join(matches(g, s), "node_id", "left_semi")) if settled else wave.join(matches(g, s), "node_id", "left_semi"))
     members, between = [ahead[-1]], []
     for i in range(len(p.steps) - 1, 0, -1):
         if p.steps[i].far:
@@ -73,7 +73,7 @@ def step_members(g: RankedGraph, p: Path, max_hops: int | None = None, settled:
         else:
             before = succeeded(members[0], edges[i], back=True)
         now = ahead[i - 1].join(before, "node_id", "left_semi")
-        members.insert(0, settle(now) if settled else now)
+        members.insert(0, settle_counted(now) if settled else now)
     return members, between
 
 
@@ -113,7 +113,7 @@ class LayeredGraph:
 
     def settled(self) -> LayeredGraph:
         """With its edges written once, for callers that go over them many times."""
-        return layered_table(self.layers, settle(self.edges), self.depth)
+        return layered_table(self.layers, settle_counted(self.edges), self.depth)
 
 
 def layered_table(layers: DataFrame, edges: DataFrame, depth: int) -> LayeredGraph:

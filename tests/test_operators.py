@@ -375,3 +375,34 @@ def test_terms_that_stop_for_themselves_have_the_scores_and_rounds_of_their_own_
         want = iterate(edges.filter(F.col("term") == t), seeds.filter(F.col("term") == t), cut_every=2, tol=0.05)
         assert rounds[t] == want.rounds
         assert {r["node_id"]: r["score"] for r in got.filter(F.col("term") == t).collect()} == pytest.approx({r["node_id"]: r["score"] for r in want.scores.collect()})
+
+
+def test_tables_of_many_rows_in_small_files_are_not_broadcast(spark, monkeypatch):
+    import os
+
+    from graphsieve.functions.scratch import settle_counted
+    from graphsieve.operators import layered
+    from graphsieve.operators.paths import layered_table
+
+    held = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    ids = spark.range(3000).withColumnRenamed("id", "node_id")
+    plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    try:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "100k")
+        many = settle_counted(ids.join(spark.range(20)).select("node_id", F.lit("q").alias("query")).orderBy("node_id"))
+        few, none = settle_counted(ids.limit(50)), settle_counted(ids.filter("node_id < 0"))
+        other = spark.range(10**6).withColumnRenamed("id", "node_id")
+        assert sum(os.path.getsize(f.removeprefix("file://")) for f in many.inputFiles()) < 100_000
+        assert "Broadcast" not in plan(other.join(many.filter("query > ''"), "node_id"))
+        assert "BroadcastHashJoin" in plan(other.join(few, "node_id")) and none.count() == 0
+        # the visits of a first layer: each seed once for every sample
+        lg = layered_table(ids.limit(0).select(F.lit(0).alias("layer"), "node_id"), other.select(F.lit(0).alias("layer"), F.col("node_id").alias("src"), (F.col("node_id") % 7).alias("dst"), F.lit(0.5).alias("rate")), 2)
+        first = ids.select(F.lit("q").alias("query"), "node_id", F.lit(1.0).alias("p"))
+        plans = []
+        monkeypatch.setattr(layered, "settle_counted", lambda df: plans.append(plan(df)) or settle_counted(df))
+        visits, values, _ = layered.direct_samples(lg, first, 7, 1)
+        assert len(plans) == 2 and "Broadcast" not in plans[1]
+        assert visits.filter("layer = 0").count() == 21000 and values.count() == 49
+        assert values.agg(F.min("p")).first()[0] == 1.0
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", held)
